@@ -197,7 +197,7 @@ def predict(docs: DataFrame, modulus: int = 4, remainder: int = 2, most_rows: in
     return made.select("doc_id", fold(F.col("doc_id"), modulus, remainder).alias("held_out"), "lang_pred", "score")
 
 
-def accepted(docs: DataFrame, least: float = 0.5) -> DataFrame:
+def accepted(docs: DataFrame, least: float = 0.4) -> DataFrame:
     """Rows whose text has a language with at least ``least`` of the probability, as they came."""
     net = trained(docs)
     names = docs.columns

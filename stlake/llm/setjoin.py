@@ -26,8 +26,6 @@ from stlake.llm.common import stage
 from stlake.llm.graph import components
 from stlake.llm.kernels import mix, seeded, shingles, words
 
-_TOP = float(2**64)
-
 
 def word_sets(texts: list[str], width: int = 5) -> list[np.ndarray]:
     """Distinct shingles of ``width`` words of each text."""
@@ -52,7 +50,7 @@ def set_id(s: np.ndarray) -> bytes | None:
 
 def picks(s: np.ndarray, seeds: np.ndarray, lam: float) -> np.ndarray:
     """Children of each seed's node: the sampled tokens' path hashes."""
-    bar = np.uint64(min(_TOP - 1, _TOP / (lam * len(s)))) if len(s) else np.uint64(0)
+    bar = np.uint64(min(2**64 - 1, int(2**64 / (lam * len(s))))) if len(s) else np.uint64(0)
     out = []
     with np.errstate(over="ignore"):
         for seed in seeds:
@@ -338,3 +336,24 @@ def near_classes(
     per_set = named.join(heads, "label").select("set_id", "class_id", (F.coalesce("links", F.lit(0)) + F.col("copies") - 1).alias("n_links"))
     out = sig.select("doc_id", "set_id").join(per_set, "set_id", "left")
     return out.select("doc_id", F.when(F.col("set_id").isNull(), F.col("doc_id")).otherwise(F.col("class_id")).alias("class_id"), F.coalesce("n_links", F.lit(0)).alias("n_links"))
+
+
+def one_of_each(docs: DataFrame, **options) -> DataFrame:
+    """The rows of one document of each class (its least id), as they came.
+
+    Rows that share an id are told apart by their text alone: of equal ones one
+    stays, and of different ones all stay if any does.
+    """
+    rows = stage(near_classes(docs, **options), "classes")
+    state = stage(rows.groupBy("doc_id").agg(F.count(F.lit(1)).alias("rows"), F.max(F.expr("doc_id <=> class_id")).alias("stays")).where("rows > 1 or not stays"), "ids")
+    tie = F.expr("_id <=> doc_id")
+    ids = state.withColumnRenamed("doc_id", "_id")
+    docs_cols = [F.col(f"`{c}`") for c in docs.columns]
+    packed = docs.select(F.struct(*docs_cols).alias("_row"), F.col("doc_id").cast("long").alias("doc_id"))
+    gone = ids.where(~F.col("stays")).select("_id")
+    kept = packed.join(gone, tie, "left_anti")
+    shared = ids.where(F.col("stays") & (F.col("rows") > 1)).select("_id")
+    if not shared.isEmpty():
+        several = kept.join(shared, tie, "left_semi").withColumn("_text", F.col("_row.text")).dropDuplicates(["doc_id", "_text"]).drop("_text")
+        kept = kept.join(shared, tie, "left_anti").unionByName(several)
+    return kept.select("_row.*")
