@@ -1,27 +1,58 @@
-"""Corpus pipeline: language ID, quality rules, near duplicates, packing."""
+"""Corpus pipeline: language ID, quality rules, near duplicates, packing.
+
+Each stage takes (spark, docs, sf_dir), works on all that its predecessor kept, and
+all but the last return the columns of documents.
+"""
 
 from __future__ import annotations
 
 from collections.abc import Callable
 
+from stlake import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from stlake.llm import rules
+from stlake.llm import langid, packing, rules, setjoin
+from stlake.llm.common import stage as written
+
+
+def language_id(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents with a known language; those without a letter or of doubtful language go."""
+    return langid.accepted(docs)
 
 
 def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents that the rules accept, as they came."""
+    """Documents that the rules accept."""
     return rules.accepted(docs)
 
 
-STAGES: list[tuple[str, Callable[[SparkSession, DataFrame, str], DataFrame]]] = [("quality_rules", quality_rules)]
+def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """One document of each class of near duplicates."""
+    return setjoin.one_of_each(docs)
+
+
+def best_fit_packing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Places of the documents' token pieces in sequences."""
+    return packing.packed(docs, _tokenizer_assets.path("byte_bpe_50k.json"))
+
+
+STAGES: list[tuple[str, Callable[[SparkSession, DataFrame, str], DataFrame]]] = [
+    ("language_id", language_id),
+    ("quality_rules", quality_rules),
+    ("near_duplicates", near_duplicates),
+    ("best_fit_packing", best_fit_packing),
+]
+
+#: A trained network decides the first stage, which SQL can't express.
 ORACLE_SQL: str | None = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All stages over ``documents``, each written before the next begins."""
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
-    for _, stage in STAGES:
-        docs = stage(spark, docs, sf_dir)
+    for k, (name, step) in enumerate(STAGES):
+        docs = step(spark, docs, sf_dir)
+        if k + 1 < len(STAGES):
+            docs = written(docs, name)
     return docs
 
 
