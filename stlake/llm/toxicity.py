@@ -19,6 +19,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from stlake.llm.common import fold, labelled_sample, map_batches
+from stlake.llm.kernels import mix, seeded, shingles, words
 
 WORD = re.compile(r"[^\W_]+(?:['’@$!*][^\W_]+)*")
 QUOTES = "\"“”„«»‹›"
@@ -31,50 +32,67 @@ def tokens(text: str) -> list[tuple[str, int, int]]:
     return [(m.group().lower(), m.start(), m.end()) for m in WORD.finditer(text)]
 
 
-def mine(texts: list[str], labels: np.ndarray, least: int = 4, ratio: float = 20.0, most: int = 400) -> dict[str, bool]:
+def unlike(texts: list[str], tries: int = 8) -> list[int]:
+    """Indices of texts of which none is a near copy of another: one of those that share a least shingle."""
+    sets, seeds, seen, out = shingles(*words(texts), 5), seeded(tries, 31), set(), []
+    for k, s in enumerate(sets):
+        own = {(j, int(mix(s ^ seed).min())) for j, seed in enumerate(seeds)} if len(s) else set()
+        if own.isdisjoint(seen):
+            out.append(k)
+        seen |= own
+    return out
+
+
+def mine(texts: list[str], labels: np.ndarray, least: int = 3, ratio: float = 20.0, most: int = 400) -> dict[str, bool]:
     """Terms and stems that mark label 1: term -> whether any ending may follow.
 
-    A candidate must occur in ``least`` texts of label 1 and be ``ratio`` times as frequent there
-    as in the others. Stems are taken when they cover more texts than any whole word under them.
+    A candidate must occur in ``least`` texts of label 1, be ``ratio`` times as frequent there
+    as in the others, and be so by more than chance explains among all candidates. Stems are taken
+    when they cover clearly more texts than any whole word under them.
     """
-    n1, n0 = max(1, int((labels == 1).sum())), max(1, int((labels == 0).sum()))
+    keep = unlike(texts)  # near copies would vouch for each other's words
+    texts, labels = [texts[k] for k in keep], [int(labels[k]) for k in keep]
+    n1, n0 = max(1, sum(labels)), max(1, len(labels) - sum(labels))
     yes, no, yes_stem, no_stem = Counter(), Counter(), Counter(), Counter()
     for text, y in zip(texts, labels, strict=True):
         own = {t for t, _, _ in tokens(text)}
         stems = {w[:k] for w in own for k in range(LEAST_STEM, min(LONGEST_STEM, len(w) - 1) + 1)}
         (yes if y else no).update(own)
         (yes_stem if y else no_stem).update(stems)
+    share = n1 / (n1 + n0)
+    bar = 1 + math.log(1 + sum(c >= least for c in yes.values()) + sum(c >= least for c in yes_stem.values()))
 
     def marks(a: int, b: int) -> bool:
-        return a >= least and a / n1 >= ratio * (b + 0.2) / n0
+        evidence = a * math.log(a / (a + b) / share) + (b * math.log(b / (a + b) / (1 - share)) if b else 0)
+        return a / n1 >= ratio * b / n0 and evidence >= bar
 
-    words = {w: c for w, c in yes.items() if len(w) >= 3 and marks(c, no[w])}
-    stems = {s: c for s, c in yes_stem.items() if marks(c, no_stem[s])}
+    whole = {w: c for w, c in yes.items() if len(w) >= 3 and c >= least and marks(c, no[w])}
+    stems = {s: c for s, c in yes_stem.items() if c >= least and marks(c, no_stem[s])}
     out: dict[str, bool] = {}
     for s, c in sorted(stems.items(), key=lambda x: (len(x[0]), -x[1], x[0])):
-        variants = [w for w in words if w.startswith(s)]
+        variants = [w for w in whole if w.startswith(s)]
         if any(s.startswith(o) for o, stem in out.items() if stem):
             continue
-        if max([words[w] for w in variants], default=0) < 0.7 * c:
+        if max([whole[w] for w in variants], default=0) < 0.7 * c:
             out[s] = True
-    for w, c in sorted(words.items(), key=lambda x: (-x[1], x[0])):
+    for w, c in sorted(whole.items(), key=lambda x: (-x[1], x[0])):
         if not any(w.startswith(o) for o, stem in out.items() if stem):
             out.setdefault(w, False)
-    ranked = sorted(out, key=lambda w: (-max(words.get(w, 0), stems.get(w, 0)), w))[:most]
+    ranked = sorted(out, key=lambda w: (-max(whole.get(w, 0), stems.get(w, 0)), w))[:most]
     return {w: out[w] for w in ranked}
 
 
 class Lexicon:
     """Trie of terms met with a Levenshtein automaton of at most one edit (two for long terms)."""
 
-    def __init__(self, terms: dict[str, bool], most_states: int = 200_000):
-        self.terms, self.most = terms, most_states
+    def __init__(self, terms: dict[str, bool], exact: frozenset[str] = frozenset(), most_states: int = 200_000):
+        self.terms, self.exact, self.most = terms, exact, most_states
         self.kids: list[dict[str, int]] = [{}]
         self.term: list[str | None] = [None]
         self.allow: list[int] = [0]
         for t in sorted(terms):
             node = 0
-            allow = 0 if len(t) < LEAST_FUZZY or (terms[t] and len(t) < LEAST_FUZZY + 1) else 1 if len(t) < 9 else 2
+            allow = self._limit(t)
             self.allow[0] = max(self.allow[0], allow)
             for c in t:
                 if c not in self.kids[node]:
@@ -118,7 +136,8 @@ class Lexicon:
         return self.number[s]
 
     def _limit(self, t: str) -> int:
-        return 0 if len(t) < LEAST_FUZZY or (self.terms[t] and len(t) < LEAST_FUZZY + 1) else 1 if len(t) < 9 else 2
+        """Edits that a term may have: more for long ones, none for short ones, short stems and those with innocent neighbours."""
+        return 0 if t in self.exact else 0 if len(t) < LEAST_FUZZY or (self.terms[t] and len(t) < LEAST_FUZZY + 1) else 1 if len(t) < 9 else 2
 
     def _move(self, state: int, c: str) -> int:
         out = set()
@@ -159,7 +178,9 @@ class Detector:
 
     def __init__(self, terms: dict[str, bool], window: int = 4):
         self.terms, self.window = terms, window
-        self.weights, self.bias = np.array([2.5, 1.2, 0.6, 1.0]), -2.5
+        self.weights, self.bias = np.array([3.0, 6.0, 0.3, 0.5]), -2.0
+        self.innocent: frozenset[str] = frozenset()
+        self.exact: frozenset[str] = frozenset()
         self._lexicon: Lexicon | None = None
         self._known: dict[str, tuple[str, int] | None] = {}
 
@@ -169,7 +190,7 @@ class Detector:
     @property
     def lexicon(self) -> Lexicon:
         if self._lexicon is None:
-            self._lexicon = Lexicon(self.terms)
+            self._lexicon = Lexicon(self.terms, self.exact)
         return self._lexicon
 
     def spans(self, text: str | None) -> list[tuple[int, int, str, int, bool]]:
@@ -177,19 +198,19 @@ class Detector:
         if not text or not self.terms:
             return []
         known, find, out = self._known, self.lexicon.find, []
-        words = WORD.findall(text.lower())
-        missing = [w for w in set(words) if w not in known]
+        own = WORD.findall(text.lower())
+        missing = [w for w in set(own) if w not in known]
         if missing:
             if len(known) > 300_000:
                 known.clear()
-                missing = list(set(words))
+                missing = list(set(own))
             for w in missing:
-                known[w] = find(w)
-        if not any(map(known.get, words)):
+                known[w] = None if w in self.innocent else find(w)
+        if not any(map(known.get, own)):
             return []
         marked = tokens(text)
         for k, (w, a, b) in enumerate(marked):
-            got = known.get(w) if w in known else find(w)
+            got = known[w] if w in known else None if w in self.innocent else find(w)
             if got is None:
                 continue
             near = {t for t, _, _ in marked[max(0, k - self.window) : k]}
@@ -209,20 +230,29 @@ class Detector:
         x = np.array([self.features(t) for t in texts]).reshape(-1, 4)
         return 1 / (1 + np.exp(-np.clip(x @ self.weights + self.bias, -40, 40)))
 
-    def fit(self, texts: list[str], y: np.ndarray, steps: int = 300, l2: float = 2e-3) -> None:
-        """Logistic regression; one occurrence without quotation may never lower the score."""
+    def fit(self, texts: list[str], y: np.ndarray, steps: int = 300, prior: float = 0.01) -> None:
+        """Logistic regression, held near the prior weights where the texts say little.
+
+        Words near a term that stand in texts of label 0 are remembered as innocent; a term with
+        two such neighbours lives among like words and is matched exactly from then on.
+        """
         if len(set(y.tolist())) < 2:
             return
+        near = {w for t, k in zip(texts, y, strict=True) if not k for w, _, _ in tokens(t)}
+        found = {w: got for w in near if (got := self.lexicon.find(w)) and got[1]}
+        crowd = Counter(term for term, _ in found.values())
+        self.exact = frozenset(t for t, n in crowd.items() if n > 1)
+        self.innocent = frozenset(found)
+        self._lexicon, self._known = None, {}
         x = np.array([self.features(t) for t in texts])
-        w, b = self.weights.copy(), self.bias
+        start, w, b = self.weights.copy(), self.weights.copy(), self.bias
         weight = np.where(y == 1, 0.5 / max(1, (y == 1).sum()), 0.5 / max(1, (y == 0).sum()))
         for _ in range(steps):
             p = 1 / (1 + np.exp(-np.clip(x @ w + b, -40, 40)))
             r = (p - y) * weight
-            w -= 4.0 * (x.T @ r + l2 * w)
-            b -= 4.0 * r.sum()
-            w[[0, 1, 3]] = np.maximum(w[[0, 1, 3]], 0.05)
-        self.weights, self.bias = w, float(b)
+            w -= 2.0 * (x.T @ r + prior * (w - start))
+            b -= 2.0 * r.sum()
+        self.weights, self.bias = w, float(min(b, -1.5))
 
 
 def trained(docs: DataFrame, labels: DataFrame, most_rows: int, modulus: int, remainder: int) -> Detector:
