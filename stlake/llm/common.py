@@ -2,15 +2,17 @@
 
 from __future__ import annotations
 
-import tempfile
-import uuid
 from collections.abc import Callable, Iterator
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
-_FALLBACK: dict[str, str] = {}
+from stlake.scratch import stage
+
+__all__ = ["fold", "labelled_sample", "map_batches", "sifted", "stage", "table"]
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -22,30 +24,6 @@ def fold(doc_id: Column, modulus: int, remainder: int) -> Column:
     return F.coalesce(F.crc32(doc_id.cast("string")) % modulus == remainder, F.lit(False))
 
 
-def shared_root(spark: SparkSession) -> str:
-    """Folder that driver and executors share, from ``spark.checkpoint.dir``.
-
-    Where it is unset: a temporary folder in local mode, else the warehouse,
-    which is shared by definition.
-    """
-    known = spark.conf.get("spark.checkpoint.dir", None)
-    if known:
-        return known
-    app = spark.sparkContext.applicationId
-    if app not in _FALLBACK:
-        local = spark.sparkContext.master.startswith("local") and "cluster" not in spark.sparkContext.master
-        _FALLBACK[app] = tempfile.mkdtemp(prefix="stlake-") if local else spark.conf.get("spark.sql.warehouse.dir")
-    return _FALLBACK[app]
-
-
-def stage(df: DataFrame, name: str) -> DataFrame:
-    """Write and read again: cuts lineage, survives lost executors, and is computed once."""
-    spark = df.sparkSession
-    path = f"{shared_root(spark).rstrip('/')}/stlake-{uuid.uuid4().hex}/{name}"
-    df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
-
-
 def map_batches(df: DataFrame, fn: Callable[[pa.RecordBatch], pa.RecordBatch], schema: str, rows: int = 2048) -> DataFrame:
     """``mapInArrow`` of a batch-to-batch function, in slices of bounded row count."""
 
@@ -73,3 +51,35 @@ def labelled_sample(docs: DataFrame, labels: DataFrame, label: str, usable: Colu
         .limit(rows)
     )
     return docs.select("doc_id", "text").where(F.col("text").isNotNull()).join(F.broadcast(picked), "doc_id")
+
+
+#: Bits of a sieve at most: 16 MB, whatever the number of ids.
+MOST_BITS = 1 << 27
+
+
+def sifted(df: DataFrame, key: str, ids: DataFrame) -> DataFrame:
+    """``df`` with ``_maybe``: false where ``key`` is surely not among the one column of ``ids``.
+
+    A bitmap of hashed ids, of bounded size, goes to every task, so that rows which a join would
+    throw away need not be shuffled for it. Rows in ``_maybe`` still have to be joined. Beyond the bound
+    the sieve lets more rows through, and results stay the same.
+    """
+    name, spark = ids.columns[0], df.sparkSession
+    bits = min(MOST_BITS, max(1 << 16, 1 << (16 * ids.count()).bit_length()))
+    at = F.pmod(F.xxhash64(F.col(name).cast("long")), F.lit(bits))
+    blocks = ids.select((at / 32768).cast("long").alias("block"), (at % 32768).alias("bit")).groupBy("block").agg(F.bitmap_construct_agg("bit").alias("bitmap"))
+    sieve = np.zeros(bits // 8, dtype=np.uint8)
+    for block, bitmap in blocks.collect():  # at most MOST_BITS / 8 bytes
+        sieve[block * 4096 : (block + 1) * 4096] = np.frombuffer(bytes(bitmap), dtype=np.uint8)
+    sent = spark.sparkContext.broadcast(sieve)
+    schema = T.StructType([*df.schema.fields, T.StructField("_maybe", T.BooleanType(), False)])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held = sent.value
+        for b in batches:
+            h = b.column(b.num_columns - 1).to_numpy()
+            maybe = held[h >> 3] >> (h & 7).astype(np.uint8) & 1
+            yield pa.RecordBatch.from_arrays([*b.columns[:-1], pa.array(maybe.astype(bool))], names=[*b.schema.names[:-1], "_maybe"])
+
+    place = F.pmod(F.xxhash64(F.col(key).cast("long")), F.lit(bits)).alias("_place")
+    return df.select("*", place).mapInArrow(run, schema)

@@ -17,8 +17,9 @@ def components(edges: DataFrame, most_rounds: int = 50) -> DataFrame:
     nulls are left out; no edges, no rows.
     """
     edges = edges.where(F.col("a").isNotNull() & F.col("b").isNotNull())
+    edges = stage(edges.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct(), "links")
     loops = edges.where(F.col("a") == F.col("b")).select(F.col("a").alias("node")).distinct()
-    e = stage(edges.where(F.col("a") != F.col("b")).select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct(), "edges")
+    e = edges.where(F.col("a") != F.col("b"))
     seen = _digest(e)
     for k in range(most_rounds):
         if not seen[0]:

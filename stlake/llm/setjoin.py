@@ -22,7 +22,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from stlake.llm.common import stage
+from stlake.llm.common import sifted, stage
 from stlake.llm.graph import components
 from stlake.llm.kernels import mix, seeded, shingles, words
 
@@ -181,7 +181,7 @@ def _counted(rows: DataFrame) -> DataFrame:
 
 def _deeper(hot: DataFrame, reps: DataFrame, docs: DataFrame, sets_of, lam: float, level: int) -> DataFrame:
     """Splits hot buckets: each of their sets samples tokens anew along its path."""
-    paths = hot.groupBy("set_id").agg(F.collect_list("key").alias("paths")).join(reps.select("set_id", "_doc"), "set_id")
+    paths = stage(hot.groupBy("set_id").agg(F.collect_list("key").alias("paths")).join(reps.select("set_id", "_doc"), "set_id"), "paths")
     salt = seeded(level + 1, 977)[level]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -203,7 +203,8 @@ def _deeper(hot: DataFrame, reps: DataFrame, docs: DataFrame, sets_of, lam: floa
 
 def _with_text(rows: DataFrame, docs: DataFrame) -> DataFrame:
     """Joins the texts of ``rows.doc_id``; ids that repeat bring texts of other sets, which the caller tells by their id."""
-    return rows.join(docs.where(F.col("text").isNotNull()), F.expr("_doc <=> doc_id"))  # `_doc` is the rows' name for it
+    wanted = sifted(docs.where(F.col("text").isNotNull()), "doc_id", rows.select("_doc")).where("_maybe").drop("_maybe")
+    return rows.join(wanted, F.expr("_doc <=> doc_id"))  # `_doc` is the rows' name for it
 
 
 def candidate_components(docs: DataFrame, reps: DataFrame, sets_of, lam: float, runs_depth: int, most: int, least: float) -> DataFrame:
@@ -293,7 +294,8 @@ def exact_links(docs: DataFrame, reps: DataFrame, cand: DataFrame, sets_of, tau:
                 t = pa.RecordBatch.from_arrays([*[part.column(k) for k in range(1, 6)], pa.array([s.view(np.int64) for s in sets], pa.list_(pa.int64()))], ["set_id", "comp", "parts", "block", "copies", "shingles"])
                 yield t.filter(good)
 
-    rows = _with_text(members.withColumnRenamed("doc_id", "_doc"), docs).select("text", "set_id", "comp", "parts", "block", "copies")
+    members = stage(members.withColumnRenamed("doc_id", "_doc"), "members")
+    rows = _with_text(members, docs).select("text", "set_id", "comp", "parts", "block", "copies")
     rows = rows.mapInArrow(expand, "set_id binary, comp binary, parts int, block int, copies long, shingles array<long>")
     rows = rows.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)))
     rows = rows.select("comp", F.least("block", "other").alias("p"), F.greatest("block", "other").alias("q"), "set_id", "block", "copies", "shingles")
@@ -351,7 +353,9 @@ def one_of_each(docs: DataFrame, **options) -> DataFrame:
     docs_cols = [F.col(f"`{c}`") for c in docs.columns]
     packed = docs.select(F.struct(*docs_cols).alias("_row"), F.col("doc_id").cast("long").alias("doc_id"))
     gone = ids.where(~F.col("stays")).select("_id")
-    kept = packed.join(gone, tie, "left_anti")
+    # most rows are surely not gone, and need no join
+    doubt = sifted(packed, "doc_id", gone)
+    kept = doubt.where(~F.col("_maybe")).unionByName(doubt.where("_maybe").join(gone, tie, "left_anti")).drop("_maybe")
     shared = ids.where(F.col("stays") & (F.col("rows") > 1)).select("_id")
     if not shared.isEmpty():
         several = kept.join(shared, tie, "left_semi").withColumn("_text", F.col("_row.text")).dropDuplicates(["doc_id", "_text"]).drop("_text")
