@@ -53,13 +53,13 @@ BASE = (
 
 #: The table. Ratios are of whole numbers, so both engines round alike.
 RULES = (
-    Rule("word_length", "word_chars / n_words", low=2.0, high=25.0, least_words=20),
-    Rule("symbols_to_words", "n_symbols / n_words", high=0.1),
-    Rule("duplicate_lines", "n_dup_lines / n_lines", high=0.3, least_words=20),
+    Rule("word_length", "try_divide(word_chars, n_words)", low=2.0, high=25.0, least_words=20),
+    Rule("symbols_to_words", "try_divide(n_symbols, n_words)", high=0.1),
+    Rule("duplicate_lines", "try_divide(n_dup_lines, n_lines)", high=0.3, least_words=20),
     Rule("stop_words", "n_stop_words", low=2, least_words=100),
-    Rule("letters", "n_letter_words / n_words", low=0.6),
-    Rule("ellipsis_lines", "n_ellipsis_lines / n_lines", high=0.3),
-    Rule("bullet_lines", "n_bullet_lines / n_lines", high=0.9, least_words=20),
+    Rule("letters", "try_divide(n_letter_words, n_words)", low=0.6),
+    Rule("ellipsis_lines", "try_divide(n_ellipsis_lines, n_lines)", high=0.3),
+    Rule("bullet_lines", "try_divide(n_bullet_lines, n_lines)", high=0.9, least_words=20),
 )
 
 
