@@ -53,12 +53,17 @@ def mine(texts: list[str], labels: np.ndarray, least: int = 3, ratio: float = 20
     keep = unlike(texts)  # near copies would vouch for each other's words
     texts, labels = [texts[k] for k in keep], [int(labels[k]) for k in keep]
     n1, n0 = max(1, sum(labels)), max(1, len(labels) - sum(labels))
+    # first what texts of label 1 hold, then the others for those candidates only: most words are in neither count
     yes, no, yes_stem, no_stem = Counter(), Counter(), Counter(), Counter()
-    for text, y in zip(texts, labels, strict=True):
-        own = {t for t, _, _ in tokens(text)}
-        stems = {w[:k] for w in own for k in range(LEAST_STEM, min(LONGEST_STEM, len(w) - 1) + 1)}
-        (yes if y else no).update(own)
-        (yes_stem if y else no_stem).update(stems)
+    for only in (1, 0):
+        for text, y in zip(texts, labels, strict=True):
+            if y == only:
+                own = {t for t, _, _ in tokens(text)}
+                stems = {w[:k] for w in own for k in range(LEAST_STEM, min(LONGEST_STEM, len(w) - 1) + 1)}
+                (yes if y else no).update(own if y else own & yes.keys())
+                (yes_stem if y else no_stem).update(stems if y else stems & yes_stem.keys())
+        if only:
+            yes, yes_stem = (Counter({w: c for w, c in x.items() if c >= least}) for x in (yes, yes_stem))
     share = n1 / (n1 + n0)
     bar = 1 + math.log(1 + sum(c >= least for c in yes.values()) + sum(c >= least for c in yes_stem.values()))
 
@@ -238,8 +243,10 @@ class Detector:
         """
         if len(set(y.tolist())) < 2:
             return
-        near = {w for t, k in zip(texts, y, strict=True) if not k for w, _, _ in tokens(t)}
-        found = {w: got for w in near if (got := self.lexicon.find(w)) and got[1]}
+        found: dict[str, tuple[str, int]] = {}
+        for text, k in zip(texts, y, strict=True):
+            if not k:
+                found.update((w, got) for w in set(WORD.findall(text.lower())) if (got := self.lexicon.find(w)) and got[1])
         crowd = Counter(term for term, _ in found.values())
         self.exact = frozenset(t for t, n in crowd.items() if n > 1)
         self.innocent = frozenset(found)
@@ -266,7 +273,7 @@ def trained(docs: DataFrame, labels: DataFrame, most_rows: int, modulus: int, re
     return detector
 
 
-def score(docs: DataFrame, labels: DataFrame, most_rows: int = 6000, modulus: int = 3, remainder: int = 1, cut: float = 0.7) -> DataFrame:
+def score(docs: DataFrame, labels: DataFrame, most_rows: int = 4000, modulus: int = 3, remainder: int = 1, cut: float = 0.7) -> DataFrame:
     """Score every whole text; one row per input row.
 
     Lexicon and weights come from at most ``most_rows`` labelled documents outside
