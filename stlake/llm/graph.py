@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Observation
 from pyspark.sql import functions as F
 
 from stlake.llm.common import stage
@@ -17,20 +17,19 @@ def components(edges: DataFrame, most_rounds: int = 50) -> DataFrame:
     nulls are left out; no edges, no rows.
     """
     edges = edges.where(F.col("a").isNotNull() & F.col("b").isNotNull())
-    edges = stage(edges.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct(), "links")
-    loops = edges.where(F.col("a") == F.col("b")).select(F.col("a").alias("node")).distinct()
+    edges, seen = _staged(edges.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct(), "links")
+    if not seen[0]:
+        return edges.select(F.col("a").alias("node"), F.col("b").alias("comp"))
+    loops = edges.where(F.col("a") == F.col("b")).select(F.col("a").alias("node"))
     e = edges.where(F.col("a") != F.col("b"))
-    seen = _digest(e)
     for k in range(most_rounds):
-        if not seen[0]:
-            break
         both = e.unionByName(e.select(F.col("b").alias("a"), F.col("a").alias("b")))
         least = both.groupBy("a").agg(F.min("b").alias("m")).withColumn("m", F.least("a", "m"))
         large = both.where(F.col("b") > F.col("a")).join(least, "a").select(F.col("b").alias("a"), F.col("m").alias("b")).distinct()
         least = large.groupBy("a").agg(F.min("b").alias("m"))
         small = large.join(least, "a").select(F.explode(F.array(F.struct("a", F.col("m").alias("b")), F.struct(F.col("b").alias("a"), F.col("m").alias("b")))).alias("x")).select("x.*")
-        e = stage(small.where(F.col("a") != F.col("b")).distinct(), f"round{k}")
-        before, seen = seen, _digest(e)
+        before = seen
+        e, seen = _staged(small.where(F.col("a") != F.col("b")).distinct(), f"round{k}")
         if before == seen:
             break
     else:
@@ -42,8 +41,9 @@ def components(edges: DataFrame, most_rounds: int = 50) -> DataFrame:
     return found.unionByName(alone)
 
 
-def _digest(e: DataFrame) -> tuple:
-    """Number of edges and an order-free hash of them."""
-    h = F.xxhash64("a", "b")
-    row = e.agg(F.count(F.lit(1)), F.coalesce(F.bit_xor(h), F.lit(0)), F.coalesce(F.sum(h.bitwiseAND(F.lit(0xFFFFFFFF))), F.lit(0))).collect()[0]
-    return tuple(row)
+def _staged(e: DataFrame, name: str) -> tuple[DataFrame, tuple]:
+    """Staged edges, and their number and an order-free hash of them, taken while they are written."""
+    h, seen = F.xxhash64("a", "b"), Observation()
+    low = F.sum(h.bitwiseAND(F.lit(0xFFFFFFFF)))
+    out = stage(e.observe(seen, F.count(F.lit(1)).alias("n"), F.bit_xor(h).alias("x"), low.alias("s")), name)
+    return out, (seen.get["n"], seen.get["x"], seen.get["s"])

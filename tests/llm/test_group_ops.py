@@ -86,7 +86,7 @@ def test_runs_reach_the_recall():
 
 
 def test_one_of_each_keeps_rows_as_they_came(docs_of):
-    rows = [(k, t) for k, t in enumerate(family(5, 4))] + [(9, "a text of its own with enough words"), (9, "a text of its own with enough words"), (8, None)]
+    rows = [(k, t) for k, t in enumerate(family(5, 4, 120, 1))] + [(9, "a text of its own with enough words"), (9, "a text of its own with enough words"), (8, None)]
     df = docs_of(rows)
     kept = setjoin.one_of_each(df)
     assert kept.columns == df.columns and Counter(r["doc_id"] for r in kept.collect()) == Counter([0, 9, 8])
