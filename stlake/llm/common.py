@@ -12,7 +12,7 @@ from pyspark.sql import types as T
 
 from stlake.scratch import stage
 
-__all__ = ["fold", "labelled_sample", "map_batches", "sifted", "stage", "table"]
+__all__ = ["fold", "grouped", "labelled_sample", "map_batches", "sifted", "stage", "table"]
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -83,3 +83,25 @@ def sifted(df: DataFrame, key: str, ids: DataFrame) -> DataFrame:
 
     place = F.pmod(F.xxhash64(F.col(key).cast("long")), F.lit(bits)).alias("_place")
     return df.select("*", place).mapInArrow(run, schema)
+
+
+def grouped(batches: Iterator[pa.RecordBatch], keys: int) -> Iterator[pa.Table]:
+    """Groups of rows that agree in the first ``keys`` columns, of a stream sorted by them; bounded groups only."""
+    held: pa.Table | None = None
+    for batch in batches:
+        if not batch.num_rows:
+            continue
+        t = pa.Table.from_batches([batch])
+        t = pa.concat_tables([held, t]).combine_chunks() if held is not None else t
+        change = np.zeros(t.num_rows - 1, dtype=bool)
+        for k in range(keys):
+            c = t.column(k)
+            c = c.dictionary_encode().combine_chunks().indices if pa.types.is_binary(c.type) else c.combine_chunks()
+            v = c.to_numpy(zero_copy_only=False)
+            change |= v[1:] != v[:-1]
+        starts = np.concatenate([[0], np.flatnonzero(change) + 1])
+        for a, b in zip(starts[:-1], starts[1:], strict=True):
+            yield t.slice(a, b - a)
+        held = t.slice(starts[-1])
+    if held is not None and held.num_rows:
+        yield held

@@ -22,7 +22,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from stlake.llm.common import sifted, stage
+from stlake.llm.common import grouped, sifted, stage
 from stlake.llm.graph import components
 from stlake.llm.kernels import mix, seeded, shingles, words
 
@@ -78,28 +78,6 @@ def _signatures(docs: DataFrame, sets_of: Callable[[list[str]], list[np.ndarray]
     return docs.mapInArrow(run, "doc_id long, set_id binary, n long, picks array<long>")
 
 
-def _grouped(batches: Iterator[pa.RecordBatch], keys: int) -> Iterator[pa.Table]:
-    """Groups of rows that agree in the first ``keys`` columns, of a stream sorted by them; bounded groups only."""
-    held: pa.Table | None = None
-    for batch in batches:
-        if not batch.num_rows:
-            continue
-        t = pa.Table.from_batches([batch])
-        t = pa.concat_tables([held, t]).combine_chunks() if held is not None else t
-        change = np.zeros(t.num_rows - 1, dtype=bool)
-        for k in range(keys):
-            c = t.column(k)
-            c = c.dictionary_encode().combine_chunks().indices if pa.types.is_binary(c.type) else c.combine_chunks()
-            v = c.to_numpy(zero_copy_only=False)
-            change |= v[1:] != v[:-1]
-        starts = np.concatenate([[0], np.flatnonzero(change) + 1])
-        for a, b in zip(starts[:-1], starts[1:], strict=True):
-            yield t.slice(a, b - a)
-        held = t.slice(starts[-1])
-    if held is not None and held.num_rows:
-        yield held
-
-
 def _least(adjacent: np.ndarray) -> np.ndarray:
     """Least index reachable from each row of a symmetric matrix."""
     label = np.arange(len(adjacent))
@@ -145,7 +123,7 @@ def _bucket_links(least: float):
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         a, b = [], []
-        for group in _grouped(batches, 3):
+        for group in grouped(batches, 3):
             ids = group.column("set_id").to_pylist()
             if len(ids) < 2:
                 continue
@@ -239,7 +217,7 @@ def _verify(tau: float):
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         names = ("set_id", "links", "peer")
-        for group in _grouped(batches, 3):
+        for group in grouped(batches, 3):
             ids = group.column("set_id").to_pylist()
             seen: dict[bytes, int] = {}
             for k, i in enumerate(ids):

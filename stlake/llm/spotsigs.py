@@ -14,9 +14,12 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from stlake.llm.common import grouped, stage
+from stlake.llm.graph import components
 from stlake.llm.kernels import mix, separators, words
 
 #: Anchors: frequent words of four languages (public common knowledge).
@@ -188,3 +191,63 @@ def against_next(docs: DataFrame, buckets: int | None = None) -> DataFrame:
     rows = dealt.select("doc_id", "text", "_key", F.explode(to).alias("_x")).select("doc_id", "text", F.col("_x.e").alias("edge"), F.col("_x.p").alias("_p"), "_key")
     placed = rows.repartitionById(len(bounds) + 1, F.col("_p").cast("int")).sortWithinPartitions("_p", "edge", F.desc("_key"), F.xxhash64("text"))
     return placed.select("doc_id", "text", "edge").mapInArrow(_compare, SCHEMA)
+
+
+def _bucket_links(least: float):
+    """Spanning forest of each bucket's links; sets in order of size, so that each meets only those that its size allows."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for group in grouped(batches, 3):
+            ids, sets = group.column("set_id").to_pylist(), [np.asarray(x) for x in group.column("spots").to_pylist()]
+            order = sorted(range(len(ids)), key=lambda k: (len(sets[k]), ids[k]))
+            head = {k: k for k in order}
+            a, b = [], []
+            for at, j in enumerate(order):
+                for k in reversed(order[:at]):
+                    if len(sets[k]) < least * len(sets[j]):
+                        break
+                    if head[k] != head[j] and likeness(sets[k], sets[j], least) >= least:
+                        a.append(ids[k])
+                        b.append(ids[j])
+                        old, new = head[j], head[k]
+                        head = {x: new if h == old else h for x, h in head.items()}
+            yield pa.RecordBatch.from_arrays([pa.array(a, pa.binary()), pa.array(b, pa.binary())], ["a", "b"])
+
+    return run
+
+
+def alike(docs: DataFrame, least: float = 0.5, most: int = 256) -> DataFrame:
+    """doc_id and class_id: documents whose fingerprints' similarity is ``least`` or more are tied, and ties make classes.
+
+    Sets are dealt by size into ranges whose ends are ``1 / least`` apart, so a set can only be alike to one of its own
+    or the next range. In a range, sets meet under the least spots of each: as many as two alike sets must
+    share one of. Buckets over ``most`` are compared by blocks. Texts without a word are
+    their own class. Equal fingerprints are compared once.
+    """
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for at in range(0, batch.num_rows, 256):
+                part = batch.slice(at, 256)
+                sets = [s.astype(np.int64) for s in spots([t or "" for t in part.column(1).to_pylist()])]
+                ids = [xxhash.xxh3_128_digest(s.tobytes()) if len(s) else None for s in sets]
+                yield pa.RecordBatch.from_arrays([part.column(0), pa.array(ids, pa.binary()), pa.array(sets, pa.list_(pa.int64()))], ["doc_id", "set_id", "spots"])
+
+    made = stage(docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(run, "doc_id long, set_id binary, spots array<long>"), "spots")
+    sets = made.where(F.col("set_id").isNotNull()).groupBy("set_id").agg(F.first("spots").alias("spots"))
+    n = F.size("spots")
+    size_range = F.floor(F.log(n.cast("double")) / F.log(F.lit(1 / least)) + 1e-9).cast("int")
+    prefix = F.slice("spots", F.lit(1), n - F.ceil(n * least - 1e-9).cast("int") + 1)
+    keys = sets.select("set_id", F.explode(prefix).alias("spot"), size_range.alias("r")).select("set_id", "spot", F.explode(F.array("r", F.col("r") + 1)).alias("r"))
+    keys = keys.select("set_id", F.xxhash64("spot", "r").alias("key"))
+    counts = keys.groupBy("key").agg(F.count(F.lit(1)).alias("m")).where("m > 1")
+    parts = F.ceil(F.col("m") / most).cast("int")
+    own = keys.join(counts, "key").withColumn("parts", parts).withColumn("own", F.pmod(F.xxhash64("set_id"), F.col("parts")).cast("int"))
+    blocks = own.select("key", "own", "set_id", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("other"))
+    blocks = blocks.select("key", F.least("own", "other").alias("p"), F.greatest("own", "other").alias("q"), "set_id")
+    met = blocks.join(sets, "set_id").select("key", "p", "q", "set_id", "spots").repartition("key", "p", "q").sortWithinPartitions("key", "p", "q")
+    classes = components(met.mapInArrow(_bucket_links(least), "a binary, b binary"))
+    named = made.select("doc_id", "set_id").join(classes.select(F.col("node").alias("set_id"), "comp"), "set_id", "left").withColumn("comp", F.coalesce("comp", "set_id"))
+    heads = named.where(F.col("comp").isNotNull()).groupBy("comp").agg(F.min("doc_id").alias("class_id"))
+    out = named.join(heads, "comp", "left")
+    return out.select("doc_id", F.when(F.col("comp").isNull(), F.col("doc_id")).otherwise(F.col("class_id")).alias("class_id"))

@@ -182,6 +182,32 @@ def test_fingerprints_of_odd_rows(docs_of):
     assert len(spotsigs.against_next(docs_of(tied), 3).collect()) == 4
 
 
+@pytest.mark.parametrize("most", [256, 3])
+def test_alike_equals_brute_force(docs_of, most):
+    rng = np.random.default_rng(2)
+    texts = [f"the {a} of {b} and {c}" for a, b, c in zip(*(family(k, 3, 30, 3) for k in (1, 2, 3)), strict=True)]
+    for k in range(12):
+        w = [f"w{x}" if x % 3 else "the" for x in rng.integers(0, 300, 60)]
+        texts += [" ".join(w), " ".join([*w[: 60 - k], *[f"z{k}"] * k])]
+    texts += ["", None, "one", "one", "the the the"]
+    rows = list(enumerate(texts))
+    sets = [set(x.tolist()) for x in spotsigs.spots([t or "" for t in texts])]
+    parent = list(range(len(rows)))
+
+    def find(k):
+        while parent[k] != k:
+            k = parent[k]
+        return k
+
+    for a in range(len(rows)):
+        for b in range(a):
+            if sets[a] and sets[b] and len(sets[a] & sets[b]) >= 0.5 * len(sets[a] | sets[b]):
+                x, y = sorted((find(a), find(b)))
+                parent[y] = x
+    got = {r["doc_id"]: r["class_id"] for r in spotsigs.alike(docs_of(rows), 0.5, most).collect()}
+    assert got == {k: find(k) for k in range(len(rows))}
+
+
 def test_pruned_likeness():
     a, b = np.arange(100, dtype="<u4"), np.arange(10, 110, dtype="<u4")
     assert spotsigs.likeness(a, b) == pytest.approx(90 / 110) == spotsigs.likeness(a, b, 0.7)
