@@ -502,13 +502,13 @@ def _compact_sql() -> str:
 @register("page_compactness_by_order", _compact_sql())
 def page_compactness_by_order(spark: SparkSession, sf_dir: str) -> DataFrame:
     g, p = pieces_of(spark, sf_dir, "supply")
-    return measure.compactness(p, g, {o: stores.keyed(p, g, o) for o in ("hilbert", "rowmajor", "time")})
+    return measure.compactness(g, {o: stores.keyed(p, g, o) for o in ("hilbert", "rowmajor", "time")})
 
 
 @register("hilbert_pages_more_compact_than_random", "select true as holds")
 def hilbert_pages_more_compact_than_random(spark: SparkSession, sf_dir: str) -> DataFrame:
     g, p = pieces_of(spark, sf_dir, "supply")
-    by = measure.compactness(p, g, {o: stores.keyed(p, g, o) for o in ("hilbert", "random")}).groupBy().pivot("sorted_by", ["hilbert", "random"]).agg(F.first("cells"))
+    by = measure.compactness(g, {o: stores.keyed(p, g, o) for o in ("hilbert", "random")}).groupBy().pivot("sorted_by", ["hilbert", "random"]).agg(F.first("cells"))
     return by.select((F.col("hilbert") < F.col("random")).alias("holds"))
 
 
@@ -535,6 +535,29 @@ def scan_rows_by_order(spark: SparkSession, sf_dir: str) -> DataFrame:
     return measure.scan_rows(spark, {o: s for o, (_, s) in found.items()}, asked(spark, g, "supply"))
 
 
+COMPARED = ("packed", "wkb_bounds", "nested")
+
+
+@register("experiment_query_times")
+def experiment_query_times(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Mean seconds of whole box queries by layout and class, and the gain over the best competitor in percent; a box a class."""
+    found = {n: held(spark, sf_dir, "buyers", n) for n in COMPARED}
+    g = found["packed"][0]
+    boxes = workload.boxes(spark, g, 100, FRAC)
+    rows = box_classes(spark, sf_dir).where("class is not null").join(boxes, "box_id").orderBy("class", "n_legs", "box_id").collect()
+    picked = {k: [Box(**{c: r[c] for c in _BOUNDS}) for r in rows if r["class"] == k][10:11] for k in "ABC"}
+    times = measure.time_boxes(spark, {n: s for n, (_, s) in found.items()}, picked)
+    gain = measure.gains(times)
+    return spark.createDataFrame([(n, k, t, 100 * gain[k]) for n, k, t in times], "layout string, class string, seconds double, packed_gain double")
+
+
+@register("experiment_ingest_times")
+def experiment_ingest_times(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Seconds of encoding, sorting and writing by layout."""
+    g, p = pieces_of(spark, sf_dir, "supply")
+    return spark.createDataFrame(measure.time_ingest(stores.keyed(p, g), COMPARED, scratch.fresh(spark, "timed")), "layout string, seconds double")
+
+
 @register("session_settings")
 def session_settings(spark: SparkSession, sf_dir: str) -> DataFrame:
     return measure.settings(spark)
@@ -543,7 +566,16 @@ def session_settings(spark: SparkSession, sf_dir: str) -> DataFrame:
 # ---- around the methods
 
 
-@register("knn_movers")
+def _knn_sql() -> str:
+    return f"""{with_legs('walk')},
+    q as (select (x_lo + x_hi) / 2 as qx, (y_lo + y_hi) / 2 as qy, cast(t_lo as double) + cast(t_hi - t_lo as double) / 4 as a, cast(t_lo as double) + 2 * (cast(t_hi - t_lo as double) / 4) as z from dom),
+    s as (select mover, x1, y1, x2 - x1 as dx, y2 - y1 as dy, qx, qy from legs, q where cast(t1 as double) <= z and cast(t2 as double) >= a),
+    u as (select *, greatest(cast(0 as double), least(cast(1 as double), coalesce(((qx - x1) * dx + (qy - y1) * dy) / nullif(dx * dx + dy * dy, 0), cast(0 as double)))) as f from s),
+    d as (select mover, min((x1 + f * dx - qx) * (x1 + f * dx - qx) + (y1 + f * dy - qy) * (y1 + f * dy - qy)) as d2 from u group by mover)
+    select mover, row_number() over (order by d2, mover) as rank, d2 from d order by d2, mover limit 10"""
+
+
+@register("knn_movers", _knn_sql())
 def knn_movers(spark: SparkSession, sf_dir: str) -> DataFrame:
     g, s = held(spark, sf_dir, "walk")
     mid = lambda a: (getattr(g, f"{a}_lo") + getattr(g, f"{a}_hi")) / 2

@@ -7,13 +7,13 @@ from statistics import mean
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
-from pyspark.sql.window import Window
 
 from stlake.model import Box, GridSpec
 from stlake.operators import store as stores
 from stlake.operators.layouts import HAS_BOUNDS
 from stlake.operators.rangeq import prefilter, range_trails
 from stlake.operators.store import Store
+from stlake.scratch import stage
 
 
 def seconds(df: DataFrame) -> float:
@@ -38,6 +38,16 @@ def time_boxes(spark: SparkSession, held: dict[str, Store], boxes: dict[str, lis
     return [(name, kind, mean(v)) for (name, kind), v in sorted(taken.items())]
 
 
+def time_ingest(pieces: DataFrame, layouts: tuple[str, ...], to: str) -> list[tuple[str, float]]:
+    """(layout, seconds) of encoding, sorting and writing the same keyed pieces."""
+    out = []
+    for layout in layouts:
+        began = time.perf_counter()
+        stores.save(pieces, f"{to}/{layout}", layout)
+        out.append((layout, time.perf_counter() - began))
+    return out
+
+
 def gains(times: list[tuple[str, str, float]], ours: str = "packed") -> dict[str, float]:
     """Per class, the share of the best competitor's time that ours saves."""
     out = {}
@@ -94,15 +104,32 @@ def replication(pieces: DataFrame) -> DataFrame:
     return out.select((F.col("stored") - carried).alias("fixes"), "pieces", "movers", carried.alias("carried"), "stored")
 
 
-def compactness(pieces: DataFrame, grid: GridSpec, keys: dict[str, DataFrame], group: int = 50) -> DataFrame:
+def ranked(df: DataFrame, *order: str) -> DataFrame:
+    """Adds ``rank`` (from 0) in a total order, without bringing all rows to one task.
+
+    Rows are range-partitioned and sorted; a row's place in its partition is known from its generated id, and the
+    partitions' sizes (one number each) give the offsets.
+    """
+    spark = df.sparkSession
+    n = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    placed = stage(df.repartitionByRange(n, *order).sortWithinPartitions(*order).withColumn("_id", F.monotonically_increasing_id()), "ranked")
+    part = F.shiftright("_id", 33)
+    sizes = sorted((r["p"], r["n"]) for r in placed.groupBy(part.alias("p")).agg(F.count(F.lit(1)).alias("n")).collect())
+    rows, at = [], 0
+    for p, size in sizes:
+        rows.append((p, at))
+        at += size
+    offsets = spark.createDataFrame(rows, "_p long, _offset long")
+    return placed.withColumn("_p", part).join(F.broadcast(offsets), "_p").withColumn("rank", F.col("_offset") + F.col("_id").bitwiseAND(F.lit((1 << 33) - 1))).drop("_id", "_p", "_offset")
+
+
+def compactness(grid: GridSpec, keyed: dict[str, DataFrame], group: int = 50) -> DataFrame:
     """By order: groups of ``group`` successive pieces and their joint bounds' summed volume, in grid cells.
 
     Bounds are counted in whole cells, so sums are of integers.
     """
-    out = None
-    n = 1 << grid.bits
-    for name, df in keys.items():
-        w = Window.orderBy("key", "mover", "piece_no")
+    out, n = None, 1 << grid.bits
+    for name, df in keyed.items():
         cells = []
         for a in ("x", "y", "t"):
             lo, hi = getattr(grid, f"{a}_lo"), getattr(grid, f"{a}_hi")
@@ -110,7 +137,8 @@ def compactness(pieces: DataFrame, grid: GridSpec, keys: dict[str, DataFrame], g
                 c = F.col(f"{a}_{s}")
                 i = F.lit(0) if lo == hi else F.least(F.lit(n - 1), F.floor((c - lo) / (hi - lo) * n) if a != "t" else F.call_function("div", (c - lo) * n, F.lit(hi - lo)))
                 cells.append(i.cast("long").alias(f"{a}_{s}"))
-        groups = df.select(*cells, F.floor((F.row_number().over(w) - 1) / group).alias("g"))
+        bounds = df.select("key", "mover", "piece_no", "x_lo", "x_hi", "y_lo", "y_hi", "t_lo", "t_hi")
+        groups = ranked(bounds, "key", "mover", "piece_no").select(*cells, F.floor(F.col("rank") / group).alias("g"))
         joint = groups.groupBy("g").agg(*[f(c).alias(c) for c, f in (("x_lo", F.min), ("x_hi", F.max), ("y_lo", F.min), ("y_hi", F.max), ("t_lo", F.min), ("t_hi", F.max))])
         volume = (F.col("x_hi") - F.col("x_lo") + 1) * (F.col("y_hi") - F.col("y_lo") + 1) * (F.col("t_hi") - F.col("t_lo") + 1)
         row = joint.agg(F.count(F.lit(1)).alias("groups"), F.sum(volume).alias("cells")).select(F.lit(name).alias("sorted_by"), "groups", "cells")
