@@ -72,6 +72,8 @@ ENCODERS: dict[str, Callable[..., DataFrame]] = {
     "nested_bounds": lambda p, keep=None: to_nested(p, keep, bounds=True),
     "arrays": to_arrays,
 }
+#: Columns that hold a layout's points.
+COORDINATES = {"packed": ["xs", "ys", "ts"], "wkb_bounds": ["line", "times"], "nested": ["parts"], "nested_bounds": ["parts"], "arrays": ["xs", "ys", "ts"]}
 HAS_BOUNDS = {"packed", "wkb_bounds", "nested_bounds", "arrays"}
 
 

@@ -13,7 +13,7 @@ from pyspark.sql.window import Window
 from stlake.functions import codec
 from stlake.functions.geom import slab_hits, slab_sql
 from stlake.model import LEG, Box
-from stlake.operators.layouts import HAS_BOUNDS, points_of, with_points
+from stlake.operators.layouts import COORDINATES, HAS_BOUNDS, points_of, with_points
 
 _LIMITS = ("x_lo", "x_hi", "y_lo", "y_hi", "t_lo", "t_hi")
 _LEG_COLUMNS = [f.name for f in LEG.fields]
@@ -46,6 +46,9 @@ def refine(df: DataFrame, box: Box | None, layout: str, engine: str = "arrow", k
     """
     if engine == "sql":
         return _refine_sql(df, box, layout, keep)
+    # Arrow steps are opaque to column pruning, so what they don't need is left out here
+    own_box = [] if box is not None else [f"b_{c}" for c in _LIMITS]
+    df = df.select("mover", "piece_no", *COORDINATES[layout], *keep, *own_box)
     types = [f"{c} {df.schema[c].dataType.simpleString()}" for c in keep]
     schema = ", ".join([*types, *[f"{f.name} {f.dataType.simpleString()}" for f in LEG.fields]])
 

@@ -5,12 +5,14 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from stlake.sources.feeds import micros
+
 
 def events(spark: SparkSession, path: str, per_trigger: int = 1) -> DataFrame:
-    """The event files of a folder as a stream, with event time ``at``."""
+    """The event files of a folder as a stream, with event time ``at`` (the wall clock, read as UTC)."""
     schema = spark.read.parquet(path).schema
     stream = spark.readStream.schema(schema).option("maxFilesPerTrigger", per_trigger).parquet(path)
-    return stream.withColumn("at", F.col("ts").cast("timestamp"))
+    return stream.withColumn("at", F.timestamp_micros(micros("ts")))
 
 
 def windowed(df: DataFrame, by: Column, late: str = "10 minutes", keys: tuple[str, ...] = ()) -> DataFrame:
