@@ -105,12 +105,16 @@ def statistics(docs: DataFrame, keep: list[str]) -> DataFrame:
 
 
 def judged(docs: DataFrame, keep: list[str], rules: tuple[Rule, ...] = RULES) -> DataFrame:
-    """Statistics, ``base_failed``, ``failed`` (names of failed rules) and ``kept``."""
+    """Statistics, ``base_failed``, ``failed`` (names of failed rules) and ``kept``.
+
+    The verdict also reads a row number, which is never negative: the optimiser then leaves a filter on
+    it above this projection, where it would else copy all statistics into the filter for each of their uses.
+    """
     df = statistics(docs, keep)
     base = F.coalesce(BASE[0].fails() | BASE[1].fails(), F.lit(True))
     names = F.filter(F.array(*[F.when(r.fails(), F.lit(r.name)) for r in (*BASE, *rules)]), lambda x: x.isNotNull())
     df = df.withColumns({"base_failed": base, "failed": names})
-    return df.withColumn("kept", ~F.col("base_failed") & (F.size("failed") == 0))
+    return df.withColumn("kept", ~F.col("base_failed") & (F.size("failed") == 0) & (F.monotonically_increasing_id() >= 0))
 
 
 def assess(docs: DataFrame) -> DataFrame:
