@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import ctypes
 from collections.abc import Callable, Iterator
 
 import numpy as np
@@ -12,7 +13,7 @@ from pyspark.sql import types as T
 
 from stlake.scratch import stage
 
-__all__ = ["fold", "grouped", "labelled_sample", "map_batches", "sifted", "stage", "table"]
+__all__ = ["fold", "grouped", "hash_sample", "labelled_sample", "map_batches", "sifted", "stage", "table", "tidy"]
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -24,6 +25,14 @@ def fold(doc_id: Column, modulus: int, remainder: int) -> Column:
     return F.coalesce(F.crc32(doc_id.cast("string")) % modulus == remainder, F.lit(False))
 
 
+def tidy() -> None:
+    """Hands freed memory back, as Python workers live on between tasks and share their executor's limit."""
+    pa.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
+    if trim is not None:
+        trim(0)
+
+
 def map_batches(df: DataFrame, fn: Callable[[pa.RecordBatch], pa.RecordBatch], schema: str, rows: int = 2048) -> DataFrame:
     """``mapInArrow`` of a batch-to-batch function, in slices of bounded row count."""
 
@@ -31,26 +40,35 @@ def map_batches(df: DataFrame, fn: Callable[[pa.RecordBatch], pa.RecordBatch], s
         for batch in batches:
             for at in range(0, batch.num_rows, rows):
                 yield fn(batch.slice(at, rows))
+        tidy()
 
     return df.mapInArrow(run, schema)
 
 
+def hash_sample(df: DataFrame, rows: int) -> DataFrame:
+    """At most ``rows`` rows, those of least hash of ``doc_id``, so the choice is the same at every partitioning.
+
+    A share of the hash range that holds somewhat more is cut out first; what is sorted and sent
+    grows with ``rows`` and not with the table.
+    """
+    n = df.count()
+    place = F.pmod(F.xxhash64("doc_id"), F.lit(1 << 30))
+    share = (1.3 * rows + 100) / max(1, n)
+    return (df.where(place < int(share * (1 << 30))) if share < 1 else df).orderBy(place, "doc_id").limit(rows)
+
+
 def labelled_sample(docs: DataFrame, labels: DataFrame, label: str, usable: Column, rows: int) -> DataFrame:
-    """At most ``rows`` labelled documents, chosen by a hash of their id.
+    """At most ``rows`` labelled documents by ``hash_sample``.
 
-    The choice depends on ids alone, so it is the same at every partitioning.
-    ``usable`` says which ids may be learned from. Only ids (at most ``rows``)
-    are broadcast.
+    ``usable`` says which ids may be learned from. Only ids (at most ``rows``) are broadcast.
     """
-    picked = (
+    marked = (
         labels.select("doc_id", F.col(label).cast("int").alias("label"))
         .where(F.col("doc_id").isNotNull() & F.col("label").isNotNull() & usable)
         .groupBy("doc_id")
         .agg(F.max("label").alias("label"))
-        .orderBy(F.xxhash64("doc_id"), "doc_id")
-        .limit(rows)
     )
-    return docs.select("doc_id", "text").where(F.col("text").isNotNull()).join(F.broadcast(picked), "doc_id")
+    return docs.select("doc_id", "text").where(F.col("text").isNotNull()).join(F.broadcast(hash_sample(marked, rows)), "doc_id")
 
 
 #: Bits of a sieve at most: 16 MB, whatever the number of ids.
@@ -80,6 +98,7 @@ def sifted(df: DataFrame, key: str, ids: DataFrame) -> DataFrame:
             h = b.column(b.num_columns - 1).to_numpy()
             maybe = held[h >> 3] >> (h & 7).astype(np.uint8) & 1
             yield pa.RecordBatch.from_arrays([*b.columns[:-1], pa.array(maybe.astype(bool))], names=[*b.schema.names[:-1], "_maybe"])
+        tidy()
 
     place = F.pmod(F.xxhash64(F.col(key).cast("long")), F.lit(bits)).alias("_place")
     return df.select("*", place).mapInArrow(run, schema)
@@ -105,3 +124,4 @@ def grouped(batches: Iterator[pa.RecordBatch], keys: int) -> Iterator[pa.Table]:
         held = t.slice(starts[-1])
     if held is not None and held.num_rows:
         yield held
+    tidy()

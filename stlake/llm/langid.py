@@ -16,7 +16,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from stlake.llm.common import fold, map_batches
+from stlake.llm.common import fold, hash_sample, map_batches, tidy
 
 WINDOW = 256
 WIDTHS = (2, 3, 4)
@@ -151,14 +151,10 @@ class Network:
 
 def trained(docs: DataFrame, most_rows: int = 4000, windows_per_text: int = 3, modulus: int = 4, remainder: int = 2) -> Network:
     """Learns from at most ``most_rows`` documents outside the held-out fold, chosen by a hash of their id."""
-    rows = (
-        docs.select(F.col("doc_id").cast("long"), "text", "lang")
-        .where(F.col("lang").isNotNull() & F.col("text").isNotNull() & F.col("doc_id").isNotNull() & ~fold(F.col("doc_id"), modulus, remainder))
-        .select(F.xxhash64("doc_id").alias("k"), "doc_id", F.substring("text", 1, 4 * WINDOW * windows_per_text).alias("text"), "lang")
-        .orderBy("k", "doc_id", "text")
-        .limit(most_rows)
-        .toPandas()
-    )
+    known = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text", "lang").where(F.col("lang").isNotNull() & F.col("text").isNotNull() & F.col("doc_id").isNotNull())
+    usable = known.where(~fold(F.col("doc_id"), modulus, remainder))
+    head = F.substring("text", 1, 4 * WINDOW * windows_per_text)
+    rows = hash_sample(usable.select("doc_id", head.alias("text"), "lang"), most_rows).toPandas().sort_values(["doc_id", "text"], ignore_index=True)
     return fitted(rows, windows_per_text)
 
 
@@ -193,7 +189,7 @@ def predict(docs: DataFrame, modulus: int = 4, remainder: int = 2, most_rows: in
         names, scores = net.predict(batch.column(1).to_pylist())
         return pa.RecordBatch.from_arrays([batch.column(0), pa.array(names, pa.string()), pa.array(scores, pa.float64())], ["doc_id", "lang_pred", "score"])
 
-    made = map_batches(docs.select(F.col("doc_id").cast("long"), "text"), one, "doc_id long, lang_pred string, score double", rows=512)
+    made = map_batches(docs.select(F.col("doc_id").cast("long"), "text"), one, "doc_id long, lang_pred string, score double", rows=128)
     return made.select("doc_id", fold(F.col("doc_id"), modulus, remainder).alias("held_out"), "lang_pred", "score")
 
 
@@ -204,9 +200,10 @@ def accepted(docs: DataFrame, least: float = 0.4) -> DataFrame:
 
     def run(batches):
         for batch in batches:
-            for at in range(0, batch.num_rows, 512):
-                part = batch.slice(at, 512)
+            for at in range(0, batch.num_rows, 128):
+                part = batch.slice(at, 128)
                 langs, scores = net.predict(part.column(part.schema.get_field_index("text")).to_pylist())
                 yield part.filter(pa.array([n != UNKNOWN and s >= least for n, s in zip(langs, scores, strict=True)], pa.bool_()))
+        tidy()
 
     return docs.mapInArrow(run, docs.schema).select(*[F.col(f"`{n}`") for n in names])
