@@ -51,7 +51,7 @@ def byte_symbols() -> dict[str, int]:
 class Merges:
     """Vocabulary and merge list of one tokenizer file."""
 
-    def __init__(self, path: str):
+    def __init__(self, path: str, beginnings: bool = True):
         with open(path, encoding="utf-8") as f:
             spec = json.load(f)
         symbols = byte_symbols()
@@ -79,6 +79,9 @@ class Merges:
         #: Bytes after which a boundary can no longer be a start of a pending token.
         self.lookahead = self.longest - 1
         #: Of each entry and each proper beginning of one: 1 if the latter, plus twice its id and 2 if the former.
+        self.known: dict[bytes, int] = {}
+        if not beginnings:
+            return
         self.known = {b[:k]: 1 for b in raw.values() for k in range(1, len(b))}
         for b, i in self.id_of.items():
             self.known[b] = self.known.get(b, 0) | i + 1 << 1

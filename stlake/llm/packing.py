@@ -21,7 +21,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from stlake.llm.bpe import PATTERN, Merges
-from stlake.llm.common import map_batches, stage
+from stlake.llm.common import map_batches, stage, tidy
 
 CAPACITY = 2048
 END_ID = 0
@@ -36,7 +36,7 @@ def encoder(path: str) -> tiktoken.Encoding:
     That holds where ids follow the merge list, which is checked.
     """
     if path not in _ENCODERS:
-        m = Merges(path)
+        m = Merges(path, beginnings=False)
         made = [i for i, n in sorted(enumerate(m.made_at), key=lambda x: x[1]) if n >= 0]
         if made != sorted(made):
             raise ValueError("ids don't follow the merge list")
@@ -206,6 +206,7 @@ def pack(made: DataFrame, capacity: int = CAPACITY, group_rows: int = 12_000, is
                     best = evolve(lengths, capacity, 1_000_003 * k + 8_191 * r.grp + r.island, own)
                     rows.append((r.grp, r.island, lengths, *_coded(best), fitness(best, lengths, capacity)))
                 yield pd.DataFrame(rows, columns=["grp", "island", "lengths", "items", "sizes", "fit"])
+            tidy()
 
         return run
 

@@ -22,7 +22,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from stlake.llm.common import grouped, sifted, stage
+from stlake.llm.common import grouped, sifted, stage, tidy
 from stlake.llm.graph import components
 from stlake.llm.kernels import mix, seeded, shingles, words
 
@@ -64,8 +64,8 @@ def _signatures(docs: DataFrame, sets_of: Callable[[list[str]], list[np.ndarray]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for at in range(0, batch.num_rows, 512):
-                part = batch.slice(at, 512)
+            for at in range(0, batch.num_rows, 96):
+                part = batch.slice(at, 96)
                 sets = sets_of([t or "" for t in part.column(1).to_pylist()])
                 cols = [
                     part.column(0),
@@ -74,6 +74,7 @@ def _signatures(docs: DataFrame, sets_of: Callable[[list[str]], list[np.ndarray]
                     pa.array([picks(s, seeds, lam).view(np.int64) for s in sets], pa.list_(pa.int64())),
                 ]
                 yield pa.RecordBatch.from_arrays(cols, ["doc_id", "set_id", "n", "picks"])
+        tidy()
 
     return docs.mapInArrow(run, "doc_id long, set_id binary, n long, picks array<long>")
 
@@ -164,8 +165,8 @@ def _deeper(hot: DataFrame, reps: DataFrame, docs: DataFrame, sets_of, lam: floa
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for at in range(0, batch.num_rows, 256):
-                part = batch.slice(at, 256)
+            for at in range(0, batch.num_rows, 96):
+                part = batch.slice(at, 96)
                 ids, out, owners = part.column(1).to_pylist(), [], []
                 sets = sets_of([t or "" for t in part.column(0).to_pylist()])
                 for s, want, paths_ in zip(sets, ids, part.column(2).to_pylist(), strict=True):
@@ -175,6 +176,7 @@ def _deeper(hot: DataFrame, reps: DataFrame, docs: DataFrame, sets_of, lam: floa
                         out.append(got.view(np.int64))
                         owners += [want] * len(got)
                 yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(out) if out else [], pa.int64()), pa.array(owners, pa.binary())], ["key", "set_id"])
+        tidy()
 
     return _with_text(paths, docs).select("text", "set_id", "paths").mapInArrow(run, "key long, set_id binary").distinct()
 
@@ -264,13 +266,14 @@ def exact_links(docs: DataFrame, reps: DataFrame, cand: DataFrame, sets_of, tau:
 
     def expand(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for at in range(0, batch.num_rows, 256):
-                part = batch.slice(at, 256)
+            for at in range(0, batch.num_rows, 96):
+                part = batch.slice(at, 96)
                 want = part.column(1).to_pylist()
                 sets = sets_of([t or "" for t in part.column(0).to_pylist()])
                 good = pa.array([set_id(s) == w for s, w in zip(sets, want, strict=True)], pa.bool_())
                 t = pa.RecordBatch.from_arrays([*[part.column(k) for k in range(1, 6)], pa.array([s.view(np.int64) for s in sets], pa.list_(pa.int64()))], ["set_id", "comp", "parts", "block", "copies", "shingles"])
                 yield t.filter(good)
+        tidy()
 
     members = stage(members.withColumnRenamed("doc_id", "_doc"), "members")
     rows = _with_text(members, docs).select("text", "set_id", "comp", "parts", "block", "copies")

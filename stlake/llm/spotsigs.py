@@ -126,8 +126,8 @@ def _compare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     held: tuple[int | None, str] | None = None
     for batch in batches:
         ids, texts, edge = (batch.column(k).to_pylist() for k in range(3))
-        for at in range(0, len(ids), 256):
-            part = list(zip(ids[at : at + 256], (t or "" for t in texts[at : at + 256]), edge[at : at + 256], strict=True))
+        for at in range(0, len(ids), 96):
+            part = list(zip(ids[at : at + 96], (t or "" for t in texts[at : at + 96]), edge[at : at + 96], strict=True))
             own = [held] if held else []
             after: tuple[int | None, str] | None = None
             for i, t, e in part:
