@@ -90,8 +90,8 @@ def mine(texts: list[str], labels: np.ndarray, least: int = 3, ratio: float = 20
 class Lexicon:
     """Trie of terms met with a Levenshtein automaton of at most one edit (two for long terms)."""
 
-    def __init__(self, terms: dict[str, bool], exact: frozenset[str] = frozenset(), most_states: int = 200_000):
-        self.terms, self.exact, self.most = terms, exact, most_states
+    def __init__(self, terms: dict[str, bool], most_states: int = 200_000):
+        self.terms, self.most = terms, most_states
         self.kids: list[dict[str, int]] = [{}]
         self.term: list[str | None] = [None]
         self.allow: list[int] = [0]
@@ -141,8 +141,8 @@ class Lexicon:
         return self.number[s]
 
     def _limit(self, t: str) -> int:
-        """Edits that a term may have: more for long ones, none for short ones, short stems and those with innocent neighbours."""
-        return 0 if t in self.exact else 0 if len(t) < LEAST_FUZZY or (self.terms[t] and len(t) < LEAST_FUZZY + 1) else 1 if len(t) < 9 else 2
+        """Edits that a term may have: more for long ones, none for short ones and short stems."""
+        return 0 if len(t) < LEAST_FUZZY or (self.terms[t] and len(t) < LEAST_FUZZY + 1) else 1 if len(t) < 9 else 2
 
     def _move(self, state: int, c: str) -> int:
         out = set()
@@ -178,14 +178,45 @@ class Lexicon:
         return end if end is not None and (best is None or end[1] < best[1]) else best
 
 
+class Worth:
+    """How much a misspelling tells: the share of label 1 among texts that hold it.
+
+    A word's share leans on that of all words at the same distance of its term, this on that of the distance,
+    and this on that of all texts, the more so the fewer texts there are; more texts make it surer and turn no term off.
+    """
+
+    def __init__(self, n1: int, n0: int, lean: float = 4.0):
+        self.n, self.lean = (n0, n1), lean
+        self.words: dict[str, list[int]] = {}
+        self.terms: dict[tuple[str, int], list[int]] = {}
+        self.edits: dict[int, list[int]] = {}
+
+    def add(self, near: set[tuple[str, str, int]], label: int) -> None:
+        for w, t, e in near:
+            for table, key in ((self.words, w), (self.terms, (t, e)), (self.edits, e)):
+                table.setdefault(key, [0, 0])[label] += 1
+
+    def of(self, word: str, term: str, edits: int, own: int | None = None) -> float:
+        """The share; ``own`` is the label of a text to be left out of it."""
+        share = self.n[1] / sum(self.n)
+        for table, key in ((self.edits, edits), (self.terms, (term, edits)), (self.words, word)):
+            a, b = (max(0, c - (own == k)) for k, c in enumerate(table.get(key, (0, 0))))
+            share = (b + self.lean * share) / (a + b + self.lean)
+        return share
+
+    def innocent(self) -> frozenset[str]:
+        """Words that are no more frequent in label 1."""
+        return frozenset(w for w, (a, b) in self.words.items() if b * self.n[0] <= a * self.n[1])
+
+
 class Detector:
     """Lexicon, context windows and the learned score; pickled to the workers."""
 
     def __init__(self, terms: dict[str, bool], window: int = 4):
         self.terms, self.window = terms, window
-        self.weights, self.bias = np.array([3.0, 6.0, 0.3, 0.5]), -2.0
+        self.weights, self.bias = np.array([3.0, 6.0, 6.0, 0.3, 0.5]), -2.0
         self.innocent: frozenset[str] = frozenset()
-        self.exact: frozenset[str] = frozenset()
+        self.worth: Worth | None = None
         self._lexicon: Lexicon | None = None
         self._known: dict[str, tuple[str, int] | None] = {}
 
@@ -195,7 +226,7 @@ class Detector:
     @property
     def lexicon(self) -> Lexicon:
         if self._lexicon is None:
-            self._lexicon = Lexicon(self.terms, self.exact)
+            self._lexicon = Lexicon(self.terms)
         return self._lexicon
 
     def spans(self, text: str | None) -> list[tuple[int, int, str, int, bool]]:
@@ -225,33 +256,34 @@ class Detector:
             out.append((a, b, got[0], got[1], quoted or bool(near & REPORTING)))
         return out
 
-    def features(self, text: str | None) -> list[float]:
+    def features(self, text: str | None, own: int | None = None) -> list[float]:
+        """Counts of a text; ``own`` is its label while it is among the texts that ``worth`` was learned from."""
         hits = self.spans(text)
         plain = [h for h in hits if not h[4]]
-        exact, fuzzy = sum(h[3] == 0 for h in plain), sum(h[3] > 0 for h in plain)
-        return [min(exact, 3) / 1.5, min(fuzzy, 3) / 3, min(len(hits) - len(plain), 3) / 3, math.log1p(len({h[2] for h in plain}))]
+        near = {(text[h[0] : h[1]].lower(), h[2], h[3]) for h in plain if h[3]}
+        worth = [sum(1.0 if self.worth is None else self.worth.of(*x, own) for x in near if x[2] == e) for e in (1, 2)]
+        exact = [h for h in plain if not h[3]]
+        return [min(len(exact), 3) / 1.5, *(min(v, 3) / 3 for v in worth), min(len(hits) - len(plain), 3) / 3, math.log1p(len({h[2] for h in exact}))]
 
     def score(self, texts: list[str | None]) -> np.ndarray:
-        x = np.array([self.features(t) for t in texts]).reshape(-1, 4)
+        x = np.array([self.features(t) for t in texts]).reshape(-1, 5)
         return 1 / (1 + np.exp(-np.clip(x @ self.weights + self.bias, -40, 40)))
 
     def fit(self, texts: list[str], y: np.ndarray, steps: int = 300, prior: float = 0.01) -> None:
         """Logistic regression, held near the prior weights where the texts say little.
 
-        Words near a term that stand in texts of label 0 are remembered as innocent; a term with
-        two such neighbours lives among like words and is matched exactly from then on.
+        Every term keeps its edits. What a misspelling is worth comes from the rates at which the word itself, and words
+        at that distance of that term, stand in texts of either label; a text's own words don't vouch
+        for it while weights are learned. Only words whose rate is no higher in label 1 are passed over.
         """
         if len(set(y.tolist())) < 2:
             return
-        found: dict[str, tuple[str, int]] = {}
+        self.worth = Worth(int((y == 1).sum()), int((y == 0).sum()))
         for text, k in zip(texts, y, strict=True):
-            if not k:
-                found.update((w, got) for w in set(WORD.findall(text.lower())) if (got := self.lexicon.find(w)) and got[1])
-        crowd = Counter(term for term, _ in found.values())
-        self.exact = frozenset(t for t, n in crowd.items() if n > 1)
-        self.innocent = frozenset(found)
-        self._lexicon, self._known = None, {}
-        x = np.array([self.features(t) for t in texts])
+            self.worth.add({(w, *got) for w in set(WORD.findall((text or "").lower())) if (got := self.lexicon.find(w)) and got[1]}, int(k))
+        x = np.array([self.features(t, int(k)) for t, k in zip(texts, y, strict=True)])
+        self.innocent = self.worth.innocent()
+        self._known = {}
         start, w, b = self.weights.copy(), self.weights.copy(), self.bias
         weight = np.where(y == 1, 0.5 / max(1, (y == 1).sum()), 0.5 / max(1, (y == 0).sum()))
         for _ in range(steps):

@@ -102,3 +102,20 @@ def test_language_of_odd_rows(odd):
     kept = langid.accepted(odd)
     assert kept.columns == odd.columns and {r["doc_id"] for r in kept.collect()} == {5, 6, 7, None}
     assert langid.predict(odd.limit(0)).count() == 0
+
+
+def test_innocent_neighbours_switch_no_term_off():
+    clean = [f"a {w} day number {k} of many" for w in ("sorrib", "horrix", "torrib") for k in range(40)]
+    abuse = [f"you are a horrib person number {k} indeed" for k in range(40)] + [f"you {w} thing number {k}" for k in range(20) for w in ("horib", "horrrib")]
+    d = toxicity.Detector({"horrib": False})
+    d.fit(clean + abuse, np.array([0] * len(clean) + [1] * len(abuse)))
+    assert d.score(["you horib thing"])[0] > d.score(["a torrib day"])[0]
+    assert d.spans("you horib thing") and d.spans("you hoorrib thing") and not d.spans("a torrib day")
+
+
+def test_a_word_is_judged_by_its_rate():
+    texts = ["you idiiot"] * 30 + ["you idiot"] * 30 + ["idiiot once", "idot once"] + [f"fine day {k}" for k in range(100)]
+    d = toxicity.Detector({"idiot": False})
+    d.fit(texts, np.array([1] * 60 + [0] * 102))
+    assert [s[3] for s in d.spans("you idiiot")] == [1] and d.score(["you idiiot"])[0] > d.score(["fine day"])[0]
+    assert d.spans("you idot") == []
