@@ -538,24 +538,44 @@ def scan_rows_by_order(spark: SparkSession, sf_dir: str) -> DataFrame:
 COMPARED = ("packed", "wkb_bounds", "nested")
 
 
+#: The two sets of the timed experiments.
+TIMED = ("supply", "walk")
+
+
+def classed_boxes(spark: SparkSession, sf_dir: str, feed: str, n: int = 1000) -> dict[str, list[Box]]:
+    """Every box of classes A, B and C of a workload of ``n``."""
+    g, s = held(spark, sf_dir, feed)
+    boxes = workload.boxes(spark, g, n, FRAC)
+    named = workload.classify(rangeq.batch_counts(stores.open_store(spark, s), boxes)).where("class is not null")
+    rows = named.join(boxes, "box_id").orderBy("class", "n_legs", "box_id").collect()  # three fifths of n
+    return {k: [Box(**{c: r[c] for c in _BOUNDS}) for r in rows if r["class"] == k] for k in "ABC"}
+
+
 @register("experiment_query_times")
 def experiment_query_times(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Mean seconds of whole box queries by layout and class, and the gain over the best competitor in percent; a box a class."""
-    found = {n: held(spark, sf_dir, "buyers", n) for n in COMPARED}
-    g = found["packed"][0]
-    boxes = workload.boxes(spark, g, 100, FRAC)
-    rows = box_classes(spark, sf_dir).where("class is not null").join(boxes, "box_id").orderBy("class", "n_legs", "box_id").collect()
-    picked = {k: [Box(**{c: r[c] for c in _BOUNDS}) for r in rows if r["class"] == k][10:11] for k in "ABC"}
-    times = measure.time_boxes(spark, {n: s for n, (_, s) in found.items()}, picked)
-    gain = measure.gains(times)
-    return spark.createDataFrame([(n, k, t, 100 * gain[k]) for n, k, t in times], "layout string, class string, seconds double, packed_gain double")
+    """Mean seconds of whole box queries by set, layout and class, over every classed box, and the gain over the best competitor in percent."""
+    rows = []
+    for feed in TIMED:
+        found = {n: held(spark, sf_dir, feed, n)[1] for n in COMPARED}
+        picked = classed_boxes(spark, sf_dir, feed)
+        times = measure.time_boxes(spark, found, picked)
+        gain = measure.gains(times)
+        rows += [(feed, n, k, len(picked[k]), t, 100 * gain[k]) for n, k, t in times]
+    return spark.createDataFrame(rows, "feed string, layout string, class string, boxes long, seconds double, packed_gain double")
 
 
 @register("experiment_ingest_times")
 def experiment_ingest_times(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Seconds of encoding, sorting and writing by layout."""
-    g, p = pieces_of(spark, sf_dir, "supply")
-    return spark.createDataFrame(measure.time_ingest(stores.keyed(p, g), COMPARED, scratch.fresh(spark, "timed")), "layout string, seconds double")
+    """Seconds of reading, cutting, encoding, sorting and writing by set and layout, each from the feed."""
+    rows = []
+    for feed in TIMED:
+
+        def cut(feed: str = feed) -> DataFrame:
+            f, g = grid_of(spark, sf_dir, feed)
+            return stores.keyed(scratch.stage(segment.cut(f, g), "pieces"), g)
+
+        rows += [(feed, n, t) for n, t in measure.time_ingest(cut, COMPARED, scratch.fresh(spark, f"timed-{feed}"))]
+    return spark.createDataFrame(rows, "feed string, layout string, seconds double")
 
 
 @register("session_settings")

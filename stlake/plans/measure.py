@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import time
+from collections.abc import Callable
 from statistics import mean
 
 from pyspark.sql import DataFrame, SparkSession
@@ -38,12 +39,12 @@ def time_boxes(spark: SparkSession, held: dict[str, Store], boxes: dict[str, lis
     return [(name, kind, mean(v)) for (name, kind), v in sorted(taken.items())]
 
 
-def time_ingest(pieces: DataFrame, layouts: tuple[str, ...], to: str) -> list[tuple[str, float]]:
-    """(layout, seconds) of encoding, sorting and writing the same keyed pieces."""
+def time_ingest(cut: Callable[[], DataFrame], layouts: tuple[str, ...], to: str) -> list[tuple[str, float]]:
+    """(layout, seconds) of making keyed pieces by ``cut``, which starts from the feed, and of encoding, sorting and writing them."""
     out = []
     for layout in layouts:
         began = time.perf_counter()
-        stores.save(pieces, f"{to}/{layout}", layout)
+        stores.save(cut(), f"{to}/{layout}", layout)
         out.append((layout, time.perf_counter() - began))
     return out
 

@@ -24,6 +24,29 @@ def test_measures_without_sql(spark, sf_dir):
     assert scanned["packed"]["scanned"] < scanned["packed"]["stored"]
 
 
+def test_experiments_time_every_classed_box_of_both_sets(spark, sf_dir, monkeypatch):
+    seen = []
+
+    def timed(spark, held, boxes):
+        seen.append((len(held), {k: len(set(v)) for k, v in boxes.items()}))
+        return [(n, k, 1.0 if n == "packed" else 2.0) for n in held for k in boxes]
+
+    monkeypatch.setattr(catalog.measure, "time_boxes", timed)
+    rows = catalog.queries()["experiment_query_times"](spark, sf_dir).collect()
+    assert seen == [(3, {"A": 200, "B": 200, "C": 200})] * 2
+    assert {(r["feed"], r["layout"], r["class"]) for r in rows} == {(f, n, k) for f in ("supply", "walk") for n in catalog.COMPARED for k in "ABC"}
+    assert all(r["packed_gain"] == 50 and r["boxes"] == 200 for r in rows)
+
+
+def test_ingest_is_timed_from_the_feed(spark, sf_dir, monkeypatch):
+    read = []
+    raw = catalog.feeds.fixes
+    monkeypatch.setattr(catalog.feeds, "fixes", lambda s, d, f: read.append(f) or raw(s, d, f))
+    rows = catalog.queries()["experiment_ingest_times"](spark, sf_dir).collect()
+    assert read == ["supply"] * 3 + ["walk"] * 3
+    assert len(rows) == 6 and all(r["seconds"] > 0 for r in rows)
+
+
 def test_flagship(spark, sf_dir):
     rows = catalog.flagship(spark, sf_dir).collect()
     assert len(rows) == 11 and sum(r["n_legs"] for r in rows) == 49
