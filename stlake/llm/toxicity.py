@@ -32,18 +32,22 @@ def tokens(text: str) -> list[tuple[str, int, int]]:
     return [(m.group().lower(), m.start(), m.end()) for m in WORD.finditer(text)]
 
 
-def unlike(texts: list[str], tries: int = 8) -> list[int]:
-    """Indices of texts of which none is a near copy of another: one of those that share a least shingle."""
-    sets, seeds, seen, out = shingles(*words(texts), 5), seeded(tries, 31), set(), []
+def unlike(texts: list[str], tries: int = 8, least: float = 0.8) -> list[int]:
+    """Indices of texts of which none is a near copy of a kept one before it: shared least shingles propose, the exact share decides."""
+    sets, seeds, out = shingles(*words(texts), 5), seeded(tries, 31), []
+    seen: dict[tuple[int, int], list[int]] = {}
     for k, s in enumerate(sets):
-        own = {(j, int(mix(s ^ seed).min())) for j, seed in enumerate(seeds)} if len(s) else set()
-        if own.isdisjoint(seen):
-            out.append(k)
-        seen |= own
+        own = [(j, int(mix(s ^ seed).min())) for j, seed in enumerate(seeds)] if len(s) else []
+        near = {i for x in own for i in seen.get(x, ()) if min(len(s), len(sets[i])) >= least * max(len(s), len(sets[i]))}
+        if any((both := len(np.intersect1d(s, sets[i], assume_unique=True))) >= least * (len(s) + len(sets[i]) - both) for i in near):
+            continue
+        out.append(k)
+        for x in own:
+            seen.setdefault(x, []).append(k)
     return out
 
 
-def mine(texts: list[str], labels: np.ndarray, least: int = 3, ratio: float = 20.0, most: int = 400) -> dict[str, bool]:
+def mine(texts: list[str], labels: np.ndarray, least: int = 3, ratio: float = 20.0) -> dict[str, bool]:
     """Terms and stems that mark label 1: term -> whether any ending may follow.
 
     A candidate must occur in ``least`` texts of label 1, be ``ratio`` times as frequent there
@@ -83,8 +87,7 @@ def mine(texts: list[str], labels: np.ndarray, least: int = 3, ratio: float = 20
     for w, c in sorted(whole.items(), key=lambda x: (-x[1], x[0])):
         if not any(w.startswith(o) for o, stem in out.items() if stem):
             out.setdefault(w, False)
-    ranked = sorted(out, key=lambda w: (-max(whole.get(w, 0), stems.get(w, 0)), w))[:most]
-    return {w: out[w] for w in ranked}
+    return out
 
 
 class Lexicon:

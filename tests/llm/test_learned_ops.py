@@ -119,3 +119,20 @@ def test_a_word_is_judged_by_its_rate():
     d.fit(texts, np.array([1] * 60 + [0] * 102))
     assert [s[3] for s in d.spans("you idiiot")] == [1] and d.score(["you idiiot"])[0] > d.score(["fine day"])[0]
     assert d.spans("you idot") == []
+
+
+def test_only_near_copies_leave_the_mining():
+    rng = np.random.default_rng(3)
+    word = lambda: "w" + str(rng.integers(1 << 40))
+    passage = " ".join(word() for _ in range(40))
+    sharing = [f"{passage} " + " ".join(word() for _ in range(60)) for _ in range(20)]
+    assert toxicity.unlike(sharing) == list(range(20))
+    assert toxicity.unlike([*sharing, sharing[3] + " end", sharing[5]]) == list(range(20))
+
+
+def test_a_lexicon_has_no_most_terms():
+    rng = np.random.default_rng(4)
+    bad = ["".join(rng.choice(list("abcdefghijklmnop"), 9)) for _ in range(450)]
+    abuse = [f"{w} thing {j}" for w in bad for j in range(8)]
+    terms = toxicity.mine(abuse + [f"fine thing {k}" for k in range(20_000)], np.array([1] * len(abuse) + [0] * 20_000))
+    assert all(w in terms or any(stem and w.startswith(t) for t, stem in terms.items()) for w in bad)
