@@ -127,7 +127,7 @@ for _f in feeds.FEEDS:
 
 @register("dropped_fixes", "select cast(0 as bigint) as dropped")
 def dropped_fixes(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return feeds.dropped(feeds.fixes(spark, sf_dir, "jumps"))
+    return feeds.dropped(feeds.raw(spark, sf_dir, "jumps"))
 
 
 @register("cells_walk_b4", f"{with_pieces('walk', 4)} select cx, cy, ct, count(*) as n from cells group by all")

@@ -35,10 +35,11 @@ def cents(c: str) -> Column:
 
 def fixes(spark: SparkSession, sf_dir: str, feed: str) -> DataFrame:
     """mover, fix_no, x, y, t_us of a feed; fixes without a position or time are left out (see ``dropped``)."""
-    return clean(_raw(spark, sf_dir, feed))
+    return clean(raw(spark, sf_dir, feed))
 
 
-def _raw(spark: SparkSession, sf_dir: str, feed: str) -> DataFrame:
+def raw(spark: SparkSession, sf_dir: str, feed: str) -> DataFrame:
+    """The feed before unusable fixes are left out."""
     read = lambda t: spark.read.parquet(f"{sf_dir}/{t}.parquet")
     if feed in ("jumps", "walk"):
         df = read("events").select("event_id", "ts", "user_id", "value", F.get_json_object("props", "$.k").cast("long").alias("k"))

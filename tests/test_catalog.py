@@ -47,6 +47,16 @@ def test_ingest_is_timed_from_the_feed(spark, sf_dir, monkeypatch):
     assert len(rows) == 6 and all(r["seconds"] > 0 for r in rows)
 
 
+def test_dropped_fixes_are_counted_in_the_feed(spark, tmp_path):
+    rows = "(1, timestamp'2024-01-01', 7, 1.5D, '{\"k\": 3}'), (2, timestamp'2024-01-02', 7, null, '{\"k\": 3}'), (3, timestamp'2024-01-03', 7, double('NaN'), '{\"k\": 3}'), (4, null, 7, 1.5D, '{\"k\": 3}'), (5, timestamp'2024-01-05', 7, 1.5D, '{}'), (6, timestamp'2024-01-06', null, 1.5D, '{\"k\": 3}')"
+    events = spark.sql(f"select * from values {rows} as e(event_id, ts, user_id, value, props)")
+    events.write.parquet(f"{tmp_path}/events.parquet")
+    sql = f"select count(*) as dropped from ({catalog.feeds.feed_sql('jumps')}) where mover is null or t_us is null or x is null or y is null or isnan(x) or isnan(y)"
+    con = tables(str(tmp_path))
+    assert con.execute(sql).fetchall() == [(5,)]
+    assert_same(catalog.queries()["dropped_fixes"](spark, str(tmp_path)), sql, con)
+
+
 def test_flagship(spark, sf_dir):
     rows = catalog.flagship(spark, sf_dir).collect()
     assert len(rows) == 11 and sum(r["n_legs"] for r in rows) == 49
