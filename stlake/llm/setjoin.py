@@ -21,6 +21,7 @@ import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from stlake.llm.common import grouped, sifted, stage, tidy
 from stlake.llm.graph import components
@@ -305,6 +306,11 @@ def near_classes(
     row each; null ids are kept, and a class of null ids alone has a null id.
     An empty table gives no rows. Columns besides ``doc_id`` and ``text`` are ignored.
     """
+    return _classed(docs, sets_of, tau, recall, depth, most, block, least).select("doc_id", "class_id", "n_links")
+
+
+def _classed(docs: DataFrame, sets_of: Callable[[list[str]], list[np.ndarray]], tau: float, recall: float, depth: int, most: int, block: int, least: float) -> DataFrame:
+    """``near_classes`` with each row's ``set_id`` and whether it ``stays``: has the set and id that head its class, or no words."""
     docs = docs.select(F.col("doc_id").cast("long"), "text")
     lam = tau  # overlap by the larger set is at least the Jaccard similarity
     sig = stage(_signatures(docs, sets_of, runs_for(recall, depth), lam), "signatures")
@@ -315,20 +321,37 @@ def near_classes(
     cand = stage(candidate_components(docs, reps.withColumnRenamed("doc_id", "_doc"), sets_of, lam, depth, most, least), "candidates")
     links = stage(exact_links(docs, reps, cand, sets_of, tau, block), "exact")
     named = reps.select("set_id", "doc_id", "copies").join(links, "set_id", "left").withColumn("label", F.coalesce("label", "set_id"))
-    heads = named.groupBy("label").agg(F.min("doc_id").alias("class_id"))
-    per_set = named.join(heads, "label").select("set_id", "class_id", (F.coalesce("links", F.lit(0)) + F.col("copies") - 1).alias("n_links"))
+    heads = named.groupBy("label").agg(F.min(F.struct(F.isnull("doc_id").alias("none"), "doc_id", "set_id")).alias("head"))
+    per_set = named.join(heads, "label").select("set_id", F.col("head.doc_id").alias("class_id"), (F.col("head.set_id") == F.col("set_id")).alias("_head"), (F.coalesce("links", F.lit(0)) + F.col("copies") - 1).alias("n_links"))
     out = sig.select("doc_id", "set_id").join(per_set, "set_id", "left")
-    return out.select("doc_id", F.when(F.col("set_id").isNull(), F.col("doc_id")).otherwise(F.col("class_id")).alias("class_id"), F.coalesce("n_links", F.lit(0)).alias("n_links"))
+    bare = F.col("set_id").isNull()
+    stays = bare | (F.col("_head") & F.col("doc_id").eqNullSafe(F.col("class_id")))
+    return out.select("doc_id", F.when(bare, F.col("doc_id")).otherwise(F.col("class_id")).alias("class_id"), F.coalesce("n_links", F.lit(0)).alias("n_links"), "set_id", stays.alias("stays"))
+
+
+def _with_set_id(df: DataFrame, sets_of: Callable[[list[str]], list[np.ndarray]]) -> DataFrame:
+    """Adds the ``set_id`` of ``_text``, null for a text without words."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for at in range(0, batch.num_rows, 96):
+                part = batch.slice(at, 96)
+                sets = sets_of([t or "" for t in part.column(part.num_columns - 1).to_pylist()])
+                ids = pa.array([set_id(s) if len(s) else None for s in sets], pa.binary())
+                yield pa.RecordBatch.from_arrays([*part.columns, ids], names=[*part.schema.names, "set_id"])
+        tidy()
+
+    return df.mapInArrow(run, T.StructType([*df.schema.fields, T.StructField("set_id", T.BinaryType())]))
 
 
-def one_of_each(docs: DataFrame, **options) -> DataFrame:
-    """The rows of one document of each class (its least id), as they came.
+def one_of_each(docs: DataFrame, sets_of: Callable[[list[str]], list[np.ndarray]] = word_sets, tau: float = 0.8, recall: float = 0.9999, depth: int = 3, most: int = 1024, block: int = 384, least: float = 0.42) -> DataFrame:
+    """One row of each class (of its least id), as it came.
 
-    Rows that share an id are told apart by their text alone: of equal ones one
-    stays, and of different ones all stay if any does.
+    Rows that share an id, or have none, are told apart by their sets: one row stays of the set that heads a class.
+    Texts without words are their own class; of equal ones under one id one stays.
     """
-    rows = stage(near_classes(docs, **options), "classes")
-    state = stage(rows.groupBy("doc_id").agg(F.count(F.lit(1)).alias("rows"), F.max(F.expr("doc_id <=> class_id")).alias("stays")).where("rows > 1 or not stays"), "ids")
+    rows = stage(_classed(docs, sets_of, tau, recall, depth, most, block, least).select("doc_id", "set_id", "stays"), "classes")
+    state = stage(rows.groupBy("doc_id").agg(F.count(F.lit(1)).alias("rows"), F.max("stays").alias("stays")).where("rows > 1 or not stays"), "ids")
     tie = F.expr("_id <=> doc_id")
     ids = state.withColumnRenamed("doc_id", "_id")
     docs_cols = [F.col(f"`{c}`") for c in docs.columns]
@@ -339,6 +362,9 @@ def one_of_each(docs: DataFrame, **options) -> DataFrame:
     kept = doubt.where(~F.col("_maybe")).unionByName(doubt.where("_maybe").join(gone, tie, "left_anti")).drop("_maybe")
     shared = ids.where(F.col("stays") & (F.col("rows") > 1)).select("_id")
     if not shared.isEmpty():
-        several = kept.join(shared, tie, "left_semi").withColumn("_text", F.col("_row.text")).dropDuplicates(["doc_id", "_text"]).drop("_text")
+        several = _with_set_id(kept.join(shared, tie, "left_semi").withColumn("_text", F.col("_row.text")), sets_of)
+        heads = rows.where("stays").select(F.col("doc_id").alias("_id"), F.col("set_id").alias("_set")).distinct()
+        several = several.join(heads, tie & F.expr("_set <=> set_id"), "left_semi")
+        several = several.withColumn("_text", F.when(F.col("set_id").isNull(), F.col("_text"))).dropDuplicates(["doc_id", "set_id", "_text"]).drop("_text", "set_id")
         kept = kept.join(shared, tie, "left_anti").unionByName(several)
     return kept.select("_row.*")

@@ -224,3 +224,13 @@ def test_pipeline(spark, sf_dir):
     ids = {r["doc_id"] for r in kept.collect()}
     assert 100 < len(ids) < docs.count()
     assert {r["doc_id"] for r in corpus_pipeline.run(spark, sf_dir).collect()} == ids
+
+
+def test_one_row_of_each_class_stays_under_shared_and_null_ids(docs_of):
+    long = " ".join(f"w{k}" for k in range(60))
+    other = " ".join(f"v{k}" for k in range(60))
+    third = " ".join(f"u{k}" for k in range(60))
+    near = [(None, long), (None, long + " a"), (None, other), (4, third), (4, third + " b"), (4, other + " c"), (5, "lone words of one more text"), (5, other)]
+    kept = [(r["doc_id"], r["text"]) for r in setjoin.one_of_each(docs_of(near)).collect()]
+    starts = sorted(t[:2] for _, t in kept)
+    assert starts == ["lo", "u0", "v0", "w0"] and {i for i, t in kept if t[0] in "uv"} == {4}
