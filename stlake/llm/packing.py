@@ -36,7 +36,7 @@ def encoder(path: str) -> tiktoken.Encoding:
     That holds where ids follow the merge list, which is checked.
     """
     if path not in _ENCODERS:
-        m = Merges(path, beginnings=False)
+        m = Merges(path)
         made = [i for i, n in sorted(enumerate(m.made_at), key=lambda x: x[1]) if n >= 0]
         if made != sorted(made):
             raise ValueError("ids don't follow the merge list")

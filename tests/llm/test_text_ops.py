@@ -1,6 +1,7 @@
 """BPE, token counts, rules, URL filters: exact against definitions or SQL."""
 
 import hashlib
+import tracemalloc
 
 import duckdb
 import numpy as np
@@ -38,14 +39,81 @@ def test_bpe_of_one_long_pretoken(reference, text):
     assert np.frombuffer(c.encode(text), dtype="<u4").tolist() == reference.encode(text, add_special_tokens=False).ids
 
 
-def test_bpe_keeps_little(reference):
-    """What the transducer holds back stays far below the input."""
-    t = bpe.Transducer(bpe.codec(BYTE_BPE).m)
-    state, most = 0, 0
-    for b in ("abracadabra" * 500).encode():
-        state, _ = t.move(state, b)
-        most = max(most, len(t.config[state][1]))
-    assert most <= 2 * t.m.longest
+SPACED = st.lists(st.sampled_from([" ", "  ", "   ", "\n", "\n ", " \n \n", "\t", "a", "the", "b.", "x" * 70, "中文", "'ll", "12", "\u3000", "<|endoftext|>"]), max_size=60).map("".join)
+
+
+@given(text=SPACED, window=st.integers(1, 40))
+@settings(max_examples=400, deadline=None)
+def test_bpe_windows_change_nothing(reference, text, window):
+    c = bpe.codec(BYTE_BPE)
+    c.window, before = window, c.window
+    try:
+        assert np.frombuffer(c.encode(text), dtype="<u4").tolist() == reference.encode(text, add_special_tokens=False).ids
+    finally:
+        c.window = before
+
+
+@st.composite
+def merge_lists(draw):
+    """Merge lists over three bytes, each merge of parts made before it."""
+    made, pairs = [b"a", b"b", b"c"], []
+    for _ in range(draw(st.integers(1, 9))):
+        x, y = draw(st.sampled_from(made)), draw(st.sampled_from(made))
+        if x + y not in made:
+            made.append(x + y)
+            pairs.append((x, y))
+    return pairs
+
+
+@given(merge_lists(), st.lists(st.sampled_from(b"abc"), max_size=40).map(bytes), st.lists(st.sampled_from(b"abc"), max_size=12).map(bytes))
+@settings(max_examples=1500, deadline=None)
+def test_lookahead_suffices(pairs, data, more):
+    """Boundaries further back than the lookahead are the same whatever follows, by the definition of merging."""
+    m = bpe.Merges.of(b"abc", pairs)
+
+    def ends(d):
+        return set(np.cumsum([len(m.bytes_of[i]) for i in m.define(d)]).tolist())
+
+    final = len(data) - m.lookahead
+    assert {e for e in ends(data) if e <= final} == {e for e in ends(data + more) if e <= final}
+    assert bpe.Transducer(m).encode(data + more) == m.define(data + more)
+
+
+@given(merge_lists(), st.lists(st.sampled_from(b"abc"), min_size=1, max_size=300).map(bytes))
+@settings(max_examples=300, deadline=None)
+def test_emitted_ids_stay(pairs, data):
+    """Byte by byte, with what is kept cut at every call, the ids are those of the definition."""
+    m = bpe.Merges.of(b"abc", pairs)
+    t, out = bpe.Transducer(m), []
+    for c in data:
+        out += t.feed(bytes([c]))
+        assert len(t.lasts) <= t.keep + 1
+    assert out + t.finish() == m.define(data)
+
+
+def test_lookahead_of_the_given_list():
+    m = bpe.codec(BYTE_BPE).m
+    assert m.longest <= m.lookahead <= 2 * m.longest
+
+
+def test_late_parts_are_refused():
+    with pytest.raises(ValueError, match="stands before"):
+        bpe.Merges.of(b"ab", [(b"ab", b"a"), (b"a", b"b")])
+
+
+@pytest.mark.parametrize("unit", ["a", "word and ", " ", "\n", "x, "])
+def test_bpe_memory_does_not_grow(unit):
+    """What is held beside the text is the same for a text four times as long, one pre-token or many."""
+    c, peaks = bpe.codec(BYTE_BPE), []
+    for n in (300_000, 1_200_000):
+        text = unit * (n // len(unit))
+        tracemalloc.start()
+        back = bpe.Decoder(c.m)
+        for block in c.stream(text):
+            back.feed(np.frombuffer(block, dtype="<u4").tolist())
+        peaks.append(tracemalloc.get_traced_memory()[1])
+        tracemalloc.stop()
+    assert peaks[1] <= 1.2 * peaks[0] + 200_000
 
 
 def test_decoding_of_broken_bytes(reference):
