@@ -12,7 +12,7 @@ AXES = ("x", "y", "t")
 
 @dataclass(frozen=True)
 class Box:
-    """Closed space-time box; times in microseconds, possibly fractional."""
+    """Closed space-time box; times in microseconds, possibly fractional. Limits may be infinite: the box is open there."""
 
     x_lo: float
     x_hi: float
@@ -26,13 +26,13 @@ class Box:
             raise ValueError(f"inverted box: {self}")
 
     @property
-    def t_first(self) -> int:
-        """First whole microsecond inside."""
-        return math.ceil(self.t_lo)
+    def t_first(self) -> int | float:
+        """First whole microsecond inside, or minus infinity."""
+        return math.ceil(self.t_lo) if math.isfinite(self.t_lo) else self.t_lo
 
     @property
-    def t_last(self) -> int:
-        return math.floor(self.t_hi)
+    def t_last(self) -> int | float:
+        return math.floor(self.t_hi) if math.isfinite(self.t_hi) else self.t_hi
 
 
 @dataclass(frozen=True)

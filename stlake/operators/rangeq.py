@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import functools
+import math
 from collections.abc import Iterator
 
 import numpy as np
@@ -20,14 +22,35 @@ _LEG_COLUMNS = [f.name for f in LEG.fields]
 
 
 def prefilter(df: DataFrame, box: Box, axes: tuple[str, ...] = ("x", "y", "t")) -> DataFrame:
-    """Rows whose bounds meet the box: interval tests of columns with literals of their own type, so that Parquet gets them."""
+    """Rows whose bounds meet the box: interval tests of columns with literals of their own type, so that Parquet gets them. An infinite limit needs no test."""
     limits = {"x": (box.x_lo, box.x_hi), "y": (box.y_lo, box.y_hi), "t": (box.t_first, box.t_last)}
     for a in axes:
         lo, hi = limits[a]
-        df = df.where((F.col(f"{a}_lo") <= F.lit(hi)) & (F.col(f"{a}_hi") >= F.lit(lo)))
+        if math.isfinite(hi):
+            df = df.where(F.col(f"{a}_lo") <= F.lit(hi))
+        if math.isfinite(lo):
+            df = df.where(F.col(f"{a}_hi") >= F.lit(lo))
     return df
 
 
+def prefilter_any(df: DataFrame, boxes: list[Box]) -> DataFrame:
+    """Rows whose bounds meet one of a few boxes: a disjunction, which Parquet gets as a whole."""
+    either = F.lit(False)
+    for box in boxes:
+        tests = [F.lit(True)]
+        for a, lo, hi in (("x", box.x_lo, box.x_hi), ("y", box.y_lo, box.y_hi), ("t", box.t_first, box.t_last)):
+            tests += [F.col(f"{a}_lo") <= F.lit(hi)] if math.isfinite(hi) else []
+            tests += [F.col(f"{a}_hi") >= F.lit(lo)] if math.isfinite(lo) else []
+        either = either | functools.reduce(lambda p, q: p & q, tests)
+    return df.where(either)
+
+
+def range_legs_any(df: DataFrame, boxes: list[Box], layout: str = "packed") -> DataFrame:
+    """Legs that meet one of a few boxes, each once. Many boxes belong in a table: see ``range_batch``."""
+    found = refine(prefilter_any(df, boxes) if layout in HAS_BOUNDS else df, Box(*(s * math.inf for s in (-1, 1) * 3)), layout)
+    return found.where(" or ".join(slab_sql(_limits(b)) for b in boxes) if boxes else "false")
+
+
 def _legs(batch: pa.RecordBatch, layout: str) -> tuple[np.ndarray, ...]:
     """Index of each leg's piece, its number in it, the pieces' numbers of legs, and index of its first point; and x, y, t."""
     bounds, x, y, t = points_of(batch, layout)
@@ -72,7 +95,7 @@ def refine(df: DataFrame, box: Box | None, layout: str, engine: str = "arrow", k
 
 
 def _limits(box: Box | None) -> dict[str, str]:
-    return {c: f"b_{c}" if box is None else f"cast({getattr(box, c)!r} as double)" for c in _LIMITS}
+    return {c: f"b_{c}" if box is None else f"cast('{float(getattr(box, c))!r}' as double)" for c in _LIMITS}
 
 
 def _refine_sql(df: DataFrame, box: Box | None, layout: str, keep: tuple[str, ...]) -> DataFrame:
@@ -192,13 +215,14 @@ def _named(boxes: DataFrame) -> DataFrame:
     return boxes.select("box_id", *[F.col(c).alias(f"b_{c}") for c in _LIMITS])
 
 
-def box_candidates(df: DataFrame, boxes: DataFrame, strategy: str = "bnl", coarse: tuple | None = None, most_cells: int = 64) -> DataFrame:
+def box_candidates(df: DataFrame, boxes: DataFrame, strategy: str = "bnl", coarse: tuple | None = None, most_cells: int = 32) -> DataFrame:
     """Pieces joined with the boxes that their bounds meet.
 
-    ``bnl``: boxes (at most ``MOST_BROADCAST_BOXES``, checked) go to every task. ``grid``: both sides are
-    listed under the coarse cells that they cover and joined on cells; a pair counts in the
-    cell of the larger low corners only, so it appears once. Pieces over more
-    than ``most_cells`` cells would be listed too often and are joined with all boxes, in their own branch.
+    ``bnl``: boxes (at most ``MOST_BROADCAST_BOXES``, checked) go to every task. ``grid``: an equi join on cells of several levels,
+    each twice as fine as the one before. A piece or box belongs to the finest level at which it covers at most ``most_cells``
+    cells (8 or more). A pair meets at the coarser of its two levels: pieces at their own level with boxes listed there, and pieces listed at
+    coarser levels that boxes belong to with those boxes. It counts in the cell of the larger low corners only, so it appears
+    once. Nothing is listed under more than ``most_cells`` cells of a level.
     """
     named = _named(boxes)
     if strategy == "bnl":
@@ -210,35 +234,47 @@ def box_candidates(df: DataFrame, boxes: DataFrame, strategy: str = "bnl", coars
 
     g = grid.with_bits(bits)
 
-    def covered(d: DataFrame, p: str, tag: str) -> DataFrame:
-        lo = cell(F.col(f"{p}x_lo"), F.col(f"{p}y_lo"), F.floor(f"{p}t_lo"), g)
-        hi = cell(F.col(f"{p}x_hi"), F.col(f"{p}y_hi"), F.floor(f"{p}t_hi"), g)
-        return d.select("*", *[c.alias(f"{tag}l{a}") for c, a in zip(lo, "xyt", strict=True)], *[c.alias(f"{tag}h{a}") for c, a in zip(hi, "xyt", strict=True)])
-
-    def listed(d: DataFrame, tag: str) -> DataFrame:
+    def levelled(d: DataFrame, p: str, tag: str) -> DataFrame:
+        """Cell spans at the finest level, and the finest level at which few enough cells are covered."""
+        lo = cell(F.col(f"{p}x_lo"), F.col(f"{p}y_lo"), _whole(f"{p}t_lo"), g)
+        hi = cell(F.col(f"{p}x_hi"), F.col(f"{p}y_hi"), _whole(f"{p}t_hi"), g)
+        d = d.select("*", *[c.alias(f"{tag}l{a}") for c, a in zip(lo, "xyt", strict=True)], *[c.alias(f"{tag}h{a}") for c, a in zip(hi, "xyt", strict=True)])
+        level = F.lit(1)
+        for k in range(2, bits + 1):
+            covered = F.lit(1).cast("long")
+            for a in "xyt":
+                covered = covered * (F.shiftright(f"{tag}h{a}", bits - k) - F.shiftright(f"{tag}l{a}", bits - k) + 1)
+            level = F.when(covered <= most_cells, F.lit(k)).otherwise(level)
+        return d.withColumn(f"{tag}level", level)
+
+    def listed(d: DataFrame, tag: str, levels: Column) -> DataFrame:
+        """A row per given level and cell covered there."""
+        d = d.withColumn(f"{tag}at", F.explode(levels))
+        shift = bits - F.col(f"{tag}at")
         for a in "xyt":
-            d = d.withColumn(f"{tag}c{a}", F.explode(F.sequence(f"{tag}l{a}", f"{tag}h{a}")))
-        return d.withColumn(f"{tag}cell", (F.col(f"{tag}cx") * (1 << bits) + F.col(f"{tag}cy")) * (1 << bits) + F.col(f"{tag}ct"))
-
-    size = None
-    for a in "xyt":
-        span = F.col(f"p_h{a}") - F.col(f"p_l{a}") + 1
-        size = span if size is None else size * span
-    pieces = covered(df, "", "p_").withColumn("p_size", size)
-    wide = pieces.where(F.col("p_size") > most_cells)
-    b = listed(covered(named, "b_", "q_"), "q_")
-    p = listed(pieces.where(F.col("p_size") <= most_cells), "p_")
-    once = F.lit(True)
+            d = d.withColumns({f"{tag}f{a}": F.call_function("shiftright", f"{tag}l{a}", shift), f"{tag}e{a}": F.call_function("shiftright", f"{tag}h{a}", shift)})
+        for a in "xyt":
+            d = d.withColumn(f"{tag}c{a}", F.explode(F.sequence(f"{tag}f{a}", f"{tag}e{a}")))
+        at = F.col(f"{tag}cx").cast("long")
+        for a in "yt":
+            at = at * (1 << bits) + F.col(f"{tag}c{a}")
+        return d.withColumn(f"{tag}cell", at)
+
+    p, b = levelled(df, "", "p_"), levelled(named, "b_", "q_")
+    used = sorted(r[0] for r in b.select("q_level").distinct().collect())  # at most ``bits`` numbers
+    coarser = F.filter(F.array(*[F.lit(k) for k in used]).cast("array<int>"), lambda k: k < F.col("p_level"))
+    meet = (F.col("p_at") == F.col("q_at")) & (F.col("p_cell") == F.col("q_cell")) & _meets()
     for a in "xyt":
-        once = once & (F.col(f"p_c{a}") == F.greatest(f"p_l{a}", f"q_l{a}"))
-    joined = p.join(b, (F.col("p_cell") == F.col("q_cell")) & once & _meets())
+        meet = meet & (F.col(f"p_c{a}") == F.greatest(f"p_f{a}", f"q_f{a}"))
     keep = [*df.columns, *named.columns]
-    # the wide pieces are few: a cell of theirs stands for all, salted by box
-    shards = 16
-    many = wide.withColumn("_s", F.explode(F.sequence(F.lit(0), F.lit(shards - 1))))
-    few = named.withColumn("_s", F.pmod(F.xxhash64("box_id"), F.lit(shards)).cast("int"))
-    rest = many.join(few, (many["_s"] == few["_s"]) & _meets())
-    return joined.select(*keep).unionByName(rest.select(*keep))
+    at_pieces = listed(p, "p_", F.array("p_level")).join(listed(b, "q_", F.sequence(F.lit(1), F.col("q_level"))), meet).select(*keep)
+    at_boxes = listed(p, "p_", coarser).join(listed(b, "q_", F.array("q_level")), meet).select(*keep)
+    return at_pieces.unionByName(at_boxes)
+
+
+def _whole(c: str) -> Column:
+    """A time limit as whole microseconds; infinities and what a long can't hold become its ends."""
+    return F.floor(F.greatest(F.lit(-9.2e18), F.least(F.lit(9.2e18), F.col(c).cast("double")))).cast("long") if c.startswith("b_") else F.col(c)
 
 
 def range_batch(df: DataFrame, boxes: DataFrame, layout: str = "packed", strategy: str = "bnl", coarse: tuple | None = None) -> DataFrame:

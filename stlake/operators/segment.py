@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from stlake.model import GridSpec
-from stlake.operators.grid import with_cell
+from stlake.operators.grid import cell, with_cell
 
 _ORDER = ("t_us", "fix_no")
 
@@ -25,11 +25,23 @@ def _point() -> Column:
     return F.struct("x", "y", F.col("t_us").alias("t"))
 
 
-def number_runs(fixes: DataFrame, grid: GridSpec) -> DataFrame:
+#: Fixes of its own that a piece has at most. A longer run is split like a change of cell, so that no row grows with a mover's rest.
+MOST_FIXES = 1 << 16
+
+
+def _capped(df: DataFrame, w: Window, most: int) -> DataFrame:
+    """Sets ``new`` at every ``most``-th fix of a run as well; all windows share one sort."""
+    df = df.withColumn("_row", F.row_number().over(w))
+    df = df.withColumn("_begin", F.max(F.when(F.col("new"), F.col("_row"))).over(w.rowsBetween(Window.unboundedPreceding, 0)))
+    return df.withColumn("new", (F.col("_row") - F.coalesce("_begin", F.lit(1))) % most == 0).drop("_row", "_begin")
+
+
+def number_runs(fixes: DataFrame, grid: GridSpec, most: int = MOST_FIXES) -> DataFrame:
     """Adds the cell, ``new`` (a piece begins), ``piece_no`` and ``prev`` (the fix before)."""
     here = F.struct("cx", "cy", "ct")
     df = with_cell(fixes, grid).withColumns({"prev": F.lag(_point()).over(_track()), "_before": F.lag(here).over(_track())})
     df = df.withColumn("new", F.col("_before").isNull() | (F.col("_before") != here)).drop("_before")
+    df = _capped(df, _track(), most)
     return df.withColumn("piece_no", F.sum(F.col("new").cast("long")).over(_track().rowsBetween(Window.unboundedPreceding, 0)))
 
 
@@ -50,36 +62,48 @@ def assemble(runs: DataFrame, carry: bool = True, keep_lone: bool = True) -> Dat
     return out.select("mover", "piece_no", *cells, "n_fixes", "pts", "x_lo", "x_hi", "y_lo", "y_hi", "t_lo", "t_hi")
 
 
-def cut(fixes: DataFrame, grid: GridSpec, carry: bool = True, keep_lone: bool = True, plan: str = "window") -> DataFrame:
-    """Pieces by the grid. ``plan='chunked'`` bounds every window by one time slab, for movers too long for one task."""
-    runs = number_runs(fixes, grid) if plan == "window" else number_runs_by_slab(fixes, grid)
+#: Fixes of one mover that one task may order.
+MOST_IN_TASK = 5_000_000
+
+
+def cut(fixes: DataFrame, grid: GridSpec, carry: bool = True, keep_lone: bool = True, plan: str = "window", most: int = MOST_FIXES) -> DataFrame:
+    """Pieces by the grid, of at most ``most`` own fixes.
+
+    ``plan='chunked'`` bounds every window by a slab of time, for movers too long for one task; ``auto`` counts the
+    longest mover's fixes first (one number) and chooses the slabs so that one holds some ``MOST_IN_TASK`` of them.
+    """
+    slab_bits = grid.bits
+    if plan == "auto":
+        longest = fixes.groupBy("mover").agg(F.count(F.lit(1)).alias("n")).agg(F.max("n")).collect()[0][0] or 0
+        plan, slab_bits = ("window", 0) if longest <= MOST_IN_TASK else ("chunked", min(20, (longest // MOST_IN_TASK).bit_length() + 2))
+    runs = number_runs(fixes, grid, most) if plan == "window" else number_runs_by_slab(fixes, grid, slab_bits, most)
     return assemble(runs, carry, keep_lone)
 
 
-def number_runs_by_slab(fixes: DataFrame, grid: GridSpec) -> DataFrame:
+def number_runs_by_slab(fixes: DataFrame, grid: GridSpec, slab_bits: int | None = None, most: int = MOST_FIXES) -> DataFrame:
     """The runs of ``number_runs`` in two levels.
 
-    A run never spans two time slabs. Runs are numbered within (mover, slab); a summary of one
-    row per slab gives each slab its offset and the last fix of the slab before it.
+    Runs are numbered within (mover, slab), a slab being one of ``2^slab_bits`` intervals of time; a summary of one row per slab
+    gives each slab its offset and the last fix before it, and only the summary is ordered by mover. A run ends where its slab does:
+    with no more slabs than the grid has intervals of time that is so anyway, with more of them long runs are
+    split there as well.
     """
-    slab = Window.partitionBy("mover", "ct").orderBy(*_ORDER)
-    here = F.struct("cx", "cy")
-    df = with_cell(fixes, grid).withColumns({"_prev": F.lag(_point()).over(slab), "_before": F.lag(here).over(slab)})
+    slabbed = with_cell(fixes, grid).withColumn("_slab", cell(F.col("x"), F.col("y"), F.col("t_us"), grid.with_bits(slab_bits or grid.bits))[2])
+    slab = Window.partitionBy("mover", "_slab").orderBy(*_ORDER)
+    here = F.struct("cx", "cy", "ct")
+    df = slabbed.withColumns({"_prev": F.lag(_point()).over(slab), "_before": F.lag(here).over(slab)})
     df = df.withColumn("new", F.col("_before").isNull() | (F.col("_before") != here)).drop("_before")
+    df = _capped(df, slab, most)
     df = df.withColumn("_run", F.sum(F.col("new").cast("long")).over(slab.rowsBetween(Window.unboundedPreceding, 0)))
     last = F.max_by(_point(), F.struct("t_us", "fix_no"))
-    slabs = df.groupBy("mover", "ct").agg(F.max("_run").alias("_n"), last.alias("_last"))
-    by_mover = Window.partitionBy("mover").orderBy("ct")
-    slabs = slabs.select(
-        "mover",
-        "ct",
-        F.coalesce(F.sum("_n").over(by_mover.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("_offset"),
-        F.lag("_last").over(by_mover).alias("_carried"),
-    )
-    df = df.join(slabs, ["mover", "ct"])
+    slabs = df.groupBy("mover", "_slab").agg(F.max("_run").alias("_n"), last.alias("_last"))
+    by_mover = Window.partitionBy("mover").orderBy("_slab")
+    offset = F.coalesce(F.sum("_n").over(by_mover.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    slabs = slabs.select("mover", "_slab", offset.alias("_offset"), F.lag("_last").over(by_mover).alias("_carried"))
+    df = df.join(slabs, ["mover", "_slab"])
     first = F.col("_prev").isNull()
     df = df.withColumn("prev", F.when(first, F.col("_carried")).otherwise(F.col("_prev")))
-    return df.withColumn("piece_no", F.col("_offset") + F.col("_run")).drop("_prev", "_run", "_offset", "_carried")
+    return df.withColumn("piece_no", F.col("_offset") + F.col("_run")).drop("_prev", "_run", "_offset", "_carried", "_slab")
 
 
 def _by_flag(fixes: DataFrame, new: Column) -> DataFrame:
@@ -97,9 +121,12 @@ def cut_every(fixes: DataFrame, n: int) -> DataFrame:
     return _by_flag(fixes, (F.row_number().over(_track()) - 1) % n == 0)
 
 
-def cut_gap(fixes: DataFrame, dt_us: int) -> DataFrame:
-    """A new piece after more than ``dt_us`` without a fix. The connecting leg is carried like any other."""
-    return _by_flag(fixes, F.coalesce(F.col("t_us") - F.lag("t_us").over(_track()) > dt_us, F.lit(True)))
+def cut_gap(fixes: DataFrame, dt_us: int, dist: float | None = None) -> DataFrame:
+    """A new piece after more than ``dt_us`` without a fix, or after a leg longer than ``dist`` in the plane. The connecting leg is carried like any other."""
+    new = F.col("t_us") - F.lag("t_us").over(_track()) > dt_us
+    if dist is not None:
+        new = new | (F.hypot(F.col("x") - F.lag("x").over(_track()), F.col("y") - F.lag("y").over(_track())) > dist)
+    return _by_flag(fixes, F.coalesce(new, F.lit(True)))
 
 
 def pieces_sql(feed_sql: str, bits: int, name: str = "pieces") -> str:

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import uuid
 from dataclasses import dataclass
 
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -12,6 +13,7 @@ from stlake.functions import curve
 from stlake.model import Box, GridSpec
 from stlake.operators import layouts
 from stlake.operators.grid import cell
+from stlake.scratch import stage
 
 ORDERS = ("hilbert", "zorder", "rowmajor", "time", "random", "input", "str")
 
@@ -64,7 +66,8 @@ def save(
     The range partitioner samples its input first, so hand in staged pieces.
     """
     encoded = layouts.ENCODERS[layout](keyed_pieces, ["key"])
-    placed = encoded.repartitionByRange(files, "key").sortWithinPartitions("key", "mover", "piece_no").drop("key")
+    # by key, mover and piece, so that a busy cell is dealt over several files
+    placed = encoded.repartitionByRange(files, "key", "mover", "piece_no").sortWithinPartitions("key", "mover", "piece_no").drop("key")
     writer = placed.write.option("compression", codec)
     if page_rows:
         writer = writer.option("parquet.page.row.count.limit", str(page_rows))
@@ -79,25 +82,46 @@ def save(
 
 
 def append(encoded: DataFrame, store: Store) -> None:
-    """Adds encoded rows as files of their own; ``compact`` re-sorts later."""
-    encoded.write.mode("append").option("compression", "snappy").parquet(store.path)
+    """Adds encoded rows in a folder of their own, and their manifest rows; ``compact`` re-sorts later.
+
+    Only the new files are read for the manifest. If the job ends between the two writes, ``repair`` names the files.
+    """
+    to = f"{store.path}/added-{uuid.uuid4().hex}"
+    encoded.write.option("compression", "snappy").parquet(to)
+    if store.manifest is not None:
+        bounds_by_file(_files(encoded.sparkSession, to)).write.mode("append").parquet(store.manifest)
+
+
+def repair(spark: SparkSession, store: Store) -> None:
+    """Names the files that the manifest lacks."""
+    named = spark.read.parquet(store.manifest).select("file")
+    rows = bounds_by_file(_files(spark, store.path)).join(named, "file", "left_anti")
+    stage(rows, "unnamed").write.mode("append").parquet(store.manifest)
+
+
+def _files(spark: SparkSession, *paths: str) -> DataFrame:
+    """Rows of all files below, in whatever folder they were added."""
+    return spark.read.option("recursiveFileLookup", True).parquet(*paths)
 
 
 def open_store(spark: SparkSession, store: Store) -> DataFrame:
     """The store's rows; anything but the layout's columns and types is refused."""
-    found, want = spark.read.parquet(store.path).schema, model.LAYOUTS[store.layout]
+    found, want = _files(spark, store.path).schema, model.LAYOUTS[store.layout]
     plain = lambda s: [(f.name, f.dataType.simpleString()) for f in s.fields]
     if plain(found) != plain(want):
         raise ValueError(f"{store.path} is not a {store.layout} store: {found.simpleString()}")
-    return spark.read.schema(want).parquet(store.path)
+    return spark.read.schema(want).option("recursiveFileLookup", True).parquet(store.path)
 
 
 def write_manifest(spark: SparkSession, path: str, to: str) -> None:
+    """One row per file, ordered by its place in time."""
+    bounds_by_file(_files(spark, path)).orderBy("t_lo", "file").write.mode("overwrite").parquet(to)
+
+
+def bounds_by_file(df: DataFrame) -> DataFrame:
     """One row per file: its rows, bytes and joint bounds. Reads bounds columns only."""
-    df = spark.read.parquet(path)
     joint = [f(c).alias(c) for c, f in (("x_lo", F.min), ("x_hi", F.max), ("y_lo", F.min), ("y_hi", F.max), ("t_lo", F.min), ("t_hi", F.max))]
-    by_file = df.groupBy(F.col("_metadata.file_path").alias("file")).agg(F.count(F.lit(1)).alias("n_rows"), F.max("_metadata.file_size").alias("n_bytes"), *joint)
-    by_file.coalesce(1).write.mode("overwrite").parquet(to)
+    return df.groupBy(F.col("_metadata.file_path").alias("file")).agg(F.count(F.lit(1)).alias("n_rows"), F.max("_metadata.file_size").alias("n_bytes"), *joint)
 
 
 def files_for(spark: SparkSession, store: Store, box: Box) -> list[str]:
@@ -119,6 +143,6 @@ def open_for(spark: SparkSession, store: Store, box: Box) -> DataFrame:
 def compact(spark: SparkSession, store: Store, to: str, grid: GridSpec, sort_bits: int, files: int = 4) -> Store:
     """Re-sorts a store of appended files by the curve key of the bounds' centres."""
     df = open_store(spark, store).withColumn("key", order_key(grid, "hilbert", sort_bits))
-    df.repartitionByRange(files, "key").sortWithinPartitions("key", "mover", "piece_no").drop("key").write.option("compression", "snappy").parquet(to)
+    df.repartitionByRange(files, "key", "mover", "piece_no").sortWithinPartitions("key", "mover", "piece_no").drop("key").write.option("compression", "snappy").parquet(to)
     write_manifest(spark, to, f"{to}_manifest")
     return Store(to, store.layout, f"{to}_manifest")

@@ -5,6 +5,7 @@ Range oracles never use pieces: they come from successive fixes by brute force.
 
 from __future__ import annotations
 
+import math
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
@@ -311,6 +312,40 @@ for _o in ("zorder", "rowmajor", "time", "random", "input", "str"):
 register("range_legs_manifest", _hits("walk"))(_range("walk", "packed", pruned=True))
 
 
+@register("range_legs_after_append", _hits("walk"))
+def range_legs_after_append(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Half of the movers stored, the others appended; the manifest must name both."""
+    g, pieces = pieces_of(spark, sf_dir, "walk")
+    late = F.pmod(F.xxhash64("mover"), F.lit(2)) == 0
+    s = stores.save(stores.keyed(pieces.where(~late), g), scratch.fresh(spark, "grown"))
+    stores.append(layouts.to_packed(pieces.where(late)), s)
+    box = asked(spark, g, "walk")
+    return rangeq.range_legs(stores.open_for(spark, s, box), box).select(*_LEGS)
+
+
+_OPEN = f"{with_legs('walk')}, b as (select cast('-inf' as double) as x_lo, cast('inf' as double) as x_hi, y_lo, y_hi, cast('-inf' as double) as t_lo, t_hi from ({workload.boxes_sql(2, FRAC)}) where box_id = 2) select {', '.join(_LEGS)} from legs, b where {hit_sql()}"
+
+
+def _open_box(engine: str) -> Query:
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        g, s = held(spark, sf_dir, "walk")
+        box = asked(spark, g, "walk")
+        box = Box(-math.inf, math.inf, box.y_lo, box.y_hi, -math.inf, box.t_hi)
+        return rangeq.range_legs(stores.open_for(spark, s, box), box, engine=engine).select(*_LEGS)
+
+    return run
+
+
+for _e in ("arrow", "sql"):
+    register(f"range_legs_open_{_e}", _OPEN)(_open_box(_e))
+
+
+@register("range_legs_either_box", f"{with_legs('walk')}, bb as ({workload.boxes_sql(7, FRAC)}) select {', '.join(_LEGS)} from legs where exists (select 1 from bb as b where box_id in (2, 7) and {hit_sql()})")
+def range_legs_either_box(spark: SparkSession, sf_dir: str) -> DataFrame:
+    g, s = held(spark, sf_dir, "walk")
+    return rangeq.range_legs_any(stores.open_store(spark, s), [workload.box(spark, g, k, FRAC) for k in (2, 7)]).select(*_LEGS)
+
+
 @register("range_legs_brute", _hits("walk"))
 def range_legs_brute(spark: SparkSession, sf_dir: str) -> DataFrame:
     f, g = grid_of(spark, sf_dir, "walk")
@@ -412,10 +447,10 @@ for _l in ("static_wkb", "static_nested"):
 # ---- measures and workloads
 
 
-@register("filter_false_positives", f"{batch_sql('jumps', 20)}, c as (select box_id, count(*) as candidates from b, pieces p where {_MEETS} group by box_id), h as (select box_id, count(distinct (legs.mover, piece_no)) as hits from b, legs where {hit_sql()} group by box_id) select b.box_id, coalesce(candidates, 0) as candidates, coalesce(hits, 0) as hits from b left join c using (box_id) left join h using (box_id)")
+@register("filter_false_positives", f"{batch_sql('jumps', 1000)}, c as (select box_id, count(*) as candidates from b, pieces p where {_MEETS} group by box_id), h as (select box_id, count(distinct (legs.mover, piece_no)) as hits from b, legs where {hit_sql()} group by box_id) select b.box_id, coalesce(candidates, 0) as candidates, coalesce(hits, 0) as hits from b left join c using (box_id) left join h using (box_id)")
 def filter_false_positives(spark: SparkSession, sf_dir: str) -> DataFrame:
     g, s = held(spark, sf_dir, "jumps")
-    return rangeq.false_positives(stores.open_store(spark, s), workload.boxes(spark, g, 20, FRAC))
+    return rangeq.false_positives(stores.open_store(spark, s), workload.boxes(spark, g, 1000, FRAC))
 
 
 @register("leg_test_agreement", "select cast(0 as bigint) as disagreements")
@@ -457,22 +492,22 @@ def _batch(feed: str, n: int, strategy: str) -> Query:
 
 for _f in ("walk", "buyers"):
     for _s in ("bnl", "grid"):
-        register(f"range_batch_{_s}_{_f}", f"{batch_sql(_f, 40)} select * from counts")(_batch(_f, 40, _s))
+        register(f"range_batch_{_s}_{_f}", f"{batch_sql(_f, 1000)} select * from counts")(_batch(_f, 1000, _s))
 
-_CLASSED = f"{batch_sql('buyers', 100)}, k as (select box_id, n_legs, ntile(5) over (order by n_legs, box_id) as f from counts), named as (select box_id, n_legs, case f when 1 then 'A' when 3 then 'B' when 5 then 'C' end as class from k)"
+_CLASSED = f"{batch_sql('buyers', 1000)}, k as (select box_id, n_legs, ntile(5) over (order by n_legs, box_id) as f from counts), named as (select box_id, n_legs, case f when 1 then 'A' when 3 then 'B' when 5 then 'C' end as class from k)"
 
 
 @register("box_classes", f"{_CLASSED} select * from named")
 def box_classes(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return workload.classify(_batch("buyers", 100, "bnl")(spark, sf_dir))
+    return workload.classify(_batch("buyers", 1000, "bnl")(spark, sf_dir))
 
 
 @register(
     "box_classes_by_value",
-    f"{batch_sql('buyers', 100)}, q as (select quantile_disc(n_legs, 0.2) as p20, quantile_disc(n_legs, 0.4) as p40, quantile_disc(n_legs, 0.6) as p60, quantile_disc(n_legs, 0.8) as p80 from counts) select box_id, n_legs, case when n_legs <= p20 then 'A' when n_legs between p40 and p60 then 'B' when n_legs > p80 then 'C' end as class from counts, q",
+    f"{batch_sql('buyers', 1000)}, q as (select quantile_disc(n_legs, 0.2) as p20, quantile_disc(n_legs, 0.4) as p40, quantile_disc(n_legs, 0.6) as p60, quantile_disc(n_legs, 0.8) as p80 from counts) select box_id, n_legs, case when n_legs <= p20 then 'A' when n_legs between p40 and p60 then 'B' when n_legs > p80 then 'C' end as class from counts, q",
 )
 def box_classes_by_value(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return workload.classify_by_value(_batch("buyers", 100, "bnl")(spark, sf_dir))
+    return workload.classify_by_value(_batch("buyers", 1000, "bnl")(spark, sf_dir))
 
 
 @register("class_summary", f"{_CLASSED} select class, count(*) as boxes, cast(sum(n_legs) as bigint) as legs from named where class is not null group by class")
@@ -737,18 +772,53 @@ def sql_hilbert_keys(spark: SparkSession, sf_dir: str) -> DataFrame:
 # ---- streams
 
 
-@register("stream_pieces_equals_batch", "select cast(0 as bigint) as missing, cast(0 as bigint) as extra")
-def stream_pieces_equals_batch(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Closed pieces of the replayed feed against all but each mover's last piece of the batch."""
-    f, g = grid_of(spark, sf_dir, "walk")
-    stream = cutter.replay(f, scratch.fresh(spark, "replay"), 3)
-    done = cutter.drain(cutter.cut_stream(stream, g, idle="3650 days"), scratch.fresh(spark, "out"), scratch.fresh(spark, "log"))
+def _with_far_fix(f: DataFrame) -> DataFrame:
+    """One more mover whose fix far ahead lets the watermark pass all others."""
+    return f.unionByName(f.sparkSession.sql("select '-' as mover, 1L as fix_no, 0D as x, 0D as y, 7258118400000000L as t_us"))
+
+
+def _closed_against_batch(spark: SparkSession, f: DataFrame, g: GridSpec, stream: DataFrame, late: str) -> DataFrame:
+    """Closed pieces of a replayed feed against all but each mover's last piece of the batch."""
+    done = cutter.drain(cutter.cut_stream(stream, g, idle="73000 days", late=late), scratch.fresh(spark, "out"), scratch.fresh(spark, "log"))
     a = done.where("closed").select(*_PIECE)
     batch = segment.cut(f, g).select(*_PIECE)
     last = batch.groupBy("mover").agg(F.max("piece_no").alias("last"))
     return measure.differences(a, batch.join(last, "mover").where("piece_no < last").select(*_PIECE))
 
 
+@register("stream_pieces_equals_batch", "select cast(0 as bigint) as missing, cast(0 as bigint) as extra")
+def stream_pieces_equals_batch(spark: SparkSession, sf_dir: str) -> DataFrame:
+    f, g = grid_of(spark, sf_dir, "walk")
+    return _closed_against_batch(spark, f, g, cutter.replay(_with_far_fix(f), scratch.fresh(spark, "replay"), 3), "10 minutes")
+
+
+@register("stream_pieces_out_of_order", "select cast(0 as bigint) as missing, cast(0 as bigint) as extra")
+def stream_pieces_out_of_order(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The same where fixes come up to two days late, in five triggers."""
+    f, g = grid_of(spark, sf_dir, "walk")
+    shaken = _with_far_fix(f).withColumn("sent", F.col("t_us") + F.pmod(F.xxhash64("mover", "fix_no"), F.lit(2 * _DAY)))
+    return _closed_against_batch(spark, f, g, cutter.replay(shaken, scratch.fresh(spark, "replay"), 5, order="sent").drop("sent"), "2 days")
+
+
+@register(
+    "stream_late_fixes",
+    f"with fixes as ({feeds.feed_sql('walk')}), c as (select t_us from fixes order by t_us limit 1 offset (select count(*) // 2 from fixes)) select 'late' as side, count(*) as n from fixes, c where fix_no % 7 = 0 and fixes.t_us < c.t_us and fixes.t_us <= ((select max(f.t_us) from fixes f, c where not (f.fix_no % 7 = 0) and f.t_us < c.t_us) // 1000 - 600000) * 1000 union all select 'taken', count(*) from fixes, c where not (fix_no % 7 = 0 and fixes.t_us < c.t_us and fixes.t_us <= ((select max(f.t_us) from fixes f, c where not (f.fix_no % 7 = 0) and f.t_us < c.t_us) // 1000 - 600000) * 1000)",
+)
+def stream_late_fixes(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Two triggers, split at the median time; every seventh fix of the earlier half comes in the second, mostly too late."""
+    f, _ = grid_of(spark, sf_dir, "walk")
+    f = scratch.stage(f, "fixes")
+    middle = f.orderBy("t_us").offset(f.count() // 2).limit(1).collect()[0]["t_us"]
+    second = (F.col("t_us") >= middle) | (F.col("fix_no") % 7 == 0)
+    path = scratch.fresh(spark, "replay")
+    for part in (~second, second):
+        f.where(part).coalesce(1).write.mode("append").parquet(path)
+    stream = spark.readStream.schema(f.schema).option("maxFilesPerTrigger", 1).parquet(path)
+    taken, late = cutter.route_late(stream, scratch.fresh(spark, "routed"), scratch.fresh(spark, "log"))
+    sides = taken.select(F.lit("taken").alias("side")).unionByName(late.select(F.lit("late").alias("side")))
+    return sides.groupBy("side").agg(F.count(F.lit(1)).alias("n"))
+
+
 @register("stream_box_alerts", _hits("walk"))
 def stream_box_alerts(spark: SparkSession, sf_dir: str) -> DataFrame:
     f, g = grid_of(spark, sf_dir, "walk")
@@ -758,14 +828,21 @@ def stream_box_alerts(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def _stream_windows(by: Callable) -> Query:
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        """Several triggers in append mode, so every window comes once, when it is final; a closing event far ahead ends the last ones."""
         path = scratch.fresh(spark, "events")
-        spark.read.parquet(f"{sf_dir}/events.parquet").select("event_id", "ts", "user_id").write.parquet(path)
-        counts = windows.windowed(windows.events(spark, path, per_trigger=100), by())
-        return cutter.drain(counts, scratch.fresh(spark, "out"), scratch.fresh(spark, "log"), mode="update").select("start_us", "end_us", "n")
+        events = spark.read.parquet(f"{sf_dir}/events.parquet").select("event_id", "ts", "user_id")
+        cutter.replay(events.unionByName(_far_event(spark)), path, 4, order="event_id")
+        counts = windows.windowed(windows.events(spark, path), by(), late="1 day")
+        done = cutter.drain(counts, scratch.fresh(spark, "out"), scratch.fresh(spark, "log"))
+        return done.where(F.col("start_us") < 7258032000000000).select("start_us", "end_us", "n")
 
     return run
 
 
+def _far_event(spark: SparkSession) -> DataFrame:
+    return spark.sql("select cast(9000000000000000 as bigint) as event_id, timestamp_ntz'2200-01-01 00:00:00' as ts, cast(-1 as bigint) as user_id")
+
+
 register("stream_tumbling", "select epoch_us(date_trunc('day', ts)) as start_us, epoch_us(date_trunc('day', ts)) + 86400000000 as end_us, count(*) as n from events group by all")(_stream_windows(windows.tumbling))
 register(
     "stream_sliding",
@@ -781,8 +858,7 @@ def stream_session(spark: SparkSession, sf_dir: str) -> DataFrame:
     path = scratch.fresh(spark, "events")
     spark.read.parquet(f"{sf_dir}/events.parquet").select("event_id", "ts", "user_id").coalesce(1).write.parquet(path)
     # one closing event far ahead lets the watermark pass every session; it has no user and is taken out
-    far = spark.sql("select cast(-1 as bigint) as event_id, timestamp_ntz'2200-01-01 00:00:00' as ts, cast(-1 as bigint) as user_id")
-    far.coalesce(1).write.mode("append").parquet(path)
+    _far_event(spark).coalesce(1).write.mode("append").parquet(path)
     counts = windows.windowed(windows.events(spark, path), windows.session(), keys=("user_id",))
     return cutter.drain(counts, scratch.fresh(spark, "out"), scratch.fresh(spark, "log")).where("user_id >= 0")
 

@@ -34,7 +34,7 @@ def cents(c: str) -> Column:
 
 
 def fixes(spark: SparkSession, sf_dir: str, feed: str) -> DataFrame:
-    """mover, fix_no, x, y, t_us of a feed; fixes without a position or time are left out (see ``dropped``)."""
+    """mover, fix_no, x, y, t_us of a feed; fixes without a finite position or a time are left out (see ``dropped``)."""
     return clean(raw(spark, sf_dir, feed))
 
 
@@ -65,7 +65,7 @@ def raw(spark: SparkSession, sf_dir: str, feed: str) -> DataFrame:
 def _usable() -> Column:
     bad = F.col("mover").isNull() | F.col("t_us").isNull()
     for c in ("x", "y"):
-        bad = bad | F.col(c).isNull() | F.isnan(c)
+        bad = bad | F.col(c).isNull() | F.isnan(c) | (F.abs(c) == float("inf"))
     return ~F.coalesce(bad, F.lit(True))
 
 

@@ -2,7 +2,6 @@
 
 import json
 
-import numpy as np
 from pyspark.sql import functions as F
 
 from stlake.functions import sqlapi
@@ -42,14 +41,51 @@ def test_late_fixes(spark):
     assert cutter.late_fixes(spark.createDataFrame(ROWS, FIX), 150_000).count() == 2
 
 
-def test_live_cutting_goes_on_after_a_restart(spark, tmp_path):
-    fixes = spark.createDataFrame(ROWS, FIX)
+def _cut(spark, parts, tmp_path, **options):
+    """Pieces of the parts, each a file that comes in a trigger of its own."""
     live, out, log = (str(tmp_path / n) for n in ("live", "out", "log"))
-    stream = cutter.replay(fixes.where("t_us < 250000"), live, 1)
-    cutter.drain(cutter.cut_stream(stream, GRID, idle="3650 days"), out, log)
-    fixes.where("t_us >= 250000").coalesce(1).write.mode("append").parquet(live)
-    done = cutter.drain(cutter.cut_stream(stream, GRID, idle="3650 days"), out, log)
-    batch = segment.cut(fixes, GRID).select("mover", "piece_no", F.col("pts.t").alias("ts"))
-    want = sorted((r["mover"], r["piece_no"], tuple(r["ts"])) for r in batch.where("mover = 'a' and piece_no < 3").collect())
-    assert sorted((r["mover"], r["piece_no"], tuple(r["ts"])) for r in done.collect()) == want
-    assert np.allclose(cutter.speeds(done.toPandas())[0] > 0, True)
+    for rows in parts:
+        spark.createDataFrame(rows, FIX).coalesce(1).write.mode("append").parquet(live)
+    stream = spark.readStream.schema(FIX).option("maxFilesPerTrigger", 1).parquet(live)
+    done = cutter.drain(cutter.cut_stream(stream, GRID, **{"idle": "3650 days", **options}), out, log)
+    return sorted((r["mover"], r["piece_no"], tuple(r["ts"]), r["closed"]) for r in done.collect())
+
+
+FAR = ("z", 1, 0.5, 0.5, 2_000_000_000)
+
+
+def test_live_cutting_goes_on_after_a_restart(spark, tmp_path):
+    _cut(spark, [[r for r in ROWS if r[4] < 250_000]], tmp_path, late="1 second")
+    done = _cut(spark, [[*(r for r in ROWS if r[4] >= 250_000), FAR]], tmp_path, late="1 second")
+    batch = segment.cut(spark.createDataFrame(ROWS, FIX), GRID).select("mover", "piece_no", F.col("pts.t").alias("ts"))
+    want = sorted((r["mover"], r["piece_no"], tuple(r["ts"]), True) for r in batch.where("mover = 'a' and piece_no < 3").collect())
+    assert done == want
+
+
+def test_late_fixes_take_their_place(spark, tmp_path):
+    """A fix that comes a trigger late, but in time, lies between its neighbours."""
+    first = [("a", 1, 0.5, 0.5, 100_000), ("a", 3, 0.7, 0.5, 300_000)]
+    second = [("a", 2, 0.6, 0.5, 200_000), ("a", 4, 1.5, 0.5, 400_000), ("a", 5, 2.5, 0.5, 500_000)]
+    assert _cut(spark, [first, second, [FAR]], tmp_path, late="1 second") == [("a", 1, (100_000, 200_000, 300_000), True), ("a", 2, (300_000, 400_000), True)]
+
+
+def test_live_pieces_are_bounded(spark, tmp_path):
+    rows = [("a", k, 0.5, 0.5, 1000 * k) for k in range(1, 8)]
+    assert [p[2] for p in _cut(spark, [rows, [FAR]], tmp_path, late="1 second", most=3)] == [(1000, 2000, 3000), (3000, 4000, 5000, 6000)]
+
+
+def test_silent_movers_are_closed_and_forgotten(spark, tmp_path):
+    rows = [("a", 1, 0.5, 0.5, 100_000), ("a", 2, 0.6, 0.5, 200_000)]
+    again = [("a", 3, 0.5, 0.5, 3_000_000_000)]
+    later = [[FAR], [("z", 2, 0.5, 0.5, 2_000_500_000)], again, [("z", 3, 0.5, 0.5, 9_000_000_000)], [("z", 4, 0.5, 0.5, 9_100_000_000)]]
+    done = _cut(spark, [rows, *later], tmp_path, late="1 second", idle="1 minute", forget="10 minutes")
+    assert [p for p in done if p[0] == "a"] == [("a", 1, (100_000, 200_000), False), ("a", 1, (3_000_000_000,), False)]
+
+
+def test_late_fixes_are_routed(spark, tmp_path):
+    live = str(tmp_path / "live")
+    for rows in ([("a", 1, 0.5, 0.5, 100_000_000)], [("a", 2, 0.5, 0.5, 90_000_000), ("a", 3, 0.5, 0.5, 99_500_000)]):
+        spark.createDataFrame(rows, FIX).coalesce(1).write.mode("append").parquet(live)
+    stream = spark.readStream.schema(FIX).option("maxFilesPerTrigger", 1).parquet(live)
+    taken, late = cutter.route_late(stream, str(tmp_path / "out"), str(tmp_path / "log"), late="1 second")
+    assert sorted(r["fix_no"] for r in taken.collect()) == [1, 3] and [r["fix_no"] for r in late.collect()] == [2]

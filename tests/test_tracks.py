@@ -12,6 +12,7 @@ from stlake.functions import codec, curve
 from stlake.functions.geom import separating_hits, slab_hits
 from stlake.model import FIX, Box, GridSpec
 from stlake.operators import layouts, rangeq, segment, store
+from stlake.plans import workload
 from stlake.sources import feeds
 
 GRID = GridSpec(0.0, 4.0, 0.0, 4.0, 0, 4_000_000, 2)
@@ -133,6 +134,68 @@ def test_compact_and_append(spark, tmp_path):
     assert store.open_for(spark, done, Box(9, 10, 0, 4, 0, 4e6)).count() == 0
 
 
+def test_appended_rows_are_found_at_once(spark, tmp_path):
+    p = layouts.to_packed(segment.cut(track(spark, *WORKED), GRID))
+    base = store.save(store.keyed(segment.cut(track(spark, *WORKED), GRID), GRID), str(tmp_path / "base"), files=1)
+    store.append(p, base)
+    everything = Box(-math.inf, math.inf, -math.inf, math.inf, -math.inf, math.inf)
+    assert store.open_store(spark, base).count() == store.open_for(spark, base, everything).count() == 6
+    # a file that no manifest row names is named by repair
+    p.write.parquet(f"{base.path}/added-by-hand")
+    assert store.open_for(spark, base, everything).count() == 6
+    store.repair(spark, base)
+    store.repair(spark, base)
+    assert store.open_for(spark, base, everything).count() == 9
+
+
+@pytest.mark.parametrize("engine", ["arrow", "sql"])
+def test_open_boxes(spark, engine):
+    p = layouts.to_packed(segment.cut(track(spark, *WORKED), GRID))
+    assert rangeq.range_legs(p, Box(-math.inf, math.inf, -math.inf, math.inf, -math.inf, math.inf), engine=engine).count() == 7
+    assert rangeq.range_legs(p, Box(2.5, math.inf, -math.inf, math.inf, -math.inf, 1.5e6), engine=engine).count() == 2
+
+
+def test_infinite_positions_are_left_out(spark):
+    rows = spark.createDataFrame([("a", 1, math.inf, 0.0, 1), ("a", 2, 0.0, -math.inf, 2), ("a", 3, 1.0, 1.0, 3)], FIX)
+    assert feeds.clean(rows).count() == 1 and feeds.dropped(rows).collect()[0][0] == 2
+
+
+@pytest.mark.parametrize("plan", ["window", "chunked", "auto"])
+def test_pieces_are_bounded(spark, plan):
+    """A mover at rest: pieces of at most three own fixes that lose no leg."""
+    rows = spark.createDataFrame([("a", k, 0.5, 0.5, 1000 * k) for k in range(1, 9)], FIX)
+    pieces = segment.cut(rows, GRID, plan=plan, most=3).orderBy("piece_no").collect()
+    assert [len(r["pts"]) for r in pieces] == [3, 4, 3]
+    assert [r["pts"][0]["t"] for r in pieces[1:]] == [r["pts"][-1]["t"] for r in pieces[:-1]]
+
+
+def test_fine_slabs_lose_no_leg(spark):
+    """More slabs than cells: one mover holds most fixes, and pieces end at slab ends."""
+    rows = spark.createDataFrame([("a", k, 2 + math.sin(k), 2 + math.cos(k / 3), 4000 * k) for k in range(1000)] + [("b", k, 0.5, 0.5, 40_000 * k) for k in range(100)], FIX)
+    runs = segment.assemble(segment.number_runs_by_slab(rows, GRID, 7))
+    box = Box(-math.inf, math.inf, -math.inf, math.inf, -math.inf, math.inf)
+    legs = rangeq.range_legs(layouts.to_packed(runs), box).select("mover", "t1", "t2")
+    want = rangeq.brute_legs(rows, box).select("mover", "t1", "t2")
+    assert legs.exceptAll(want).isEmpty() and want.exceptAll(legs).isEmpty()
+
+
+def test_gaps_in_the_plane(spark):
+    rows = spark.createDataFrame([("a", 1, 0.0, 0.0, 1), ("a", 2, 3.0, 4.0, 2), ("a", 3, 3.0, 4.5, 3), ("a", 4, 3.0, 4.6, 9)], FIX)
+    assert [r["n_fixes"] for r in segment.cut_gap(rows, 100, 4.9).orderBy("piece_no").collect()] == [1, 4]
+    assert [r["n_fixes"] for r in segment.cut_gap(rows, 5, 4.9).orderBy("piece_no").collect()] == [1, 3, 2]
+
+
+def test_large_boxes_and_pieces_meet_once(spark):
+    """Boxes and pieces of all sizes, many boxes: the grid join gives what the broadcast gives."""
+    rows = spark.createDataFrame([(str(m), k, (m * 37 + k * k) % 41 / 10, (m * 11 + k * 7) % 40 / 10, 1000 * (k * 53 % 4000)) for m in range(12) for k in range(60)], FIX)
+    pieces = segment.cut_every(rows, 5).unionByName(segment.cut_none(rows).withColumn("mover", F.concat(F.lit("w"), "mover")))
+    p = layouts.to_packed(pieces)
+    boxes = workload.boxes(spark, GRID, 60, 0.05).unionByName(workload.boxes(spark, GRID, 40, 0.9).withColumn("box_id", F.col("box_id") + 1000))
+    boxes = boxes.unionByName(spark.createDataFrame([(5000, *(s * math.inf for s in (-1.0, 1.0) * 3))], boxes.schema))
+    a, b = (rangeq.box_candidates(p, boxes, how, (GRID, 6)).select("box_id", "mover", "piece_no") for how in ("bnl", "grid"))
+    assert a.count() == b.count() and a.exceptAll(b).isEmpty()
+
+
 # ---- curve
 
 
