@@ -45,16 +45,22 @@ def map_batches(df: DataFrame, fn: Callable[[pa.RecordBatch], pa.RecordBatch], s
     return df.mapInArrow(run, schema)
 
 
-def hash_sample(df: DataFrame, rows: int) -> DataFrame:
-    """At most ``rows`` rows, those of least hash of ``doc_id``, so the choice is the same at every partitioning.
+def hash_sample(df: DataFrame, rows: int, by: tuple[str, ...] = ("doc_id",)) -> DataFrame:
+    """``rows`` rows that differ in ``by`` (all, if there are fewer), those of least hash, so the choice is the same at every partitioning.
 
-    A share of the hash range that holds somewhat more is cut out first; what is sorted and sent
-    grows with ``rows`` and not with the table.
+    Sketches of the distinct hashes in 4,096 ranges tell how much of the hash space holds somewhat more than that; what
+    is sorted and sent then grows with ``rows`` and not with the table, however often values repeat. Of rows equal in ``by`` one is taken.
     """
-    n = df.count()
-    place = F.pmod(F.xxhash64("doc_id"), F.lit(1 << 30))
-    share = (1.3 * rows + 100) / max(1, n)
-    return (df.where(place < int(share * (1 << 30))) if share < 1 else df).orderBy(place, "doc_id").limit(rows)
+    width = 1 << 18
+    place = F.pmod(F.xxhash64(*by), F.lit(width << 12))
+    ranges = df.groupBy((place / width).cast("int").alias("r")).agg(F.approx_count_distinct(place, 0.1).alias("n"))
+    need, seen, bar = 1.5 * rows + 100, 0, width << 12
+    for r, n in sorted(tuple(x) for x in ranges.collect()):  # at most 4,096 numbers
+        if seen + n >= need:
+            bar = r * width + int(width * min(1.0, 1.3 * (need - seen) / n)) + 1
+            break
+        seen += n
+    return df.where(place < bar).dropDuplicates(list(by)).orderBy(place, *by).limit(rows)
 
 
 def labelled_sample(docs: DataFrame, labels: DataFrame, label: str, usable: Column, rows: int) -> DataFrame:

@@ -8,12 +8,10 @@ one row of a table, so a filter is a sum of table rows and no byte of a text is
 
 from __future__ import annotations
 
-import re
-
 import numpy as np
-import pandas as pd
 import pyarrow as pa
-from pyspark.sql import DataFrame
+import regex
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from stlake.llm.common import fold, hash_sample, map_batches, tidy
@@ -21,20 +19,28 @@ from stlake.llm.common import fold, hash_sample, map_batches, tidy
 WINDOW = 256
 WIDTHS = (2, 3, 4)
 UNKNOWN = "und"
-_LETTER = re.compile(r"[^\W\d_]")
+_LETTER = regex.compile(r"\p{L}")
+#: Neighbouring windows share all but this many bytes less than a window, so every filter sees every place.
+STRIDE = WINDOW - max(WIDTHS) + 1
 
 
 def windows(texts: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Byte windows (zero-padded), the text each belongs to, and its number of bytes."""
+    """Byte windows (zero-padded), the text each belongs to, and its number of bytes that no window before it has.
+
+    A window begins with the last bytes of the one before, so that filters also cross the borders.
+    """
+    shared = WINDOW - STRIDE
     raw = [t.encode("utf-8", "surrogatepass") for t in texts]
-    counts = np.array([-(-len(r) // WINDOW) for r in raw], dtype=np.int64)
-    data = np.frombuffer(b"".join(r.ljust(c * WINDOW, b"\0") for r, c in zip(raw, counts, strict=True)), dtype=np.uint8).reshape(-1, WINDOW)
+    counts = np.array([max(-(-(len(r) - shared) // STRIDE), 1) if r else 0 for r in raw], dtype=np.int64)
+    padded = [np.frombuffer(r.ljust(c * STRIDE + shared, b"\0"), dtype=np.uint8) for r, c in zip(raw, counts, strict=True) if c]
+    parts = [np.lib.stride_tricks.sliding_window_view(p, WINDOW)[::STRIDE] for p in padded]
+    data = np.concatenate(parts) if parts else np.empty((0, WINDOW), dtype=np.uint8)
     owner = np.repeat(np.arange(len(raw)), counts)
-    size = np.full(len(owner), WINDOW)
+    size = np.full(len(owner), STRIDE)
     ends = np.cumsum(counts) - 1
     for k, r in enumerate(raw):
         if r:
-            size[ends[k]] = len(r) - (counts[k] - 1) * WINDOW
+            size[ends[k]] = len(r) - (counts[k] - 1) * STRIDE
     return data, owner, size
 
 
@@ -149,26 +155,32 @@ class Network:
         return names, scores
 
 
+def drawn(text: Column, windows_per_text: int, seed: Column) -> Column:
+    """Pieces of a text for training: one at a hashed place in each of equal parts of the whole text; all of a short text."""
+    n, share = F.length(text), F.ceil(F.length(text) / windows_per_text)
+    at = [k * share + F.pmod(F.xxhash64(seed, F.lit(k)), F.greatest(F.lit(1), share - WINDOW)) for k in range(windows_per_text)]
+    pieces = F.array(*[F.substring(text, (p + 1).cast("int"), F.lit(WINDOW)) for p in at])
+    return F.when(n <= WINDOW, F.array(text)).otherwise(F.filter(pieces, lambda p: p != ""))
+
+
 def trained(docs: DataFrame, most_rows: int = 4000, windows_per_text: int = 3, modulus: int = 4, remainder: int = 2) -> Network:
-    """Learns from at most ``most_rows`` documents outside the held-out fold, chosen by a hash of their id."""
+    """Learns from at most ``most_rows`` different documents outside the held-out fold, chosen by a hash, and ``windows_per_text`` places of each, drawn from its whole text."""
     known = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text", "lang").where(F.col("lang").isNotNull() & F.col("text").isNotNull() & F.col("doc_id").isNotNull())
-    usable = known.where(~fold(F.col("doc_id"), modulus, remainder))
-    head = F.substring("text", 1, 4 * WINDOW * windows_per_text)
-    rows = hash_sample(usable.select("doc_id", head.alias("text"), "lang"), most_rows).toPandas().sort_values(["doc_id", "text"], ignore_index=True)
-    return fitted(rows, windows_per_text)
-
-
-def fitted(rows: pd.DataFrame, windows_per_text: int = 3) -> Network:
-    langs = sorted(set(rows["lang"]))
-    net = Network(langs)
-    keep = [k for k, t in enumerate(rows["text"]) if _LETTER.search(t)]
-    if len(langs) and keep:
-        data, owner, size = windows([rows["text"].iloc[k] for k in keep])
-        y = np.array([langs.index(rows["lang"].iloc[k]) for k in keep])[owner]
-        rank = np.arange(len(owner)) - np.searchsorted(owner, owner)
+    usable = known.where(~fold(F.col("doc_id"), modulus, remainder)).withColumn("digest", F.xxhash64("text", "lang"))
+    usable = usable.select("doc_id", "digest", drawn(F.col("text"), windows_per_text, F.col("digest")).alias("pieces"), "lang")
+    rows = hash_sample(usable, most_rows, ("doc_id", "digest")).toPandas().sort_values(["doc_id", "digest"], ignore_index=True)
+    return fitted(rows["pieces"].tolist(), rows["lang"].tolist())
+
+
+def fitted(pieces: list[list[str]], langs: list[str]) -> Network:
+    """A network trained on the first window of each piece; ``langs`` has a language per list of pieces."""
+    net = Network(sorted(set(langs)))
+    pairs = [(p, net.langs.index(lang)) for own, lang in zip(pieces, langs, strict=True) for p in own if _LETTER.search(p)]
+    if pairs:
+        data, owner, _ = windows([p for p, _ in pairs])
+        data = data[np.searchsorted(owner, np.arange(len(pairs)))].copy()
+        y = np.array([k for _, k in pairs])
         # short and cut windows too, so that short texts are known
-        data = data[rank < windows_per_text].copy()
-        y = y[rank < windows_per_text]
         rng = np.random.default_rng(29)
         for k in np.flatnonzero(rng.random(len(y)) < 0.35):
             data[k, rng.integers(16, WINDOW) :] = 0

@@ -259,17 +259,17 @@ class Detector:
             out.append((a, b, got[0], got[1], quoted or bool(near & REPORTING)))
         return out
 
-    def features(self, text: str | None, own: int | None = None) -> list[float]:
-        """Counts of a text; ``own`` is its label while it is among the texts that ``worth`` was learned from."""
-        hits = self.spans(text)
+    def features(self, text: str | None, own: int | None = None, hits: list | None = None) -> list[float]:
+        """Counts of a text, of its ``hits`` if they are known; ``own`` is its label while it is among the texts that ``worth`` was learned from."""
+        hits = self.spans(text) if hits is None else hits
         plain = [h for h in hits if not h[4]]
         near = {(text[h[0] : h[1]].lower(), h[2], h[3]) for h in plain if h[3]}
         worth = [sum(1.0 if self.worth is None else self.worth.of(*x, own) for x in near if x[2] == e) for e in (1, 2)]
         exact = [h for h in plain if not h[3]]
         return [min(len(exact), 3) / 1.5, *(min(v, 3) / 3 for v in worth), min(len(hits) - len(plain), 3) / 3, math.log1p(len({h[2] for h in exact}))]
 
-    def score(self, texts: list[str | None]) -> np.ndarray:
-        x = np.array([self.features(t) for t in texts]).reshape(-1, 5)
+    def score(self, texts: list[str | None], hits: list[list] | None = None) -> np.ndarray:
+        x = np.array([self.features(t, None, h) for t, h in zip(texts, hits or [None] * len(texts), strict=True)]).reshape(-1, 5)
         return 1 / (1 + np.exp(-np.clip(x @ self.weights + self.bias, -40, 40)))
 
     def fit(self, texts: list[str], y: np.ndarray, steps: int = 300, prior: float = 0.01) -> None:
@@ -300,7 +300,7 @@ class Detector:
 def trained(docs: DataFrame, labels: DataFrame, most_rows: int, modulus: int, remainder: int) -> Detector:
     rows = labelled_sample(docs, labels, "toxic", ~fold(F.col("doc_id"), modulus, remainder), most_rows).select("text", "label").toPandas()
     texts, y = rows["text"].tolist(), rows["label"].to_numpy(dtype=int)
-    order = np.argsort([f"{len(t)}{t[:50]}" for t in texts], kind="stable")  # rows come in any order
+    order = sorted(range(len(texts)), key=lambda k: (len(texts[k]), texts[k], y[k]))  # rows come in any order
     texts, y = [texts[k] for k in order], y[order]
     detector = Detector(mine(texts, y) if len(texts) else {})
     if texts:
@@ -321,8 +321,8 @@ def score(docs: DataFrame, labels: DataFrame, most_rows: int = 4000, modulus: in
 
     def one(batch: pa.RecordBatch) -> pa.RecordBatch:
         texts = batch.column(1).to_pylist()
-        hits = [len(detector.spans(t)) for t in texts]
-        return pa.RecordBatch.from_arrays([batch.column(0), pa.array(detector.score(texts), pa.float64()), pa.array(hits, pa.int64())], ["doc_id", "score", "n_hits"])
+        hits = [detector.spans(t) for t in texts]
+        return pa.RecordBatch.from_arrays([batch.column(0), pa.array(detector.score(texts, hits), pa.float64()), pa.array(list(map(len, hits)), pa.int64())], ["doc_id", "score", "n_hits"])
 
     scored = map_batches(docs, one, "doc_id long, score double, n_hits long", rows=512)
     return scored.select("doc_id", fold(F.col("doc_id"), modulus, remainder).alias("held_out"), "score", (F.col("score") >= cut).cast("int").alias("predicted"), "n_hits")
