@@ -8,6 +8,23 @@ from pyspark.sql import functions as F
 from stlake.llm.common import stage
 
 
+#: Nodes with more than ``2 / MOST_HUBS`` of all edge ends, and 1,000 at least, are hubs; so there are no more hubs than this.
+MOST_HUBS = 2000
+
+
+def _with_least(edges: DataFrame, least: DataFrame, ends: int) -> DataFrame:
+    """Joins ``m`` to the edges by ``a``.
+
+    ``least``: a, m and d, the number of edges of ``a``. The edges of hubs meet a broadcast table of hubs, whose number is bounded
+    as degrees sum up to ``ends``; only the others are dealt by node.
+    """
+    bar = max(1000, ends // MOST_HUBS)
+    hubs = least.where(F.col("d") > bar).select("a", "m")
+    near = edges.join(F.broadcast(hubs), "a", "left")
+    rest = near.where(F.col("m").isNull()).drop("m").join(least.where(F.col("d") <= bar).select("a", "m"), "a")
+    return near.where(F.col("m").isNotNull()).select("a", "b", "m").unionByName(rest.select("a", "b", "m"))
+
+
 def components(edges: DataFrame, most_rounds: int = 50) -> DataFrame:
     """(node, comp) for every node of ``edges`` (a, b); comp is the least node.
 
@@ -24,10 +41,11 @@ def components(edges: DataFrame, most_rounds: int = 50) -> DataFrame:
     e = edges.where(F.col("a") != F.col("b"))
     for k in range(most_rounds):
         both = e.unionByName(e.select(F.col("b").alias("a"), F.col("a").alias("b")))
-        least = both.groupBy("a").agg(F.min("b").alias("m")).withColumn("m", F.least("a", "m"))
-        large = both.where(F.col("b") > F.col("a")).join(least, "a").select(F.col("b").alias("a"), F.col("m").alias("b")).distinct()
-        least = large.groupBy("a").agg(F.min("b").alias("m"))
-        small = large.join(least, "a").select(F.explode(F.array(F.struct("a", F.col("m").alias("b")), F.struct(F.col("b").alias("a"), F.col("m").alias("b")))).alias("x")).select("x.*")
+        degree = F.count(F.lit(1)).alias("d")
+        least = both.groupBy("a").agg(F.min("b").alias("m"), degree).withColumn("m", F.least("a", "m"))
+        large = _with_least(both.where(F.col("b") > F.col("a")), least, 2 * seen[0]).select(F.col("b").alias("a"), F.col("m").alias("b")).distinct()
+        least = large.groupBy("a").agg(F.min("b").alias("m"), degree)
+        small = _with_least(large, least, 2 * seen[0]).select(F.explode(F.array(F.struct("a", F.col("m").alias("b")), F.struct(F.col("b").alias("a"), F.col("m").alias("b")))).alias("x")).select("x.*")
         before = seen
         e, seen = _staged(small.where(F.col("a") != F.col("b")).distinct(), f"round{k}")
         if before == seen:

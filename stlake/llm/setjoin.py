@@ -22,6 +22,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
+from pyspark.sql.window import Window
 
 from stlake.llm.common import grouped, sifted, stage, tidy
 from stlake.llm.graph import components
@@ -41,8 +42,23 @@ def survival(depth: int, overlap: float = 1.0) -> float:
     return q
 
 
-def runs_for(recall: float, depth: int) -> int:
-    return math.ceil(math.log(1 - recall) / math.log(1 - survival(depth)))
+def recognised(runs: int, tau: float, least: float) -> float:
+    """Chance that of the tokens that the larger set took (about ``runs / tau``) a share of ``least`` is common, where a share ``tau`` of all its tokens is."""
+    mean, kept = runs / tau, 0.0
+    for k in range(1, int(4 * mean) + 20):
+        chance = math.exp(-mean + k * math.log(mean) - math.lgamma(k + 1))
+        kept += chance * sum(math.comb(k, j) * tau**j * (1 - tau) ** (k - j) for j in range(math.ceil(least * k - 1e-9), k + 1))
+    return kept
+
+
+def runs_for(recall: float, depth: int, tau: float = 0.8, least: float = 0.42) -> int:
+    """Runs after which a pair at the threshold has shared a bucket and been recognised there with the chance ``recall``."""
+    runs = 1
+    while (1 - (1 - survival(depth)) ** runs) * recognised(runs, tau, least) < recall:
+        runs += 1
+        if runs > 200:
+            raise ValueError("no number of runs reaches the recall at this share")
+    return runs
 
 
 def set_id(s: np.ndarray) -> bytes | None:
@@ -60,6 +76,14 @@ def picks(s: np.ndarray, seeds: np.ndarray, lam: float) -> np.ndarray:
     return np.concatenate(out) if out else np.empty(0, dtype=np.uint64)
 
 
+#: Two hashes of id and text, by which a text is found again however many rows share its id.
+_KEYS = ("k1", "k2")
+
+
+def _keyed(docs: DataFrame) -> DataFrame:
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text", F.xxhash64("doc_id", "text").alias("k1"), F.xxhash64("text", "doc_id").alias("k2"))
+
+
 def _signatures(docs: DataFrame, sets_of: Callable[[list[str]], list[np.ndarray]], runs: int, lam: float) -> DataFrame:
     seeds = seeded(runs, 101)
 
@@ -70,14 +94,16 @@ def _signatures(docs: DataFrame, sets_of: Callable[[list[str]], list[np.ndarray]
                 sets = sets_of([t or "" for t in part.column(1).to_pylist()])
                 cols = [
                     part.column(0),
+                    part.column(2),
+                    part.column(3),
                     pa.array([set_id(s) for s in sets], pa.binary()),
                     pa.array([len(s) for s in sets], pa.int64()),
                     pa.array([picks(s, seeds, lam).view(np.int64) for s in sets], pa.list_(pa.int64())),
                 ]
-                yield pa.RecordBatch.from_arrays(cols, ["doc_id", "set_id", "n", "picks"])
+                yield pa.RecordBatch.from_arrays(cols, ["doc_id", "k1", "k2", "set_id", "n", "picks"])
         tidy()
 
-    return docs.mapInArrow(run, "doc_id long, set_id binary, n long, picks array<long>")
+    return docs.mapInArrow(run, "doc_id long, k1 long, k2 long, set_id binary, n long, picks array<long>")
 
 
 def _least(adjacent: np.ndarray) -> np.ndarray:
@@ -161,7 +187,7 @@ def _counted(rows: DataFrame) -> DataFrame:
 
 def _deeper(hot: DataFrame, reps: DataFrame, docs: DataFrame, sets_of, lam: float, level: int) -> DataFrame:
     """Splits hot buckets: each of their sets samples tokens anew along its path."""
-    paths = stage(hot.groupBy("set_id").agg(F.collect_list("key").alias("paths")).join(reps.select("set_id", "_doc"), "set_id"), "paths")
+    paths = stage(hot.groupBy("set_id").agg(F.collect_list("key").alias("paths")).join(reps.select("set_id", *_KEYS), "set_id"), "paths")
     salt = seeded(level + 1, 977)[level]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -183,9 +209,10 @@ def _deeper(hot: DataFrame, reps: DataFrame, docs: DataFrame, sets_of, lam: floa
 
 
 def _with_text(rows: DataFrame, docs: DataFrame) -> DataFrame:
-    """Joins the texts of ``rows.doc_id``; ids that repeat bring texts of other sets, which the caller tells by their id."""
-    wanted = sifted(docs.where(F.col("text").isNotNull()), "doc_id", rows.select("_doc")).where("_maybe").drop("_maybe")
-    return rows.join(wanted, F.expr("_doc <=> doc_id"))  # `_doc` is the rows' name for it
+    """Joins the texts of the rows' keys, one of each. Only texts that may be asked for are shuffled, and equal ones are merged before."""
+    asked = rows.select(F.col("k1").alias("_k1"))
+    wanted = sifted(docs.where(F.col("text").isNotNull()).select(*_KEYS, "text"), "k1", asked).where("_maybe").drop("_maybe")
+    return rows.join(wanted.dropDuplicates(list(_KEYS)), list(_KEYS))
 
 
 def candidate_components(docs: DataFrame, reps: DataFrame, sets_of, lam: float, runs_depth: int, most: int, least: float) -> DataFrame:
@@ -259,11 +286,26 @@ def _verify(tau: float):
 
 
 def exact_links(docs: DataFrame, reps: DataFrame, cand: DataFrame, sets_of, tau: float, block: int) -> DataFrame:
-    """(set_id, links, label) of the sets with links: exact counts, and the least set of their class."""
+    """(set_id, links, label) of the sets with links: exact counts, and the least set of their class.
+
+    A component of at most ``block`` sets is compared at once. In a larger one sets are dealt by size into ranges whose ends are
+    ``1 / tau`` apart, and ranges into blocks; sets can only be similar to those of their own and the neighbouring ranges,
+    so only such blocks meet.
+    """
     sizes = cand.groupBy("comp").agg(F.count(F.lit(1)).alias("m"))
-    members = cand.join(sizes, "comp").select(F.col("node").alias("set_id"), "comp", F.ceil(F.col("m") / block).cast("int").alias("parts"))
-    members = members.join(reps.select("set_id", F.col("doc_id"), "copies"), "set_id")
-    members = members.withColumn("block", F.pmod(F.xxhash64("set_id"), F.col("parts")).cast("int"))
+    size_range = F.floor(F.log(F.col("n").cast("double")) / math.log(1 / tau) + 1e-9).cast("int")
+    members = cand.join(sizes, "comp").join(reps.select("set_id", *_KEYS, "copies", "n").withColumnRenamed("set_id", "node"), "node")
+    members = members.select(F.col("node").alias("set_id"), "comp", F.when(F.col("m") > block, size_range).otherwise(-2).alias("r"), *_KEYS, "copies")
+    members = stage(members, "members")
+    parts = members.groupBy("comp", "r").agg(F.ceil(F.count(F.lit(1)) / block).cast("int").alias("parts"))
+    w = Window.partitionBy("comp").orderBy("r")  # a row per range of sizes
+    near = lambda step: F.when(F.lead("r", step).over(w) == F.col("r") + step, F.lead("parts", step).over(w)).otherwise(0)
+    parts = parts.select("comp", "r", "parts", near(-1).alias("below"), near(1).alias("above"))
+    first = lambda r: (r + 2).cast("long") * (1 << 32)
+    members = members.join(parts, ["comp", "r"]).withColumn("block", first(F.col("r")) + F.pmod(F.xxhash64("set_id"), F.col("parts")))
+    blocks = lambda step, n: F.when(n > 0, F.transform(F.sequence(F.lit(0), n - 1), lambda k: first(F.col("r") + step) + k)).otherwise(F.array().cast("array<bigint>"))
+    others = F.concat(blocks(-1, F.col("below")), blocks(0, F.col("parts")), blocks(1, F.col("above")))
+    members = members.select("set_id", "comp", others.alias("others"), "block", "copies", *_KEYS)
 
     def expand(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -272,14 +314,13 @@ def exact_links(docs: DataFrame, reps: DataFrame, cand: DataFrame, sets_of, tau:
                 want = part.column(1).to_pylist()
                 sets = sets_of([t or "" for t in part.column(0).to_pylist()])
                 good = pa.array([set_id(s) == w for s, w in zip(sets, want, strict=True)], pa.bool_())
-                t = pa.RecordBatch.from_arrays([*[part.column(k) for k in range(1, 6)], pa.array([s.view(np.int64) for s in sets], pa.list_(pa.int64()))], ["set_id", "comp", "parts", "block", "copies", "shingles"])
+                t = pa.RecordBatch.from_arrays([*[part.column(k) for k in range(1, 6)], pa.array([s.view(np.int64) for s in sets], pa.list_(pa.int64()))], ["set_id", "comp", "others", "block", "copies", "shingles"])
                 yield t.filter(good)
         tidy()
 
-    members = stage(members.withColumnRenamed("doc_id", "_doc"), "members")
-    rows = _with_text(members, docs).select("text", "set_id", "comp", "parts", "block", "copies")
-    rows = rows.mapInArrow(expand, "set_id binary, comp binary, parts int, block int, copies long, shingles array<long>")
-    rows = rows.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)))
+    rows = _with_text(members, docs).select("text", "set_id", "comp", "others", "block", "copies")
+    rows = rows.mapInArrow(expand, "set_id binary, comp binary, others array<long>, block long, copies long, shingles array<long>")
+    rows = rows.withColumn("other", F.explode("others"))
     rows = rows.select("comp", F.least("block", "other").alias("p"), F.greatest("block", "other").alias("q"), "set_id", "block", "copies", "shingles")
     found = rows.repartition("comp", "p", "q").sortWithinPartitions("comp", "p", "q").mapInArrow(_verify(tau), "set_id binary, links long, peer binary")
     found = stage(found, "links")
@@ -311,14 +352,14 @@ def near_classes(
 
 def _classed(docs: DataFrame, sets_of: Callable[[list[str]], list[np.ndarray]], tau: float, recall: float, depth: int, most: int, block: int, least: float) -> DataFrame:
     """``near_classes`` with each row's ``set_id`` and whether it ``stays``: has the set and id that head its class, or no words."""
-    docs = docs.select(F.col("doc_id").cast("long"), "text")
+    docs = _keyed(docs)
     lam = tau  # overlap by the larger set is at least the Jaccard similarity
-    sig = stage(_signatures(docs, sets_of, runs_for(recall, depth), lam), "signatures")
+    sig = stage(_signatures(docs, sets_of, runs_for(recall, depth, tau, least), lam), "signatures")
     reps = stage(
-        sig.where(F.col("set_id").isNotNull()).groupBy("set_id").agg(F.min("doc_id").alias("doc_id"), F.count(F.lit(1)).alias("copies"), F.first("n").alias("n"), F.first("picks").alias("picks")),
+        sig.where(F.col("set_id").isNotNull()).groupBy("set_id").agg(F.min("doc_id").alias("doc_id"), F.min(F.struct(*_KEYS)).alias("_k"), F.count(F.lit(1)).alias("copies"), F.first("n").alias("n"), F.first("picks").alias("picks")).select("set_id", "doc_id", "_k.*", "copies", "n", "picks"),
         "sets",
     )
-    cand = stage(candidate_components(docs, reps.withColumnRenamed("doc_id", "_doc"), sets_of, lam, depth, most, least), "candidates")
+    cand = stage(candidate_components(docs, reps, sets_of, lam, depth, most, least), "candidates")
     links = stage(exact_links(docs, reps, cand, sets_of, tau, block), "exact")
     named = reps.select("set_id", "doc_id", "copies").join(links, "set_id", "left").withColumn("label", F.coalesce("label", "set_id"))
     heads = named.groupBy("label").agg(F.min(F.struct(F.isnull("doc_id").alias("none"), "doc_id", "set_id")).alias("head"))

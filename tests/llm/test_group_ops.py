@@ -68,12 +68,43 @@ def test_near_classes_equal_brute_force(docs_of, options):
     assert got == brute(rows)
 
 
+def test_recall_on_the_documents(spark):
+    """Linked pairs of 1,000 given documents by brute force; every row's class and links are those of all pairs."""
+    rows = [tuple(r) for r in spark.read.parquet("/root/testdata/sf0.01/documents.parquet").select("doc_id", "text").collect()]
+    got = Counter(map(tuple, setjoin.near_classes(spark.read.parquet("/root/testdata/sf0.01/documents.parquet")).collect()))
+    want = brute(rows)
+    found, linked = (sum(n * c for (_, _, n), c in x.items()) for x in (got & want, want))
+    assert linked > 100 and found >= 0.9 * linked
+    assert got == want
+
+
+def test_many_rows_under_one_id(docs_of):
+    """Ids that say nothing: texts are found by their own hash, and equal ones are merged before they are joined."""
+    rows = [(i, t) for i in (7, None) for t in [*family(11, 40, 60, 2), *family(12, 40, 60, 1), *["one text many times over and over"] * 50]]
+    assert Counter(map(tuple, setjoin.near_classes(docs_of(rows), most=16, block=9).collect())) == brute(rows)
+
+
+def test_large_components_meet_by_size_only(docs_of):
+    """A chain of growing texts: one component over many ranges of sizes, in blocks."""
+    w = [f"w{k}" for k in range(700)]
+    rows = [(k, " ".join(w[: 20 + k * 4])) for k in range(160)]
+    assert Counter(map(tuple, setjoin.near_classes(docs_of(rows), block=10).collect())) == brute(rows)
+
+
+def test_one_of_each_of_odd_tables(docs_of):
+    assert setjoin.one_of_each(docs_of([]).limit(0)).count() == 0
+    rows = [(None, "a few words of one text"), (None, "a few words of one text"), (None, None), (3, None), (3, "a few words of one text")]
+    kept = setjoin.one_of_each(docs_of(rows))
+    assert kept.columns == docs_of(rows).columns and Counter((r["doc_id"], r["text"]) for r in kept.collect()) == Counter([(3, "a few words of one text"), (3, None), (None, None)])
+
+
 def test_near_classes_of_nothing(docs_of):
     assert setjoin.near_classes(docs_of([]).limit(0)).count() == 0
 
 
 def test_runs_reach_the_recall():
-    assert setjoin.runs_for(0.9999, 1) < setjoin.runs_for(0.9999, 3) <= 20
+    runs = setjoin.runs_for(0.9999, 3)
+    assert setjoin.runs_for(0.9999, 1) < runs and setjoin.recognised(runs, 0.8, 0.42) * (1 - (1 - setjoin.survival(3)) ** runs) >= 0.9999
     rng = np.random.default_rng(4)
     from stlake.llm.kernels import seeded
 
@@ -99,6 +130,14 @@ def test_components(spark):
     assert graph.components(spark.createDataFrame([], "a long, b long")).count() == 0
 
 
+def test_components_with_hubs(spark):
+    """Stars of more edges than a hub's bound, at their least, a middle and their greatest node, tied by single edges."""
+    edges = [(0, k) for k in range(10, 3010)] + [(5000, k) for k in range(4000, 6500) if k != 5000] + [(20_000, k) for k in range(10_000, 13_000)] + [(3009, 4000), (30_000, 30_001)]
+    got = {r["node"]: r["comp"] for r in graph.components(spark.createDataFrame(edges, "a long, b long")).collect()}
+    one = {0, *range(10, 3010), *range(4000, 6500)}
+    assert got == {**{k: 0 for k in one}, **{k: 10_000 for k in (20_000, *range(10_000, 13_000))}, 30_000: 30_000, 30_001: 30_000}
+
+
 def check_packing(rows, docs):
     tok = Tokenizer.from_file(BYTE_BPE)
     want = []
