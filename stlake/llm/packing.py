@@ -1,15 +1,17 @@
 """Best-fit packing by a grouping genetic algorithm on islands.
 
-Items are dealt by hash into groups of bounded size. For each group several
+Items are dealt by row into groups of bounded size. For each group several
 islands evolve packings of its lengths: the population starts from best-fit
 decreasing and shuffled best fits; crossover injects whole well-filled bins of one parent into
-another, drops the bins that then hold an item twice, and best-fits what was displaced.
+another, drops the bins that then hold an item twice, and places what was displaced: in exchange for shorter
+items where that fills a bin, else by best fit.
 Between epochs each island receives its neighbour's elite. An island rests as
 soon as it meets the lower bound, the summed lengths over the capacity.
 """
 
 from __future__ import annotations
 
+import bisect
 import random
 import zlib
 
@@ -108,42 +110,62 @@ def fitness(packing: list[list[int]], lengths: list[int], capacity: int) -> floa
     return sum((sum(map(lengths.__getitem__, b)) / capacity) ** 2 for b in packing) / max(1, len(packing))
 
 
+def settle(kept: list[list[int]], displaced: list[int], lengths: list[int], capacity: int) -> list[list[int]]:
+    """A packing of the kept bins and the displaced items.
+
+    First a bin with room gives an item for the longest displaced one that fits in its place, if that is longer: bins become
+    fuller, and shorter items are left, which are easier to place. Then the rest is best-fitted, longest first.
+    """
+    loose = sorted((lengths[i], i) for i in displaced)
+    bins = Bins(capacity)
+    for x in kept:
+        room = capacity - sum(map(lengths.__getitem__, x))
+        x = list(x)
+        if room and loose:
+            for k, i in enumerate(x):
+                at = bisect.bisect_right(loose, (lengths[i] + room, len(lengths))) - 1
+                if at >= 0 and loose[at][0] > lengths[i]:
+                    longer, j = loose.pop(at)
+                    room -= longer - lengths[i]
+                    x[k] = j
+                    bisect.insort(loose, (lengths[i], i))
+                    if not room:
+                        break
+        bins.open(x, capacity - room)
+    return best_fit([i for _, i in reversed(loose)], lengths, capacity, bins)
+
+
 def cross(a: list[list[int]], b: list[list[int]], lengths: list[int], capacity: int, rng: random.Random) -> list[list[int]]:
-    """Child of two packings: some of a's best-filled bins whole, b's bins free of their items, the rest best-fitted."""
+    """Child of two packings: some of a's best-filled bins whole, b's bins free of their items, the rest displaced and placed anew."""
     ranked = sorted(range(len(a)), key=lambda k: -sum(map(lengths.__getitem__, a[k])))
     ranked = ranked[: max(1, len(ranked) // 2)]
     chosen = [a[k] for k in ranked if rng.random() < 0.7] or [a[ranked[0]]]
     taken = {i for x in chosen for i in x}
-    bins, displaced = Bins(capacity), []
-    for x in chosen:
-        bins.open(list(x), sum(map(lengths.__getitem__, x)))
+    displaced, kept = [], list(chosen)
     for x in b:
         if taken.isdisjoint(x):
-            bins.open(list(x), sum(map(lengths.__getitem__, x)))
+            kept.append(x)
         else:
             displaced += [i for i in x if i not in taken]
-    displaced.sort(key=lambda i: -lengths[i])
-    return best_fit(displaced, lengths, capacity, bins)
+    return settle(kept, displaced, lengths, capacity)
 
 
 def mutate(a: list[list[int]], lengths: list[int], capacity: int, rng: random.Random) -> list[list[int]]:
-    """Empties the worst-filled bins and some others, and best-fits their items."""
+    """Empties the worst-filled bins and some others, and places their items anew."""
     ranked = sorted(range(len(a)), key=lambda k: sum(map(lengths.__getitem__, a[k])))
     drop = set(ranked[: max(2, len(a) // 50)]) | set(rng.sample(range(len(a)), max(1, len(a) // 50)))
-    bins, displaced = Bins(capacity), []
-    for k, x in enumerate(a):
-        if k in drop:
-            displaced += x
-        else:
-            bins.open(list(x), sum(map(lengths.__getitem__, x)))
-    displaced.sort(key=lambda i: -lengths[i])
-    return best_fit(displaced, lengths, capacity, bins)
+    return settle([x for k, x in enumerate(a) if k not in drop], [i for k in sorted(drop) for i in a[k]], lengths, capacity)
+
 
+def evolve(
+    lengths: list[int], capacity: int, seed: int, guests: list[list[list[int]]], population: int = 6, generations: int = 30, patience: int = 6, crossing: bool = True
+) -> tuple[list[list[int]], int]:
+    """The best packing that one island finds in one epoch, and the generations it took; ``guests`` join its first population.
 
-def evolve(lengths: list[int], capacity: int, seed: int, guests: list[list[list[int]]], population: int = 3, generations: int = 4) -> list[list[int]]:
-    """The best packing that one island finds in one epoch; ``guests`` join its first population."""
+    It ends at the lower bound, after ``patience`` generations without a better packing, or after ``generations``.
+    """
     if not lengths:
-        return []
+        return [], 0
     rng = random.Random(seed)
     least = -(-sum(lengths) // capacity)
     key = lambda p: (len(p), -fitness(p, lengths, capacity))
@@ -153,15 +175,16 @@ def evolve(lengths: list[int], capacity: int, seed: int, guests: list[list[list[
         shuffled = sorted(order, key=lambda i: -lengths[i] * rng.uniform(0.8, 1.25))
         people.append(best_fit(shuffled, lengths, capacity))
     people.sort(key=key)
-    for _ in range(generations):
-        if len(people[0]) <= least:
-            break
+    ran, stale = 0, 0
+    while ran < generations and stale < patience and len(people[0]) > least:
         children = []
         for k in range(len(people)):
             a, b = (people[0], people[k]) if k else (people[-1], people[0])
-            children.append(mutate(cross(a, b, lengths, capacity, rng), lengths, capacity, rng))
+            children.append(mutate(cross(a, b, lengths, capacity, rng) if crossing else people[k], lengths, capacity, rng))
+        before = len(people[0])
         people = sorted([*people, *children], key=key)[:population]
-    return people[0]
+        ran, stale = ran + 1, 0 if len(people[0]) < before else stale + 1
+    return people[0], ran
 
 
 def _coded(packing: list[list[int]]) -> tuple[list[int], list[int]]:
@@ -176,25 +199,27 @@ def _decoded(items: list[int], sizes: list[int]) -> list[list[int]]:
     return out
 
 
-def pack(made: DataFrame, capacity: int = CAPACITY, group_rows: int = 12_000, islands: int = 2, epochs: int = 2) -> DataFrame:
-    """Places every piece; adds ``sequence_id`` and ``offset``.
+def pack(made: DataFrame, capacity: int = CAPACITY, group_rows: int = 3_000, islands: int = 3, epochs: int = 3) -> DataFrame:
+    """Places every piece; adds ``sequence_id``, ``offset``, and of its group ``generations`` (run on all islands) and ``bins_saved`` (against best-fit decreasing).
 
-    ``made``: rows of ``pieces`` (lengths 1 to ``capacity``). Groups hold about ``group_rows``
-    rows each, whatever the table's size; a group wastes less than one bin by being apart.
-    Equal lengths are interchangeable, so islands see sorted lengths only. An empty table gives no rows.
+    ``made``: rows of ``pieces`` (lengths 1 to ``capacity``). Rows are dealt by their place in the staged table, so that repeated
+    ones are spread, into groups of about ``group_rows``, whatever the table's size; a group wastes less than one bin by being apart.
+    Equal lengths are interchangeable, so islands see sorted lengths only. Where best-fit decreasing meets the lower bound
+    nothing is left to evolve. An empty table gives no rows.
     """
-    made = stage(made, "pieces")
+    made = stage(made.withColumn("_row", F.monotonically_increasing_id()), "pieces")
     n = made.count()
     groups = max(1, -(-n // group_rows))
-    dealt = made.withColumn("grp", F.pmod(F.xxhash64("doc_id", "piece", "ids_crc32", "length"), F.lit(groups)).cast("int"))
+    dealt = made.withColumn("grp", F.pmod(F.xxhash64("_row"), F.lit(groups)).cast("int"))
+    none = F.array().cast("array<int>")
     state = (
         dealt.where(F.col("length") < capacity)
         .groupBy("grp")
         .agg(F.array_sort(F.collect_list(F.col("length").cast("int"))).alias("lengths"))
         .select("grp", F.explode(F.sequence(F.lit(0), F.lit(islands - 1))).alias("island"), "lengths")
-        .withColumns({"items": F.array().cast("array<int>"), "sizes": F.array().cast("array<int>"), "guest_items": F.array().cast("array<int>"), "guest_sizes": F.array().cast("array<int>")})
+        .withColumns({"items": none, "sizes": none, "ran": F.lit(0), "guest_items": none, "guest_sizes": none})
     )
-    keep = "grp int, island int, lengths array<int>, items array<int>, sizes array<int>, fit double"
+    keep = "grp int, island int, lengths array<int>, items array<int>, sizes array<int>, ran int, fit double, first int"
 
     def epoch(k: int):
         def run(frames):
@@ -203,25 +228,29 @@ def pack(made: DataFrame, capacity: int = CAPACITY, group_rows: int = 12_000, is
                 for r in f.itertuples(index=False):
                     lengths = list(map(int, r.lengths))
                     own = [_decoded(i, s) for i, s in ((r.items, r.sizes), (r.guest_items, r.guest_sizes)) if len(s)]
-                    best = evolve(lengths, capacity, 1_000_003 * k + 8_191 * r.grp + r.island, own)
-                    rows.append((r.grp, r.island, lengths, *_coded(best), fitness(best, lengths, capacity)))
-                yield pd.DataFrame(rows, columns=["grp", "island", "lengths", "items", "sizes", "fit"])
+                    best, ran = evolve(lengths, capacity, 1_000_003 * k + 8_191 * r.grp + r.island, own)
+                    first = len(best_fit(range(len(lengths) - 1, -1, -1), lengths, capacity)) if r.ran + ran else len(best)
+                    rows.append((r.grp, r.island, lengths, *_coded(best), r.ran + ran, fitness(best, lengths, capacity), first))
+                yield pd.DataFrame(rows, columns=["grp", "island", "lengths", "items", "sizes", "ran", "fit", "first"])
             tidy()
 
         return run
 
     for k in range(epochs):
         state = stage(state.repartition(max(1, groups * islands), "grp", "island").mapInPandas(epoch(k), keep), f"epoch{k}")
+        if k + 1 == epochs or state.where(F.col("ran") > 0).isEmpty():
+            break  # at the bound everywhere
         elites = state.select("grp", F.pmod(F.col("island") + 1, F.lit(islands)).alias("island"), F.col("items").alias("guest_items"), F.col("sizes").alias("guest_sizes"))
-        if k + 1 < epochs:
-            state = state.drop("fit").join(elites, ["grp", "island"])
-    best = state.groupBy("grp").agg(F.min_by(F.struct("items", "sizes"), F.struct(F.size("sizes"), -F.col("fit"), F.col("island"))).alias("b")).select("grp", "b.*")
+        state = state.drop("fit", "first").join(elites, ["grp", "island"])
+    rank = F.struct(F.size("sizes"), -F.col("fit"), F.col("island"))
+    best = state.groupBy("grp").agg(F.min_by(F.struct("items", "sizes", "first"), rank).alias("b"), F.sum("ran").alias("ran")).select("grp", "b.*", "ran")
 
     def place(rows: pd.DataFrame, found: pd.DataFrame) -> pd.DataFrame:
-        rows = rows.sort_values(["length", "doc_id", "piece", "ids_crc32"], kind="stable", ignore_index=True)
+        rows = rows.sort_values(["length", "doc_id", "piece", "_row"], kind="stable", ignore_index=True)
         n_short = int((rows["length"] < capacity).sum())
         bin_of, offset = np.arange(len(rows)), np.zeros(len(rows), dtype=np.int64)
         lengths = rows["length"].to_numpy()
+        rows["generations"], rows["bins_saved"] = 0, 0
         if n_short:
             sizes = np.asarray(found["sizes"].iloc[0])
             items = np.asarray(found["items"].iloc[0])
@@ -230,11 +259,12 @@ def pack(made: DataFrame, capacity: int = CAPACITY, group_rows: int = 12_000, is
             first = np.cumsum(sizes) - sizes
             offset[items] = run - np.repeat(run[first], sizes)
             bin_of[n_short:] = len(sizes) + np.arange(len(rows) - n_short)
+            rows["generations"], rows["bins_saved"] = found["ran"].iloc[0], found["first"].iloc[0] - len(sizes)
         rows["sequence_id"] = rows["grp"].astype("int64") * (1 << 32) + bin_of
         rows["offset"] = offset
-        return rows[["doc_id", "piece", "start", "length", "ids_crc32", "sequence_id", "offset"]]
+        return rows[["doc_id", "piece", "start", "length", "ids_crc32", "sequence_id", "offset", "generations", "bins_saved"]]
 
-    return dealt.groupBy("grp").cogroup(best.groupBy("grp")).applyInPandas(place, f"{PIECES}, sequence_id long, offset long")
+    return dealt.groupBy("grp").cogroup(best.groupBy("grp")).applyInPandas(place, f"{PIECES}, sequence_id long, offset long, generations long, bins_saved long")
 
 
 def packed(docs: DataFrame, path: str) -> DataFrame:

@@ -180,6 +180,41 @@ def test_groups_are_packed_apart(spark):
     assert got.sequence_id.nunique() <= 1.08 * got.length.sum() / 2048
 
 
+def test_repeated_rows_are_spread_over_groups(spark):
+    made = spark.createDataFrame([(7, 0, 0, 700, 5)] * 2000, packing.PIECES)
+    got = packing.pack(made, group_rows=100).toPandas()
+    assert (got.sequence_id // (1 << 32)).value_counts().max() < 200 and got.groupby("sequence_id").length.sum().max() <= 2048
+
+
+def hard(seed, n=400):
+    """Lengths of two to four a bin, for which best-fit decreasing wastes much."""
+    return sorted(map(int, np.random.default_rng(seed).integers(400, 1100, n)))
+
+
+def test_packing_of_hard_lengths_beats_best_fit(spark):
+    lengths = hard(0, 1500)
+    made = spark.createDataFrame([(k, 0, 0, n, k) for k, n in enumerate(lengths)], packing.PIECES)
+    got = packing.pack(made, group_rows=1500).toPandas()
+    first = len(packing.best_fit(range(1499, -1, -1), lengths, 2048))
+    assert got.generations.min() > 0 and got.bins_saved.unique().tolist() == [first - got.sequence_id.nunique()]
+    assert got.sequence_id.nunique() <= first - 10 and got.groupby("sequence_id").length.sum().max() <= 2048
+
+
+def test_crossover_and_migration_lower_the_count():
+    """Sums over several hard sets: with crossover fewer bins than without, with the neighbours' elites fewer than alone."""
+
+    def islands(lengths, migrate, crossing=True):
+        best = [[], [], []]
+        for k in range(3):
+            guests = [[*([best[i]] if k else []), *([best[i - 1]] if k and migrate else [])] for i in range(3)]
+            best = [packing.evolve(lengths, 2048, 1000 * k + i, guests[i], crossing=crossing)[0] for i in range(3)]
+        return [len(b) for b in best]
+
+    sets = [hard(seed) for seed in range(1, 9)]
+    both, alone, uncrossed = (sum(sum(islands(s, *how)) for s in sets) for how in ((True,), (False,), (True, False)))
+    assert both < alone and both < uncrossed
+
+
 def test_crossover_keeps_every_item_once():
     import random
 
