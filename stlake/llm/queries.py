@@ -23,6 +23,16 @@ def op3_url_filters(spark: SparkSession, sf_dir: str) -> DataFrame:
     return urls.judge(table(spark, sf_dir, "pages"))
 
 
+def url_aliases_planted(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The verdicts where every page has an alias tag; the given pages have none."""
+    return urls.judge(urls.planted(table(spark, sf_dir, "pages")))
+
+
+def spot_classes(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Classes of alike fingerprints over all documents: partition by size, pruned Jaccard."""
+    return spotsigs.alike(table(spark, sf_dir, "documents"), 0.8)
+
+
 def op4_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return wordpiece.count(table(spark, sf_dir, "documents"), _tokenizer_assets.path("word_bpe_49k.json"))
 
@@ -63,9 +73,11 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         op8_quality_rules,
         op9_language_id,
         op10_spot_fingerprints,
+        url_aliases_planted,
+        spot_classes,
     ]
     return {f.__name__: f for f in found}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op3_url_filters": urls.oracle(), "op8_quality_rules": rules.oracle()}
+    return {"op3_url_filters": urls.oracle(), "url_aliases_planted": urls.planted_oracle(), "op8_quality_rules": rules.oracle()}

@@ -256,6 +256,49 @@ def test_fingerprints_of_odd_rows(docs_of):
     assert len(spotsigs.against_next(docs_of(tied), 3).collect()) == 4
 
 
+def spots_by_hand(text):
+    """Chains of an anchor and the next three other words, by a plain loop over the words."""
+    words = [w.lower() if w.isascii() else "".join(c.lower() if c.isascii() else c for c in w) for w in re.split(r"[\x00-\x7f](?<![0-9A-Za-z])(?<![\x00-\x08\x0e-\x1f\x7f])", text) if w]
+    anchors, out = set(spotsigs.ANCHORS), set()
+    for k, w in enumerate(words):
+        chain = [x for x in words[k + 1 :] if x not in anchors][: spotsigs.CHAIN]
+        if w in anchors and chain:
+            out.add((w, *chain))
+    if not out:
+        out = {tuple(words[k : k + 1 + spotsigs.CHAIN]) for k in range(len(words))}
+    return out
+
+
+def test_spots_equal_those_by_hand(spark, sf_dir):
+    """Fingerprints are equal where the chains are, and their likeness is that of the chains."""
+    texts = [r["text"] for r in spark.read.parquet(f"{sf_dir}/documents.parquet").orderBy("doc_id").collect()] + ["the cat", "of the", "plain words", "", "The  CAT, of: Rome - the end"]
+    made, hand = spotsigs.spots(texts), [spots_by_hand(t) for t in texts]
+    assert [len(m) for m in made] == [len(h) for h in hand]
+    pairs = [(a, b) for a in range(len(texts)) for b in (a + 1, a + 7) if b < len(texts)]
+    for a, b in pairs:
+        if hand[a] and hand[b]:
+            assert spotsigs.likeness(made[a], made[b]) == pytest.approx(len(hand[a] & hand[b]) / len(hand[a] | hand[b]))
+
+
+def test_spot_classes_of_a_table(spark, sf_dir):
+    """All pairs of the table's texts, by hand-made chains."""
+    rows = [(r["doc_id"], r["text"]) for r in spark.read.parquet(f"{sf_dir}/documents.parquet").orderBy("doc_id").collect()]
+    hand, head = [spots_by_hand(t) for _, t in rows], list(range(len(rows)))
+    for b in range(len(rows)):
+        for a in range(b):
+            if hand[a] and head[a] != head[b] and len(hand[a] & hand[b]) >= 0.8 * len(hand[a] | hand[b]):
+                low, high = sorted((head[a], head[b]))
+                head = [low if h == high else h for h in head]
+    got = {r["doc_id"]: r["class_id"] for r in queries.spot_classes(spark, sf_dir).collect()}
+    assert got == {i: rows[h][0] for (i, _), h in zip(rows, head, strict=True)}
+
+
+def test_alike_of_odd_rows(docs_of):
+    assert spotsigs.alike(docs_of([]).limit(0)).count() == 0
+    rows = [(1, "the cat of rome is here"), (1, "the cat of rome is here"), (2, "the cat of rome is here"), (None, "the cat of rome is here"), (3, None), (4, None)]
+    assert Counter(map(tuple, spotsigs.alike(docs_of(rows)).collect())) == Counter({(1, 1): 2, (2, 1): 1, (None, 1): 1, (3, 3): 1, (4, 4): 1})
+
+
 @pytest.mark.parametrize("most", [256, 3])
 def test_alike_equals_brute_force(docs_of, most):
     rng = np.random.default_rng(2)

@@ -218,6 +218,63 @@ def test_blocks_spread_and_allows_prevail(spark):
     assert urls.judge(pages.limit(0)).count() == 0
 
 
+@pytest.mark.parametrize(
+    "tag, want",
+    [
+        ('<link rel="nofollow canonical" href="../z">', "http://h.org/a/z"),
+        ("<link href=y.html rel=canonical>", "http://h.org/a/b/y.html"),
+        ('<link title="1 > 0" rel="canonical" href="/y?p=1&amp;q=2#top">', "http://h.org/y?p=1&q=2#top"),
+        ('<meta content="5;URL=\'//o.net/x\'" http-equiv=Refresh>', "http://o.net/x"),
+        ('<meta property="og:url" content="?id=3">', "http://h.org/a/b/c?id=3"),
+        ('<link rel="canonical" href="./../../../k/.">', "http://h.org/k/"),
+        ('<!-- <link rel="canonical" href="/no"> --><p>', None),
+        ('<script>"<link rel=canonical href=/no>"</script>', None),
+        ('<link rel="canonical" href="#top"><link rel="canonical" href="mailto:x@y.z"><link rel="canonical">', None),
+        ('<link rel="canonical-not" href="/no"><linker rel=canonical href="/no"><meta content="/no">', None),
+        ('<link rel="canonical" href="/unclosed', None),
+    ],
+)
+def test_alias_targets(spark, tag, want):
+    """Each form alone, in the operator and in its SQL: the page is blocked with the page that it names."""
+    url = "http://h.org/a/b/c?d=1"
+    found = [full for t in urls.targets(tag) if (full := urls.resolved(url, t))]
+    assert found == ([] if want is None else [want])
+    other = want or "http://h.org/no"
+    rules = (("block", "block.org", "/"),)
+    rows = [(1, url, tag), (2, other, '<link rel="canonical" href="https://block.org/q">'), (3, "http://h.org/no", '<link rel="canonical" href="https://block.org/q">')]
+    pages = spark.createDataFrame(rows if want else rows[::2], "page_id long, url string, html string")
+    got = urls.judge(pages, rules)
+    assert {r["page_id"]: r["verdict"] for r in got.collect()}[1] == ("allow" if want is None else "block")
+    con = duckdb.connect()
+    con.register("pages", pages.toPandas())
+    assert_same(got, urls.oracle(rules), con)
+
+
+def test_url_filters_of_odd_rows(spark):
+    """Repeated rows, a very long page, clashing columns, colliding hashes' way by strings."""
+    from pyspark.sql import functions as F
+
+    long = "<p>" * 200_000 + "<link " + "a=b " * 50_000 + 'rel="canonical" href="https://a.example.com/en/x">'
+    rows = [(1, "https://m.org/1", long), (2, "https://m.org/2", None), (2, "https://m.org/2", None), (None, None, None), (3, "http://x y/<", "<link rel=canonical href='::'>" * 3)]
+    pages = spark.createDataFrame(rows, "page_id long, url string, html string")
+    for c in ("key", "rule", "verdict", "decision", "host", "path", "a", "b", "comp"):
+        pages = pages.withColumn(c, F.lit("x"))
+    got = sorted((r["page_id"] or 0, r["verdict"]) for r in urls.judge(pages).collect())
+    assert got == [(0, "allow"), (1, "block"), (2, "allow"), (2, "allow"), (3, "allow")]
+    assert urls.judge(pages).columns == ["page_id", "host", "path", "rule", "verdict"]
+
+
+def test_planted_aliases_decide(spark, sf_dir):
+    """Every form of tag blocks or allows some page, and the SQL agrees."""
+    got = queries.url_aliases_planted(spark, sf_dir)
+    assert_same(got, urls.planted_oracle(), tables(sf_dir))
+    assert {r["verdict"] for r in got.collect()} == {"allow", "block"} and all(r["rule"] is None for r in got.collect())
+
+
+def test_token_counts_of_nothing(docs_of):
+    assert wordpiece.count(docs_of([]).limit(0), WORD_BPE).count() == 0
+
+
 def test_given_redirects(spark):
     pages = spark.createDataFrame([(1, "https://plain.org/a", None)], "page_id long, url string, html string")
     hops = spark.createDataFrame([("https://plain.org/a", "https://y.net/fr/z")], "source string, target string")
