@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
@@ -43,6 +44,16 @@ def cell(x: Column, y: Column, t: Column, g: GridSpec) -> list[Column]:
     return [_space(x, g.x_lo, g.x_hi, g.bits).alias("cx"), _space(y, g.y_lo, g.y_hi, g.bits).alias("cy"), _time(t, g.t_lo, g.t_hi, g.bits).alias("ct")]
 
 
+def cell_arrays(x: np.ndarray, y: np.ndarray, t: np.ndarray, g: GridSpec) -> list[np.ndarray]:
+    """The same of column batches, by the same operations in the same order."""
+    n, out = 1 << g.bits, []
+    for v, lo, hi in ((x, g.x_lo, g.x_hi), (y, g.y_lo, g.y_hi)):
+        out.append(np.zeros(len(v)) if lo == hi else np.clip(np.floor((v - lo) / (hi - lo) * n), 0, n - 1))
+    inside = np.clip(t, g.t_lo, g.t_hi) - g.t_lo
+    out.append(np.zeros(len(t)) if g.t_lo == g.t_hi else np.minimum(n - 1, inside * n // (g.t_hi - g.t_lo)))
+    return out
+
+
 def with_cell(fixes: DataFrame, g: GridSpec) -> DataFrame:
     return fixes.select("*", *cell(F.col("x"), F.col("y"), F.col("t_us"), g))
 

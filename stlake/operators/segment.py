@@ -7,12 +7,17 @@ in exactly one piece. One shuffle by mover serves both the runs and the pieces.
 
 from __future__ import annotations
 
+import itertools
+from collections.abc import Iterator
+
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from stlake.model import GridSpec
-from stlake.operators.grid import cell, with_cell
+from stlake.operators.grid import cell, cell_arrays, with_cell
 
 _ORDER = ("t_us", "fix_no")
 
@@ -56,12 +61,99 @@ def assemble(runs: DataFrame, carry: bool = True, keep_lone: bool = True) -> Dat
     bounds = {f"{a}_{s}": f(F.col(f"pts.{a}")) for a in ("x", "y", "t") for s, f in (("lo", F.array_min), ("hi", F.array_max))}
     out = df.withColumn("n_fixes", F.size("pts").cast("long")).withColumns(bounds)
     if not keep_lone:
-        # a first piece of one fix is carried into the second, so it holds nothing of its own; a lone mover's stays
-        last = F.max("piece_no").over(Window.partitionBy("mover"))
-        out = out.withColumn("_last", last).where(~((F.col("n_fixes") == 1) & (F.col("piece_no") == 1) & (F.col("_last") > 1))).drop("_last")
+        out = _without_lone(out)
     return out.select("mover", "piece_no", *cells, "n_fixes", "pts", "x_lo", "x_hi", "y_lo", "y_hi", "t_lo", "t_hi")
 
 
+def _without_lone(pieces: DataFrame) -> DataFrame:
+    """A first piece of one fix is carried into the second, so it holds nothing of its own; a lone mover's stays."""
+    last = F.max("piece_no").over(Window.partitionBy("mover"))
+    return pieces.withColumn("_last", last).where(~((F.col("n_fixes") == 1) & (F.col("piece_no") == 1) & (F.col("_last") > 1))).drop("_last")
+
+
+_WALKED = "mover string, piece_no long, cx int, cy int, ct int, n_fixes long, pts array<struct<x:double,y:double,t:bigint>>, x_lo double, x_hi double, y_lo double, y_hi double, t_lo long, t_hi long"
+
+
+def walk(fixes: DataFrame, grid: GridSpec, carry: bool = True, most: int = MOST_FIXES) -> DataFrame:
+    """The pieces of ``assemble(number_runs(...))`` from one shuffle by mover and one sort.
+
+    A piece and the fix before it are one slice of the ordered columns, so a batch's pieces are cut by offsets alone. Between
+    batches only the open piece is held.
+    """
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: pa.Table | None = None  # the open piece, after the fix before it if it has one
+        no, has_before = 0, False
+        for batch in itertools.chain(batches, [None]):
+            if batch is None:
+                if held is not None:
+                    yield _cut_rows(held, grid, carry, most, no, has_before, True)[0]
+                return
+            if not batch.num_rows:
+                continue
+            t = pa.Table.from_batches([batch])
+            t = pa.concat_tables([held, t]).combine_chunks() if held is not None else t
+            made, at, no, has_before = _cut_rows(t, grid, carry, most, no, has_before, False)
+            if made.num_rows:
+                yield made
+            held = t.slice(at)
+
+    ordered = fixes.select("mover", "x", "y", "t_us", "fix_no").repartition("mover").sortWithinPartitions("mover", *_ORDER)
+    return ordered.select("mover", "x", "y", "t_us").mapInArrow(run, _WALKED)
+
+
+def _cut_rows(rows: pa.Table, grid: GridSpec, carry: bool, most: int, no: int, has_before: bool, last: bool) -> tuple[pa.RecordBatch, int, int, bool]:
+    """Pieces of ordered rows; all but the last unless it is the end. Then the row from which to go on, that piece's number, and whether that row is the fix before it.
+
+    ``no`` and ``has_before`` say the same of the first row (0: a mover begins).
+    """
+    mover = rows.column("mover").combine_chunks()
+    x, y, t = (rows.column(c).to_numpy() for c in ("x", "y", "t_us"))
+    code = mover.dictionary_encode().indices.to_numpy(zero_copy_only=False)
+    cells = cell_arrays(x, y, t, grid)
+    other = np.concatenate([[True], code[1:] != code[:-1]])
+    moved = other.copy()
+    for c in cells:
+        moved[1:] |= c[1:] != c[:-1]
+    first = int(has_before)
+    moved[0] = True
+    if has_before:
+        moved[1], other[1] = True, False  # the open piece begins behind the fix before it
+    starts = np.flatnonzero(moved[first:]) + first
+    lengths = np.diff(np.append(starts, len(x)))
+    if (lengths > most).any():
+        n = -(-lengths // most)
+        starts = np.repeat(starts, n) + most * (np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n))
+    ends = np.append(starts[1:], len(x))
+    fresh = other[starts]
+    if no:
+        fresh[0] = False
+    place = np.arange(len(starts))
+    group = np.maximum.accumulate(np.where(fresh, place, -1))
+    numbers = np.where(group >= 0, place - group + 1, place + max(no, 1))
+    before = ~fresh & (starts > 0)
+    if not has_before:
+        before[0] = False
+    m = len(starts) if last else len(starts) - 1
+    begin = starts - before if carry else starts
+    size = (ends - begin)[:m]
+    offsets = np.concatenate([[0], np.cumsum(size)])
+    take = np.repeat(begin[:m] - offsets[:-1], size) + np.arange(offsets[-1])
+    values = [v[take] for v in (x, y, t)]
+    bounds = [f.reduceat(v, offsets[:-1]) if m else v for v in values for f in (np.minimum, np.maximum)]
+    points = pa.StructArray.from_arrays([pa.array(v) for v in values], ["x", "y", "t"])
+    cols = [
+        mover.take(pa.array(starts[:m])),
+        pa.array(numbers[:m].astype(np.int64)),
+        *[pa.array(c[starts[:m]].astype(np.int32)) for c in cells],
+        pa.array(size.astype(np.int64)),
+        pa.ListArray.from_arrays(pa.array(offsets.astype(np.int32)), points),
+        *map(pa.array, bounds),
+    ]
+    made = pa.RecordBatch.from_arrays(cols, [c.split()[0] for c in _WALKED.split(", ")])
+    return made, int(starts[-1] - before[-1]), int(numbers[-1]), bool(before[-1])
+
+
 #: Fixes of one mover that one task may order.
 MOST_IN_TASK = 5_000_000
 
@@ -69,13 +161,17 @@ MOST_IN_TASK = 5_000_000
 def cut(fixes: DataFrame, grid: GridSpec, carry: bool = True, keep_lone: bool = True, plan: str = "window", most: int = MOST_FIXES) -> DataFrame:
     """Pieces by the grid, of at most ``most`` own fixes.
 
-    ``plan='chunked'`` bounds every window by a slab of time, for movers too long for one task; ``auto`` counts the
+    ``plan='arrow'`` walks each mover's ordered fixes in column batches, without windows and lists of structs; it is the fastest where
+    a mover fits a task. ``plan='chunked'`` bounds every window by a slab of time, for movers too long for one task; ``auto`` counts the
     longest mover's fixes first (one number) and chooses the slabs so that one holds some ``MOST_IN_TASK`` of them.
     """
     slab_bits = grid.bits
     if plan == "auto":
         longest = fixes.groupBy("mover").agg(F.count(F.lit(1)).alias("n")).agg(F.max("n")).collect()[0][0] or 0
-        plan, slab_bits = ("window", 0) if longest <= MOST_IN_TASK else ("chunked", min(20, (longest // MOST_IN_TASK).bit_length() + 2))
+        plan, slab_bits = ("arrow", 0) if longest <= MOST_IN_TASK else ("chunked", min(20, (longest // MOST_IN_TASK).bit_length() + 2))
+    if plan == "arrow":
+        pieces = walk(fixes, grid, carry, most)
+        return pieces if keep_lone else _without_lone(pieces)
     runs = number_runs(fixes, grid, most) if plan == "window" else number_runs_by_slab(fixes, grid, slab_bits, most)
     return assemble(runs, carry, keep_lone)
 

@@ -59,22 +59,37 @@ def keyed(pieces: DataFrame, grid: GridSpec, order: str = "hilbert", sort_bits:
 
 
 def save(
-    keyed_pieces: DataFrame, path: str, layout: str = "packed", files: int = 4, page_rows: int | None = None, block_bytes: int | None = None, codec: str = "snappy", manifest: bool = True
+    keyed_pieces: DataFrame, path: str, layout: str = "packed", files: int | None = None, page_rows: int | None = None, block_bytes: int | None = None, codec: str = "snappy", manifest: bool = True
 ) -> Store:
-    """Encode, range-partition and sort by key, and write. Buffers are made before the shuffle, where they are smaller than arrays.
+    """``arrange``, encode and write. To store several layouts, arrange once and ``write`` each."""
+    return write(arrange(keyed_pieces, files), path, layout, page_rows, block_bytes, codec, manifest)
 
-    The range partitioner samples its input first, so hand in staged pieces.
+
+#: Bytes of coordinates that a file is meant to hold.
+FILE_BYTES = 128 << 20
+
+
+def arrange(keyed_pieces: DataFrame, files: int | None = None) -> DataFrame:
+    """Range-partition and sort by key, mover and piece, so that a busy cell is dealt over several files.
+
+    The range partitioner samples its input first, so hand in staged pieces. Without ``files`` their number follows from the fixes.
     """
-    encoded = layouts.ENCODERS[layout](keyed_pieces, ["key"])
-    # by key, mover and piece, so that a busy cell is dealt over several files
-    placed = encoded.repartitionByRange(files, "key", "mover", "piece_no").sortWithinPartitions("key", "mover", "piece_no").drop("key")
+    if files is None:
+        n = keyed_pieces.agg(F.sum(F.size("pts"))).collect()[0][0] or 0
+        files = max(4, -(-24 * n // FILE_BYTES))
+    return keyed_pieces.repartitionByRange(files, "key", "mover", "piece_no").sortWithinPartitions("key", "mover", "piece_no")
+
+
+def write(arranged: DataFrame, path: str, layout: str = "packed", page_rows: int | None = None, block_bytes: int | None = None, codec: str = "snappy", manifest: bool = True) -> Store:
+    """Encodes partition by partition, in the order that the pieces have, and writes; no shuffle."""
+    placed = layouts.ENCODERS[layout](arranged)
     writer = placed.write.option("compression", codec)
     if page_rows:
         writer = writer.option("parquet.page.row.count.limit", str(page_rows))
     if block_bytes:
         writer = writer.option("parquet.block.size", str(block_bytes))
     writer.parquet(path)
-    spark = keyed_pieces.sparkSession
+    spark = arranged.sparkSession
     if manifest and layout in layouts.HAS_BOUNDS:
         write_manifest(spark, path, f"{path}_manifest")
         return Store(path, layout, f"{path}_manifest")

@@ -203,6 +203,10 @@ def pieces_nocarry_supply_b4(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bare.join(all_).select("kept", (F.col("legs") - F.col("kept")).alias("lost"))
 
 
+for _f in feeds.FEEDS:
+    register(f"pieces_{_f}_column_batches", f"{with_pieces(_f)} select {', '.join(_PIECE)} from pieces")(lambda s, d, f=_f: segment.cut(*grid_of(s, d, f), plan="arrow").select(*_PIECE))
+
+
 @register("pieces_chunked_equals_window", "select cast(0 as bigint) as missing, cast(0 as bigint) as extra")
 def pieces_chunked_equals_window(spark: SparkSession, sf_dir: str) -> DataFrame:
     f, g = grid_of(spark, sf_dir, "supply")
@@ -577,40 +581,111 @@ COMPARED = ("packed", "wkb_bounds", "nested")
 TIMED = ("supply", "walk")
 
 
-def classed_boxes(spark: SparkSession, sf_dir: str, feed: str, n: int = 1000) -> dict[str, list[Box]]:
-    """Every box of classes A, B and C of a workload of ``n``."""
-    g, s = held(spark, sf_dir, feed)
+def classed_boxes(spark: SparkSession, s: stores.Store, g: GridSpec, n: int = 1000, each: int | None = None) -> dict[str, list[Box]]:
+    """Boxes of classes A, B and C of a workload of ``n``: all of them, or ``each`` of a class at equal steps of its order by result size."""
     boxes = workload.boxes(spark, g, n, FRAC)
     named = workload.classify(rangeq.batch_counts(stores.open_store(spark, s), boxes)).where("class is not null")
     rows = named.join(boxes, "box_id").orderBy("class", "n_legs", "box_id").collect()  # three fifths of n
-    return {k: [Box(**{c: r[c] for c in _BOUNDS}) for r in rows if r["class"] == k] for k in "ABC"}
+    out = {}
+    for k in "ABC":
+        own = [Box(**{c: r[c] for c in _BOUNDS}) for r in rows if r["class"] == k]
+        m = len(own) if each is None else min(each, len(own))
+        out[k] = [own[(2 * i + 1) * len(own) // (2 * m)] for i in range(m)]
+    return out
 
 
-@register("experiment_query_times")
-def experiment_query_times(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Mean seconds of whole box queries by set, layout and class, over every classed box, and the gain over the best competitor in percent."""
-    rows = []
-    for feed in TIMED:
-        found = {n: held(spark, sf_dir, feed, n)[1] for n in COMPARED}
-        picked = classed_boxes(spark, sf_dir, feed)
-        times = measure.time_boxes(spark, found, picked)
-        gain = measure.gains(times)
-        rows += [(feed, n, k, len(picked[k]), t, 100 * gain[k]) for n, k, t in times]
-    return spark.createDataFrame(rows, "feed string, layout string, class string, boxes long, seconds double, packed_gain double")
+def experiment(spark: SparkSession, sf_dir: str, feed: str, each: int | None = None, repeats: int = 3) -> DataFrame:
+    """Mean seconds and their standard error by layout and class, and the gain of ``packed`` over the best competitor in percent.
+
+    Classes come from 1,000 boxes in one batch; ``each`` boxes of a class are timed (all, if not given).
+    """
+    found = {n: held(spark, sf_dir, feed, n, page_rows=None) for n in COMPARED}
+    g = found["packed"][0]
+    picked = classed_boxes(spark, found["packed"][1], g, each=each)
+    times = measure.time_boxes(spark, {n: s for n, (_, s) in found.items()}, picked, repeats=repeats)
+    gain = measure.gains(times)
+    rows = [(feed, t.layout, t.kind, len(picked[t.kind]), len(t.seconds), t.mean, t.error, 100 * gain[t.kind]) for t in times]
+    return spark.createDataFrame(rows, "feed string, layout string, class string, boxes long, timings long, seconds double, error double, packed_gain double")
+
+
+for _f in TIMED:
+    register(f"fig2_{_f}")(lambda s, d, f=_f: experiment(s, d, f, each=20))
 
 
 @register("experiment_ingest_times")
 def experiment_ingest_times(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Seconds of reading, cutting, encoding, sorting and writing by set and layout, each from the feed."""
+    """Seconds by set and layout: reading, fitting, cutting and arranging, which all layouts share, and encoding and writing."""
     rows = []
     for feed in TIMED:
 
-        def cut(feed: str = feed) -> DataFrame:
+        def pieces(feed: str = feed) -> DataFrame:
             f, g = grid_of(spark, sf_dir, feed)
-            return stores.keyed(scratch.stage(segment.cut(f, g), "pieces"), g)
+            return scratch.stage(stores.keyed(segment.cut(f, g, plan="auto"), g), "pieces")
+
+        shared, own = measure.time_ingest(pieces, COMPARED, scratch.fresh(spark, f"timed-{feed}"))
+        rows += [(feed, n, shared, t) for n, t in own]
+    return spark.createDataFrame(rows, "feed string, layout string, shared_seconds double, own_seconds double")
+
+
+@register("experiment_precision")
+def experiment_precision(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Sweep of the grid's precision: pieces, rows and bytes that a box's filter reads, and seconds of five boxes of classes B and C."""
+    rows = []
+    for bits in (2, 3, 4, 5, 8):
+        f, g = grid_of(spark, sf_dir, "supply", bits)
+        pieces = scratch.stage(stores.keyed(segment.cut(f, g, plan="arrow"), g), "pieces")
+        s = stores.save(pieces, scratch.fresh(spark, f"bits{bits}"))
+        box = asked(spark, g, "supply")
+        m, rg = measure.scan_metrics(rangeq.prefilter(stores.open_store(spark, s), box)), measure.row_groups(spark, s, box)
+        picked = {k: v for k, v in classed_boxes(spark, s, g, each=5).items() if k != "A"}
+        times = {t.kind: t.mean for t in measure.time_boxes(spark, {"packed": s}, picked, warmup=1, repeats=1)}
+        rows.append((bits, pieces.count(), m["rows"], measure.store_bytes(spark, s.path), rg["bytes_met"], times["B"], times["C"]))
+    return spark.createDataFrame(rows, "bits int, pieces long, scanned long, bytes long, bytes_met long, seconds_b double, seconds_c double")
+
 
-        rows += [(feed, n, t) for n, t in measure.time_ingest(cut, COMPARED, scratch.fresh(spark, f"timed-{feed}"))]
-    return spark.createDataFrame(rows, "feed string, layout string, seconds double")
+@register("experiment_repeated_fields")
+def experiment_repeated_fields(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Ablation of repeated fields: five boxes of each class over all five layouts, filter and refinement alone and with joining up."""
+    found = {n: held(spark, sf_dir, "supply", n, page_rows=None) for n in layouts.ENCODERS}
+    g, s = found["packed"]
+    times = measure.time_boxes(spark, {n: s for n, (_, s) in found.items()}, classed_boxes(spark, s, g, each=5), warmup=1, repeats=1, steps=("legs", "trails"))
+    return spark.createDataFrame([(t.layout, t.kind, t.step, t.mean, t.error) for t in times], "layout string, class string, step string, seconds double, error double")
+
+
+# ---- what the measures must show at any size
+
+
+@register("scan_bounds_by_layout", f"{with_pieces('supply')} select l as store, count(*) as stored, l <> 'nested' as skips from pieces, (select unnest(['packed', 'wkb_bounds', 'nested', 'nested_bounds', 'arrays']) as l) group by l")
+def scan_bounds_by_layout(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Only the layout without bounds reads every piece."""
+    return scan_rows_by_layout(spark, sf_dir).select("store", "stored", (F.col("scanned") < F.col("stored")).alias("skips"))
+
+
+@register("scan_bounds_by_order", "select true as within, true as hilbert_best_of_both")
+def scan_bounds_by_order(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Rows read lie between the candidates and all; Hilbert order reads no more than random order."""
+    g, s = held(spark, sf_dir, "supply")
+    n = rangeq.prefilter(stores.open_store(spark, s), asked(spark, g, "supply")).count()
+    by = scan_rows_by_order(spark, sf_dir)
+    read = lambda o: F.max(F.when(F.col("store") == o, F.col("scanned")))
+    return by.agg(F.min((F.col("scanned") >= n) & (F.col("scanned") <= F.col("stored"))).alias("within"), (read("hilbert") <= read("random")).alias("hilbert_best_of_both"))
+
+
+@register("size_bounds", "select f as feed, true as near_wkb, true as under_raw from (select unnest(['supply', 'walk']) as f)")
+def size_bounds(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The packed store is within a fifth of the size of the WKB one, and under the raw 24 bytes a stored fix and 150 a piece."""
+    rows = []
+    for feed in TIMED:
+        size = {n: measure.store_bytes(spark, held(spark, sf_dir, feed, n)[1].path) for n in ("packed", "wkb_bounds")}
+        fixes, pieces = pieces_of(spark, sf_dir, feed)[1].agg(F.sum("n_fixes"), F.count(F.lit(1))).collect()[0]
+        rows.append((feed, abs(size["packed"] / size["wkb_bounds"] - 1) <= 0.2, size["packed"] <= 24 * fixes + 150 * pieces + 20_000))
+    return spark.createDataFrame(rows, "feed string, near_wkb boolean, under_raw boolean")
+
+
+@register("refinement_drops", f"{with_hits('walk')}, c as (select p.* from pieces p, b where {' and '.join(f'p.{a}_lo <= b.{a}_hi and p.{a}_hi >= b.{a}_lo' for a in ('x', 'y', 't'))}), n as (select cast(sum(n_fixes - 1) as bigint) as decoded from c) select decoded, (select count(*) from hits) as hits, decoded - (select count(*) from hits) as dropped from n")
+def refinement_drops(spark: SparkSession, sf_dir: str) -> DataFrame:
+    g, s = held(spark, sf_dir, "walk")
+    return measure.dropped_legs(stores.open_store(spark, s), asked(spark, g, "walk"))
 
 
 @register("session_settings")

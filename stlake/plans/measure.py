@@ -2,9 +2,11 @@
 
 from __future__ import annotations
 
+import math
 import time
 from collections.abc import Callable
-from statistics import mean
+from dataclasses import dataclass
+from statistics import mean, stdev
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -12,7 +14,7 @@ from pyspark.sql import functions as F
 from stlake.model import Box, GridSpec
 from stlake.operators import store as stores
 from stlake.operators.layouts import HAS_BOUNDS
-from stlake.operators.rangeq import prefilter, range_trails
+from stlake.operators.rangeq import prefilter, range_legs, range_trails, refine
 from stlake.operators.store import Store
 from stlake.scratch import stage
 
@@ -24,38 +26,74 @@ def seconds(df: DataFrame) -> float:
     return time.perf_counter() - began
 
 
-def time_boxes(spark: SparkSession, held: dict[str, Store], boxes: dict[str, list[Box]], warmup: int = 1, repeats: int = 1) -> list[tuple[str, str, float]]:
-    """(layout, class, mean seconds of a whole range query); layouts take turns on each box."""
+@dataclass(frozen=True)
+class Timing:
+    """Seconds of a layout's queries of one class: of filter and refinement alone (``legs``) or with joining up (``trails``)."""
+
+    layout: str
+    kind: str
+    step: str
+    seconds: tuple[float, ...]
+
+    @property
+    def mean(self) -> float:
+        return mean(self.seconds)
+
+    @property
+    def error(self) -> float:
+        """Standard error of the mean."""
+        return stdev(self.seconds) / len(self.seconds) ** 0.5 if len(self.seconds) > 1 else 0.0
+
+
+STEPS = {"legs": range_legs, "trails": range_trails}
+
+
+def time_boxes(spark: SparkSession, held: dict[str, Store], boxes: dict[str, list[Box]], warmup: int = 3, repeats: int = 3, steps: tuple[str, ...] = ("trails",), budget: float = float("inf")) -> list[Timing]:
+    """Timings of box queries. Every round asks each box of each layout once.
+
+    Layouts take turns, and the one that begins changes from box to box and round to round, so that none always finds things cold. No round
+    begins after ``budget`` seconds but the first.
+    """
     open_ = {name: stores.open_store(spark, s) for name, s in held.items()}
-    taken: dict[tuple[str, str], list[float]] = {}
-    for name, df in open_.items():
-        for _ in range(warmup):
-            seconds(range_trails(df, next(iter(boxes.values()))[0], held[name].layout))
-    for kind, chosen in boxes.items():
-        for box in chosen:
-            for _ in range(repeats):
-                for name, df in open_.items():
-                    taken.setdefault((name, kind), []).append(seconds(range_trails(df, box, held[name].layout)))
-    return [(name, kind, mean(v)) for (name, kind), v in sorted(taken.items())]
-
-
-def time_ingest(cut: Callable[[], DataFrame], layouts: tuple[str, ...], to: str) -> list[tuple[str, float]]:
-    """(layout, seconds) of making keyed pieces by ``cut``, which starts from the feed, and of encoding, sorting and writing them."""
-    out = []
+    taken: dict[tuple[str, str, str], list[float]] = {}
+    names = list(open_)
+    for k in range(warmup):
+        for kind in boxes:
+            for step in steps:
+                for name in names:
+                    seconds(STEPS[step](open_[name], boxes[kind][k % len(boxes[kind])], held[name].layout))
+    began = time.perf_counter()
+    for turn in range(repeats):
+        if turn and time.perf_counter() - began > budget:
+            break
+        for kind, chosen in boxes.items():
+            for i, box in enumerate(chosen):
+                for step in steps:
+                    for k in range(len(names)):
+                        name = names[(turn + i + k) % len(names)]
+                        taken.setdefault((name, kind, step), []).append(seconds(STEPS[step](open_[name], box, held[name].layout)))
+    return [Timing(*key, tuple(v)) for key, v in sorted(taken.items())]
+
+
+def time_ingest(pieces: Callable[[], DataFrame], layouts: tuple[str, ...], to: str) -> tuple[float, list[tuple[str, float]]]:
+    """Seconds of making and arranging keyed pieces by ``pieces``, which starts from the feed, once for all layouts; and (layout, seconds) of encoding and writing them."""
+    began = time.perf_counter()
+    arranged = stage(stores.arrange(pieces()), "arranged")
+    shared, out = time.perf_counter() - began, []
     for layout in layouts:
         began = time.perf_counter()
-        stores.save(cut(), f"{to}/{layout}", layout)
+        stores.write(arranged, f"{to}/{layout}", layout)
         out.append((layout, time.perf_counter() - began))
-    return out
+    return shared, out
 
 
-def gains(times: list[tuple[str, str, float]], ours: str = "packed") -> dict[str, float]:
-    """Per class, the share of the best competitor's time that ours saves."""
+def gains(times: list[Timing], ours: str = "packed", step: str = "trails") -> dict[str, float]:
+    """Per class, the share of the best competitor's mean time that ours saves."""
     out = {}
-    for kind in sorted({k for _, k, _ in times}):
-        own = next(t for n, k, t in times if k == kind and n == ours)
-        best = min(t for n, k, t in times if k == kind and n != ours)
-        out[kind] = (best - own) / best
+    for kind in sorted({t.kind for t in times}):
+        by = {t.layout: t.mean for t in times if t.kind == kind and t.step == step}
+        best = min(v for n, v in by.items() if n != ours)
+        out[kind] = (best - by[ours]) / best
     return out
 
 
@@ -87,15 +125,49 @@ def scan_metrics(df: DataFrame) -> dict[str, int]:
     return out
 
 
+def row_groups(spark: SparkSession, store: Store, box: Box) -> dict[str, int]:
+    """Row groups and compressed bytes of a store, all and those whose bounds meet the box, by the files' footers.
+
+    Reads a footer per file, one after the other: a measure of layouts, not a step of queries.
+    """
+    jvm, conf = spark.sparkContext._jvm, spark.sparkContext._jsc.hadoopConfiguration()
+    limits = {"x": (box.x_lo, box.x_hi), "y": (box.y_lo, box.y_hi), "t": (box.t_lo, box.t_hi)}
+    out = dict.fromkeys(("groups", "groups_met", "bytes", "bytes_met"), 0)
+    for path in spark.read.option("recursiveFileLookup", True).parquet(store.path).inputFiles():
+        reader = jvm.org.apache.parquet.hadoop.ParquetFileReader.open(jvm.org.apache.parquet.hadoop.util.HadoopInputFile.fromPath(jvm.org.apache.hadoop.fs.Path(path), conf))
+        for block in reader.getFooter().getBlocks():
+            met = True
+            for column in block.getColumns():
+                axis, _, side = column.getPath().toDotString().partition("_")
+                if axis in limits and side in ("lo", "hi"):
+                    stats = column.getStatistics()
+                    lo, hi = limits[axis]
+                    met &= stats.genericGetMin() <= hi if side == "lo" else stats.genericGetMax() >= lo
+            size = block.getCompressedSize()
+            for name, n in (("groups", 1), ("bytes", size)):
+                out[name] += n
+                out[f"{name}_met"] += n * met
+        reader.close()
+    return out
+
+
 def scan_rows(spark: SparkSession, held: dict[str, Store], box: Box) -> DataFrame:
-    """Stored pieces, and those that the filter phase reads, by store."""
+    """Stored pieces, and those that the filter phase reads, by store; files, row groups and bytes that it can't skip."""
     rows = []
     for name, s in sorted(held.items()):
         df = stores.open_store(spark, s)
         found = prefilter(df, box) if s.layout in HAS_BOUNDS else df
-        m = scan_metrics(found)
-        rows.append((name, df.count(), m["rows"], m["files"]))
-    return spark.createDataFrame(rows, "store string, stored long, scanned long, files long")
+        m, g = scan_metrics(found), row_groups(spark, s, box)
+        rows.append((name, df.count(), m["rows"], m["files"], g["groups"], g["groups_met"], g["bytes"], g["bytes_met"]))
+    return spark.createDataFrame(rows, "store string, stored long, scanned long, files long, groups long, groups_met long, bytes long, bytes_met long")
+
+
+def dropped_legs(df: DataFrame, box: Box, layout: str = "packed") -> DataFrame:
+    """Legs that are decoded after the filter, those that meet the box, and those that refinement drops."""
+    found = prefilter(df, box) if layout in HAS_BOUNDS else df
+    everywhere = Box(*(s * math.inf for s in (-1, 1) * 3))
+    asked = refine(found, everywhere, layout).agg(F.count(F.lit(1)).alias("decoded"))
+    return asked.join(refine(found, box, layout).agg(F.count(F.lit(1)).alias("hits"))).select("decoded", "hits", (F.col("decoded") - F.col("hits")).alias("dropped"))
 
 
 def replication(pieces: DataFrame) -> DataFrame:

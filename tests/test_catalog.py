@@ -2,6 +2,7 @@ import pytest
 from compare import assert_same, tables
 
 from stlake.plans import catalog
+from stlake.plans.measure import Timing
 
 ORACLES = catalog.oracle_sql()
 
@@ -24,18 +25,29 @@ def test_measures_without_sql(spark, sf_dir):
     assert scanned["packed"]["scanned"] < scanned["packed"]["stored"]
 
 
-def test_experiments_time_every_classed_box_of_both_sets(spark, sf_dir, monkeypatch):
+def test_experiments_take_every_class(spark, sf_dir, monkeypatch):
     seen = []
 
-    def timed(spark, held, boxes):
-        seen.append((len(held), {k: len(set(v)) for k, v in boxes.items()}))
-        return [(n, k, 1.0 if n == "packed" else 2.0) for n in held for k in boxes]
+    def timed(spark, held, boxes, repeats):
+        seen.append((len(held), repeats, {k: len(set(v)) for k, v in boxes.items()}))
+        return [Timing(n, k, "trails", (1.0, 1.0) if n == "packed" else (2.0, 4.0)) for n in held for k in boxes]
 
     monkeypatch.setattr(catalog.measure, "time_boxes", timed)
-    rows = catalog.queries()["experiment_query_times"](spark, sf_dir).collect()
-    assert seen == [(3, {"A": 200, "B": 200, "C": 200})] * 2
+    rows = catalog.queries()["fig2_walk"](spark, sf_dir).collect() + catalog.experiment(spark, sf_dir, "supply").collect()
+    assert seen == [(3, 3, {"A": 20, "B": 20, "C": 20}), (3, 3, {"A": 200, "B": 200, "C": 200})]
     assert {(r["feed"], r["layout"], r["class"]) for r in rows} == {(f, n, k) for f in ("supply", "walk") for n in catalog.COMPARED for k in "ABC"}
-    assert all(r["packed_gain"] == 50 and r["boxes"] == 200 for r in rows)
+    assert all(r["packed_gain"] == pytest.approx(200 / 3) for r in rows) and {r["error"] for r in rows} == {0.0, 1.0}
+
+
+def test_layouts_take_turns(spark, sf_dir, monkeypatch):
+    g, s = catalog.held(spark, sf_dir, "walk")
+    asked = []
+    monkeypatch.setattr(catalog.measure, "seconds", lambda df: asked.append(df) or 1.0)
+    monkeypatch.setitem(catalog.measure.STEPS, "trails", lambda df, box, layout: layout)
+    other = {n: catalog.stores.Store(s.path, s.layout) for n in ("a", "b", "c")}
+    boxes = catalog.classed_boxes(spark, s, g, each=2)
+    times = catalog.measure.time_boxes(spark, other, boxes, warmup=0, repeats=2)
+    assert len(asked) == 2 * 3 * 2 * 3 and all(len(t.seconds) == 4 for t in times)
 
 
 def test_ingest_is_timed_from_the_feed(spark, sf_dir, monkeypatch):
@@ -43,8 +55,17 @@ def test_ingest_is_timed_from_the_feed(spark, sf_dir, monkeypatch):
     raw = catalog.feeds.fixes
     monkeypatch.setattr(catalog.feeds, "fixes", lambda s, d, f: read.append(f) or raw(s, d, f))
     rows = catalog.queries()["experiment_ingest_times"](spark, sf_dir).collect()
-    assert read == ["supply"] * 3 + ["walk"] * 3
-    assert len(rows) == 6 and all(r["seconds"] > 0 for r in rows)
+    assert read == ["supply", "walk"]
+    assert len(rows) == 6 and all(r["shared_seconds"] > 0 and r["own_seconds"] > 0 for r in rows)
+
+
+def test_row_groups_by_footers(spark, sf_dir):
+    g, s = catalog.held(spark, sf_dir, "supply")
+    box = catalog.asked(spark, g, "supply")
+    n = catalog.measure.row_groups(spark, s, box)
+    all_ = catalog.measure.row_groups(spark, s, catalog.Box(*(k * float("inf") for k in (-1, 1) * 3)))
+    assert 0 < n["groups_met"] <= n["groups"] == all_["groups_met"] and n["bytes_met"] <= n["bytes"] == all_["bytes_met"]
+    assert catalog.measure.row_groups(spark, s, catalog.Box(1e9, 2e9, 0, 1, 0, 1))["groups_met"] == 0
 
 
 def test_dropped_fixes_are_counted_in_the_feed(spark, tmp_path):

@@ -30,7 +30,7 @@ def sizes(df):
     return [r["n_fixes"] for r in df.orderBy("piece_no").collect()]
 
 
-@pytest.mark.parametrize("plan", ["window", "chunked"])
+@pytest.mark.parametrize("plan", ["window", "chunked", "arrow"])
 def test_worked_example(spark, plan):
     p = segment.cut(track(spark, *WORKED), GRID, plan=plan)
     assert sizes(p) == [2, 4, 4]
@@ -160,7 +160,7 @@ def test_infinite_positions_are_left_out(spark):
     assert feeds.clean(rows).count() == 1 and feeds.dropped(rows).collect()[0][0] == 2
 
 
-@pytest.mark.parametrize("plan", ["window", "chunked", "auto"])
+@pytest.mark.parametrize("plan", ["window", "chunked", "arrow", "auto"])
 def test_pieces_are_bounded(spark, plan):
     """A mover at rest: pieces of at most three own fixes that lose no leg."""
     rows = spark.createDataFrame([("a", k, 0.5, 0.5, 1000 * k) for k in range(1, 9)], FIX)
@@ -169,6 +169,21 @@ def test_pieces_are_bounded(spark, plan):
     assert [r["pts"][0]["t"] for r in pieces[1:]] == [r["pts"][-1]["t"] for r in pieces[:-1]]
 
 
+@pytest.mark.parametrize("carry", [True, False])
+@pytest.mark.parametrize("most", [4, 1 << 16])
+def test_column_batches_cut_alike(spark, carry, most):
+    """Pieces that span batches, cells met again, many movers in a task: the same rows as by windows."""
+    rows = spark.createDataFrame([(f"m{m}", k, 2 + 2 * math.sin(k / (2 + m)), 2 + 2 * math.cos(k / 9), 1000 * k * (m + 1)) for m in range(7) for k in range(m * 40 + 1)], FIX)
+    before = spark.conf.get("spark.sql.execution.arrow.maxRecordsPerBatch")
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "7")
+    try:
+        a = segment.cut(rows, GRID, carry, plan="arrow", most=most)
+        a, b = (d.withColumn("pts", F.to_json("pts")).collect() for d in (a, segment.cut(rows, GRID, carry, most=most)))
+    finally:
+        spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", before)
+    assert sorted(map(tuple, a)) == sorted(map(tuple, b))
+
+
 def test_fine_slabs_lose_no_leg(spark):
     """More slabs than cells: one mover holds most fixes, and pieces end at slab ends."""
     rows = spark.createDataFrame([("a", k, 2 + math.sin(k), 2 + math.cos(k / 3), 4000 * k) for k in range(1000)] + [("b", k, 0.5, 0.5, 40_000 * k) for k in range(100)], FIX)
