@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 from stlake.llm.common import stage
 
 
-#: Nodes with more than ``2 / MOST_HUBS`` of all edge ends, and 1,000 at least, are hubs; so there are no more hubs than this.
+#: Nodes with more than ``1 / MOST_HUBS`` of all edge ends, and 100 at least, are hubs; so there are no more hubs than this.
 MOST_HUBS = 2000
 
 
@@ -18,7 +18,7 @@ def _with_least(edges: DataFrame, least: DataFrame, ends: int) -> DataFrame:
     ``least``: a, m and d, the number of edges of ``a``. The edges of hubs meet a broadcast table of hubs, whose number is bounded
     as degrees sum up to ``ends``; only the others are dealt by node.
     """
-    bar = max(1000, ends // MOST_HUBS)
+    bar = max(100, -(-ends // MOST_HUBS))
     hubs = least.where(F.col("d") > bar).select("a", "m")
     near = edges.join(F.broadcast(hubs), "a", "left")
     rest = near.where(F.col("m").isNull()).drop("m").join(least.where(F.col("d") <= bar).select("a", "m"), "a")

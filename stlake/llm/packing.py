@@ -160,7 +160,7 @@ def mutate(a: list[list[int]], lengths: list[int], capacity: int, rng: random.Ra
 def evolve(
     lengths: list[int], capacity: int, seed: int, guests: list[list[list[int]]], population: int = 6, generations: int = 30, patience: int = 6, crossing: bool = True
 ) -> tuple[list[list[int]], int]:
-    """The best packing that one island finds in one epoch, and the generations it took; ``guests`` join its first population.
+    """The best packing that one island finds in one epoch, and the generations it took; ``guests`` begin its first population, else best-fit decreasing.
 
     It ends at the lower bound, after ``patience`` generations without a better packing, or after ``generations``.
     """
@@ -170,7 +170,7 @@ def evolve(
     least = -(-sum(lengths) // capacity)
     key = lambda p: (len(p), -fitness(p, lengths, capacity))
     order = sorted(range(len(lengths)), key=lambda i: -lengths[i])
-    people = sorted([best_fit(order, lengths, capacity), *guests], key=key)
+    people = sorted(guests or [best_fit(order, lengths, capacity)], key=key)
     while len(people) < population and len(people[0]) > least:
         shuffled = sorted(order, key=lambda i: -lengths[i] * rng.uniform(0.8, 1.25))
         people.append(best_fit(shuffled, lengths, capacity))
@@ -211,39 +211,47 @@ def pack(made: DataFrame, capacity: int = CAPACITY, group_rows: int = 3_000, isl
     n = made.count()
     groups = max(1, -(-n // group_rows))
     dealt = made.withColumn("grp", F.pmod(F.xxhash64("_row"), F.lit(groups)).cast("int"))
-    none = F.array().cast("array<int>")
-    state = (
-        dealt.where(F.col("length") < capacity)
-        .groupBy("grp")
-        .agg(F.array_sort(F.collect_list(F.col("length").cast("int"))).alias("lengths"))
-        .select("grp", F.explode(F.sequence(F.lit(0), F.lit(islands - 1))).alias("island"), "lengths")
-        .withColumns({"items": none, "sizes": none, "ran": F.lit(0), "guest_items": none, "guest_sizes": none})
-    )
-    keep = "grp int, island int, lengths array<int>, items array<int>, sizes array<int>, ran int, fit double, first int"
+    lengths = dealt.where(F.col("length") < capacity).groupBy("grp").agg(F.array_sort(F.collect_list(F.col("length").cast("int"))).alias("lengths"))
+    keep = "grp int, island int, lengths array<int>, items array<int>, sizes array<int>, ran int, fit double"
+
+    def begin(frames):
+        for f in frames:
+            rows = []
+            for grp, own in zip(f["grp"], f["lengths"], strict=True):
+                own = list(map(int, own))
+                found = best_fit(range(len(own) - 1, -1, -1), own, capacity)
+                rows.append((grp, 0, own, *_coded(found), 0, fitness(found, own, capacity)))
+            yield pd.DataFrame(rows, columns=[c.split()[0] for c in keep.split(", ")])
+        tidy()
 
     def epoch(k: int):
         def run(frames):
             for f in frames:
                 rows = []
                 for r in f.itertuples(index=False):
-                    lengths = list(map(int, r.lengths))
-                    own = [_decoded(i, s) for i, s in ((r.items, r.sizes), (r.guest_items, r.guest_sizes)) if len(s)]
-                    best, ran = evolve(lengths, capacity, 1_000_003 * k + 8_191 * r.grp + r.island, own)
-                    first = len(best_fit(range(len(lengths) - 1, -1, -1), lengths, capacity)) if r.ran + ran else len(best)
-                    rows.append((r.grp, r.island, lengths, *_coded(best), r.ran + ran, fitness(best, lengths, capacity), first))
-                yield pd.DataFrame(rows, columns=["grp", "island", "lengths", "items", "sizes", "ran", "fit", "first"])
+                    own = list(map(int, r.lengths))
+                    guests = [_decoded(i, s) for i, s in ((r.items, r.sizes), (r.guest_items, r.guest_sizes)) if len(s)]
+                    best, ran = evolve(own, capacity, 1_000_003 * k + 8_191 * r.grp + r.island, guests)
+                    rows.append((r.grp, r.island, own, *_coded(best), r.ran + ran, fitness(best, own, capacity)))
+                yield pd.DataFrame(rows, columns=[c.split()[0] for c in keep.split(", ")])
             tidy()
 
         return run
 
-    for k in range(epochs):
-        state = stage(state.repartition(max(1, groups * islands), "grp", "island").mapInPandas(epoch(k), keep), f"epoch{k}")
-        if k + 1 == epochs or state.where(F.col("ran") > 0).isEmpty():
-            break  # at the bound everywhere
-        elites = state.select("grp", F.pmod(F.col("island") + 1, F.lit(islands)).alias("island"), F.col("items").alias("guest_items"), F.col("sizes").alias("guest_sizes"))
-        state = state.drop("fit", "first").join(elites, ["grp", "island"])
+    first = stage(lengths.repartition(groups, "grp").mapInPandas(begin, keep), "first")
+    least = F.ceil(F.aggregate("lengths", F.lit(0).cast("long"), lambda total, n: total + n) / capacity)
+    none = F.array().cast("array<int>")
+    state = first.where(F.size("sizes") > least).drop("island", "fit").withColumns({"island": F.explode(F.sequence(F.lit(0), F.lit(islands - 1))), "guest_items": none, "guest_sizes": none})
+    done = first
+    if not state.isEmpty():
+        for k in range(epochs):
+            state = stage(state.repartition(max(1, groups * islands), "grp", "island").mapInPandas(epoch(k), keep), f"epoch{k}")
+            if k + 1 < epochs:
+                elites = state.select("grp", F.pmod(F.col("island") + 1, F.lit(islands)).alias("island"), F.col("items").alias("guest_items"), F.col("sizes").alias("guest_sizes"))
+                state = state.drop("fit").join(elites, ["grp", "island"])
+        done = first.unionByName(state)
     rank = F.struct(F.size("sizes"), -F.col("fit"), F.col("island"))
-    best = state.groupBy("grp").agg(F.min_by(F.struct("items", "sizes", "first"), rank).alias("b"), F.sum("ran").alias("ran")).select("grp", "b.*", "ran")
+    best = done.groupBy("grp").agg(F.min_by(F.struct("items", "sizes"), rank).alias("b"), F.sum("ran").alias("ran"), F.max(F.size("sizes")).alias("first")).select("grp", "b.*", "ran", "first")
 
     def place(rows: pd.DataFrame, found: pd.DataFrame) -> pd.DataFrame:
         rows = rows.sort_values(["length", "doc_id", "piece", "_row"], kind="stable", ignore_index=True)
