@@ -5,8 +5,9 @@ from __future__ import annotations
 from collections.abc import Iterator
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.types import ArrayType, BinaryType, DoubleType
 
@@ -58,25 +59,51 @@ def trail_length(xs: pa.Array, ys: pa.Array) -> pa.Array:
 
 
 class BoxLegs:
-    """Table function: legs of packed pieces that meet a box.
+    """Table function: legs of packed pieces that meet a box, batch by batch.
 
     ``select * from box_legs(table(pieces), x_lo, x_hi, y_lo, y_hi, t_lo, t_hi)``
     """
 
-    def eval(self, row, x_lo: float, x_hi: float, y_lo: float, y_hi: float, t_lo: float, t_hi: float) -> Iterator[tuple]:
+    def eval(self, pieces: pa.RecordBatch, *limits: pa.Array) -> Iterator[pa.Table]:
         from stlake.functions.geom import slab_hits
 
-        x, y, t = (np.frombuffer(bytes(row[c]), dtype=k).astype(k[1:]) for c, k in (("xs", ">f8"), ("ys", ">f8"), ("ts", ">i8")))
-        if len(x) < 2:
+        if not pieces.num_rows:
             return
-        hit = slab_hits((x[:-1], y[:-1], t[:-1]), (x[1:], y[1:], t[1:]), ((x_lo, x_hi), (y_lo, y_hi), (t_lo, t_hi)))
-        for i in np.flatnonzero(hit):
-            yield row["mover"], int(row["piece_no"]), int(i) + 1, float(x[i]), float(y[i]), int(t[i]), float(x[i + 1]), float(y[i + 1]), int(t[i + 1])
+        col = lambda n: pieces.column(pieces.schema.get_field_index(n))
+        (bounds, x), (_, y), (_, t) = codec.unpack(col("xs"), ">f8"), codec.unpack(col("ys"), ">f8"), codec.unpack(col("ts"), ">i8")
+        n = np.maximum(np.diff(bounds) - 1, 0)
+        piece = np.repeat(np.arange(len(n)), n)
+        i = np.repeat(bounds[:-1] - (np.cumsum(n) - n), n) + np.arange(n.sum())
+        box = [v[0].as_py() for v in limits]
+        hit = np.flatnonzero(slab_hits((x[i], y[i], t[i]), (x[i + 1], y[i + 1], t[i + 1]), tuple(zip(box[::2], box[1::2], strict=True))))
+        piece, i = piece[hit], i[hit]
+        row = pa.array(piece)
+        ends = [pa.array(v[k]) for k in (i, i + 1) for v in (x, y, t)]
+        names = [c.split()[0] for c in _LEG.split(", ")]
+        yield pa.table([col("mover").take(row), col("piece_no").take(row), pa.array(i - bounds[piece] + 1), *ends], names)
+
+
+_LEG = "mover string, piece_no long, leg_no long, x1 double, y1 double, t1 long, x2 double, y2 double, t2 long"
 
 
 def register_table_function(spark: SparkSession) -> None:
-    schema = "mover string, piece_no long, leg_no long, x1 double, y1 double, t1 long, x2 double, y2 double, t2 long"
-    spark.udtf.register("box_legs", F.udtf(BoxLegs, returnType=schema))
+    spark.udtf.register("box_legs", F.arrow_udtf(BoxLegs, returnType=_LEG))
+
+
+@F.pandas_udf(DoubleType())
+def track_length(x1: pd.Series, y1: pd.Series, x2: pd.Series, y2: pd.Series) -> float:
+    """Aggregate: summed plane length of a group's legs. A group comes to one task whole; ``leg_lengths`` sums in parts."""
+    return float(np.hypot(x2 - x1, y2 - y1).sum())
+
+
+def leg_lengths() -> Column:
+    """The same as an expression, which combines before it shuffles."""
+    return F.sum(F.hypot(F.col("x2") - F.col("x1"), F.col("y2") - F.col("y1")))
+
+
+def bounds_agg(x: str = "x", y: str = "y", t: str = "t_us") -> list[Column]:
+    """Aggregate expressions of a group's six bounds."""
+    return [f(c).alias(f"{a}_{s}") for a, c in zip("xyt", (x, y, t), strict=True) for s, f in (("lo", F.min), ("hi", F.max))]
 
 
 def export_json(trails: DataFrame, path: str) -> None:

@@ -37,7 +37,7 @@ class Box:
 
 @dataclass(frozen=True)
 class GridSpec:
-    """Regular grid of ``2^bits`` intervals per axis over a domain."""
+    """Regular grid of ``2^bits`` intervals per axis over a domain; ``axis_bits`` sets the axes' own precisions, of which ``bits`` is the greatest."""
 
     x_lo: float
     x_hi: float
@@ -46,8 +46,11 @@ class GridSpec:
     t_lo: int
     t_hi: int
     bits: int
+    axis_bits: tuple[int, int, int] | None = None
 
     def __post_init__(self) -> None:
+        if self.axis_bits is not None and (max(self.axis_bits) != self.bits or min(self.axis_bits) < 0):
+            raise ValueError("bits must be the greatest of axis_bits")
         if not 1 <= self.bits <= 20:
             raise ValueError("bits must be 1 to 20")
         if self.bits + (self.t_hi - self.t_lo).bit_length() > 62:
@@ -55,10 +58,14 @@ class GridSpec:
 
     @property
     def cells(self) -> int:
-        return 8**self.bits
+        return 1 << sum(self.of_axes)
 
-    def with_bits(self, bits: int) -> GridSpec:
-        return replace(self, bits=bits)
+    @property
+    def of_axes(self) -> tuple[int, int, int]:
+        return self.axis_bits or (self.bits,) * 3
+
+    def with_bits(self, bits: int | tuple[int, int, int]) -> GridSpec:
+        return replace(self, bits=max(bits), axis_bits=bits) if isinstance(bits, tuple) else replace(self, bits=bits, axis_bits=None)
 
 
 def _field(name: str, kind: T.DataType) -> T.StructField:

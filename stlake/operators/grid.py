@@ -41,15 +41,17 @@ def _time(value: Column, lo: int, hi: int, bits: int) -> Column:
 
 def cell(x: Column, y: Column, t: Column, g: GridSpec) -> list[Column]:
     """Half-open cells, the last one closed; values outside the domain belong to border cells."""
-    return [_space(x, g.x_lo, g.x_hi, g.bits).alias("cx"), _space(y, g.y_lo, g.y_hi, g.bits).alias("cy"), _time(t, g.t_lo, g.t_hi, g.bits).alias("ct")]
+    bx, by, bt = g.of_axes
+    return [_space(x, g.x_lo, g.x_hi, bx).alias("cx"), _space(y, g.y_lo, g.y_hi, by).alias("cy"), _time(t, g.t_lo, g.t_hi, bt).alias("ct")]
 
 
 def cell_arrays(x: np.ndarray, y: np.ndarray, t: np.ndarray, g: GridSpec) -> list[np.ndarray]:
     """The same of column batches, by the same operations in the same order."""
-    n, out = 1 << g.bits, []
-    for v, lo, hi in ((x, g.x_lo, g.x_hi), (y, g.y_lo, g.y_hi)):
+    (*plane, bt), out = g.of_axes, []
+    for v, lo, hi, b in ((x, g.x_lo, g.x_hi, plane[0]), (y, g.y_lo, g.y_hi, plane[1])):
+        n = 1 << b
         out.append(np.zeros(len(v)) if lo == hi else np.clip(np.floor((v - lo) / (hi - lo) * n), 0, n - 1))
-    inside = np.clip(t, g.t_lo, g.t_hi) - g.t_lo
+    n, inside = 1 << bt, np.clip(t, g.t_lo, g.t_hi) - g.t_lo
     out.append(np.zeros(len(t)) if g.t_lo == g.t_hi else np.minimum(n - 1, inside * n // (g.t_hi - g.t_lo)))
     return out
 

@@ -118,24 +118,53 @@ def range_pieces(df: DataFrame, box: Box, layout: str = "packed") -> DataFrame:
     return range_legs(df, box, layout).groupBy("mover", "piece_no").agg(F.count(F.lit(1)).alias("n_hits"))
 
 
+def _goes_on(mode: str) -> Column:
+    """Whether a leg continues the one whose numbers are in the columns with an underscore."""
+    if mode == "runs":
+        same = (F.col("piece_no") == F.col("_piece_no")) & (F.col("leg_no") == F.col("_leg_no") + 1)
+        over = (F.col("piece_no") == F.col("_piece_no") + 1) & (F.col("leg_no") == 1) & (F.col("_leg_no") == F.col("_n_legs"))
+        return F.coalesce(same | over, F.lit(False))
+    if mode == "chain":
+        return F.coalesce(F.col("piece_no") <= F.col("_piece_no") + 1, F.lit(False))
+    raise ValueError(f"unknown mode: {mode}")
+
+
+_NUMBERS = ("piece_no", "leg_no", "n_legs")
+
+
+def number_trails(legs: DataFrame, mode: str = "runs", chunk: int | None = None) -> DataFrame:
+    """Legs with their ``trail_no``.
+
+    With ``chunk``, windows are over that many successive pieces of a mover at most; a summary of one row per chunk
+    says how many trails begin in the chunks before, and whether the first leg goes on from there. For answers in which one mover has more
+    legs than a task should order.
+    """
+    keys = ["mover"] if chunk is None else ["mover", "_chunk"]
+    df = legs if chunk is None else legs.withColumn("_chunk", F.floor(F.col("piece_no") / chunk))
+    w = Window.partitionBy(*keys).orderBy("piece_no", "leg_no")
+    df = df.withColumns({f"_{c}": F.lag(c).over(w) for c in _NUMBERS})
+    begins = F.sum(F.when(_goes_on(mode), 0).otherwise(1)).over(w.rowsBetween(Window.unboundedPreceding, 0)).cast("long")
+    df = df.withColumn("trail_no", begins).drop(*[f"_{c}" for c in _NUMBERS])
+    if chunk is None:
+        return df
+    at, all_ = F.struct("piece_no", "leg_no"), F.struct(*_NUMBERS)
+    chunks = df.groupBy(*keys).agg(F.max("trail_no").alias("_n"), F.min_by(all_, at).alias("_first"), F.max_by(all_, at).alias("_last"))
+    by_mover = Window.partitionBy("mover").orderBy("_chunk")
+    chunks = chunks.select("mover", "_chunk", "_n", "_first.*", F.lag("_last").over(by_mover).alias("_l")).withColumns({f"_{c}": F.col(f"_l.{c}") for c in _NUMBERS})
+    chunks = chunks.withColumn("_joined", _goes_on(mode).cast("long"))
+    offset = F.sum(F.col("_n") - F.col("_joined")).over(by_mover.rowsBetween(Window.unboundedPreceding, 0)) - F.col("_n")
+    chunks = chunks.select("mover", "_chunk", offset.alias("_offset"))
+    return df.join(chunks, keys).withColumn("trail_no", F.col("trail_no") + F.col("_offset")).drop("_chunk", "_offset")
+
+
 def stitch(legs: DataFrame, mode: str = "runs") -> DataFrame:
     """Trails: legs joined up.
 
     ``runs`` breaks wherever legs are not successive; ``chain`` joins the surviving
-    parts of consecutive pieces, whatever lies between. Shuffles the answer only.
+    parts of consecutive pieces, whatever lies between. Shuffles the answer only. A trail is one row; where that may be too much,
+    take ``number_trails``, whose rows are legs.
     """
-    w = Window.partitionBy("mover").orderBy("piece_no", "leg_no")
-    before = {c: F.lag(c).over(w) for c in ("piece_no", "leg_no", "n_legs")}
-    df = legs.withColumns({f"_{c}": v for c, v in before.items()})
-    if mode == "runs":
-        same = (F.col("piece_no") == F.col("_piece_no")) & (F.col("leg_no") == F.col("_leg_no") + 1)
-        over = (F.col("piece_no") == F.col("_piece_no") + 1) & (F.col("leg_no") == 1) & (F.col("_leg_no") == F.col("_n_legs"))
-        goes_on = same | over
-    elif mode == "chain":
-        goes_on = F.col("piece_no") <= F.col("_piece_no") + 1
-    else:
-        raise ValueError(f"unknown mode: {mode}")
-    df = df.withColumn("trail_no", F.sum(F.when(F.coalesce(goes_on, F.lit(False)), 0).otherwise(1)).over(w.rowsBetween(Window.unboundedPreceding, 0)).cast("long"))
+    df = number_trails(legs, mode)
     ordered = F.sort_array(F.collect_list(F.struct("piece_no", "leg_no", "x1", "y1", "t1", "x2", "y2", "t2")))
     out = df.groupBy("mover", "trail_no").agg(F.count(F.lit(1)).alias("n_legs"), F.min("t1").alias("t_first"), F.max("t2").alias("t_last"), ordered.alias("_l"))
     head = F.struct(F.col("_l")[0]["x1"].alias("x"), F.col("_l")[0]["y1"].alias("y"), F.col("_l")[0]["t1"].alias("t"))

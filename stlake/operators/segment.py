@@ -225,18 +225,20 @@ def cut_gap(fixes: DataFrame, dt_us: int, dist: float | None = None) -> DataFram
     return _by_flag(fixes, F.coalesce(new, F.lit(True)))
 
 
-def pieces_sql(feed_sql: str, bits: int, name: str = "pieces") -> str:
+def pieces_sql(feed_sql: str, bits: int | tuple[int, int, int], name: str = "pieces") -> str:
     """DuckDB CTEs ``fixes``, ``dom``, ``cells``, ``runs`` and ``{name}`` (mover, piece_no, n_fixes, bounds)."""
-    n = 1 << bits
+    bx, by, bt = bits if isinstance(bits, tuple) else (bits,) * 3
 
-    def space(a: str) -> str:
+    def space(a: str, b: int) -> str:
+        n = 1 << b
         return f"case when {a}_hi = {a}_lo then 0 else cast(greatest(0, least({n - 1}, floor(({a} - {a}_lo) / ({a}_hi - {a}_lo) * cast({n} as double)))) as integer) end"
 
+    n = 1 << bt
     time = f"case when t_hi = t_lo then 0 else cast(least({n - 1}, ((t_us - t_lo) * {n}) // (t_hi - t_lo)) as integer) end"
     w = "partition by mover order by t_us, fix_no"
     return f"""fixes as ({feed_sql}),
     dom as (select min(x) as x_lo, max(x) as x_hi, min(y) as y_lo, max(y) as y_hi, min(t_us) as t_lo, max(t_us) as t_hi from fixes),
-    cells as (select mover, fix_no, x, y, t_us, {space('x')} as cx, {space('y')} as cy, {time} as ct from fixes, dom),
+    cells as (select mover, fix_no, x, y, t_us, {space('x', bx)} as cx, {space('y', by)} as cy, {time} as ct from fixes, dom),
     steps as (select *, lag(x) over (w) as px, lag(y) over (w) as py, lag(t_us) over (w) as pt,
               coalesce(lag(cx) over (w) <> cx or lag(cy) over (w) <> cy or lag(ct) over (w) <> ct, true) as new from cells window w as ({w})),
     runs as (select *, cast(sum(case when new then 1 else 0 end) over ({w} rows between unbounded preceding and current row) as bigint) as piece_no from steps),

@@ -5,6 +5,7 @@ Range oracles never use pieces: they come from successive fixes by brute force.
 
 from __future__ import annotations
 
+import functools
 import math
 from collections.abc import Callable
 
@@ -20,7 +21,7 @@ from stlake.operators import grid as grids
 from stlake.operators import knn, layouts, rangeq, segment
 from stlake.operators import store as stores
 from stlake.plans import measure, workload
-from stlake.sources import feeds
+from stlake.sources import connector, feeds
 from stlake.streaming import cutter, windows
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -191,6 +192,20 @@ for _f in feeds.FEEDS:
     register(f"pieces_{_f}_b{feeds.BITS[_f]}", f"{with_pieces(_f)} select {', '.join(_PIECE)} from pieces")(lambda s, d, f=_f: segment.cut(*grid_of(s, d, f)).select(*_PIECE))
 
 
+_AXES = (5, 3, 2)
+
+
+@register("pieces_walk_axis_bits", f"{with_pieces('walk', _AXES)} select {', '.join(_PIECE)} from pieces")
+def pieces_walk_axis_bits(spark: SparkSession, sf_dir: str) -> DataFrame:
+    f, g = grid_of(spark, sf_dir, "walk")
+    return segment.cut(f, g.with_bits(_AXES)).select(*_PIECE)
+
+
+@register("pieces_gap_in_plane")
+def pieces_gap_in_plane(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return segment.cut_gap(feeds.fixes(spark, sf_dir, "supply"), 30 * _DAY, 2_000_000.0).select(*_PIECE)
+
+
 @register(
     "pieces_nocarry_supply_b4",
     f"{with_pieces('supply')} select count(*) - (select count(*) from pieces) as kept, (select count(*) from pieces) - count(distinct mover) as lost from runs",
@@ -229,6 +244,7 @@ def _flagged_sql(new: str, feed: str = "walk") -> str:
 _DAY = 86_400_000_000
 register("pieces_whole", _flagged_sql("rn = 1"))(lambda s, d: segment.cut_none(feeds.fixes(s, d, "walk")).select(*_PIECE))
 register("pieces_every_50", _flagged_sql("(rn - 1) % 50 = 0"))(lambda s, d: segment.cut_every(feeds.fixes(s, d, "walk"), 50).select(*_PIECE))
+_SQL["pieces_gap_in_plane"] = _flagged_sql(f"coalesce(t_us - pt > {30 * _DAY} or sqrt((x - px) * (x - px) + (y - py) * (y - py)) > 2000000.0, true)", "supply")
 register("pieces_gap", _flagged_sql(f"coalesce(t_us - pt > {_DAY}, true)"))(lambda s, d: segment.cut_gap(feeds.fixes(s, d, "walk"), _DAY).select(*_PIECE))
 
 
@@ -356,6 +372,24 @@ def range_legs_brute(spark: SparkSession, sf_dir: str) -> DataFrame:
     return rangeq.brute_legs(f, asked(spark, g, "walk")).select(*_LEGS)
 
 
+@register("trail_legs_chunked", "select cast(0 as bigint) as missing, cast(0 as bigint) as extra")
+def trail_legs_chunked(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Trail numbers by chunks of three pieces against those by whole movers, both modes."""
+    g, s = held(spark, sf_dir, "supply")
+    legs = rangeq.range_legs(stores.open_store(spark, s), asked(spark, g, "supply"))
+    a, b = (functools.reduce(DataFrame.unionByName, [rangeq.number_trails(legs, m, c).select(F.lit(m).alias("mode"), "mover", "piece_no", "leg_no", "trail_no") for m in ("runs", "chain")]) for c in (3, None))
+    return measure.differences(a, b)
+
+
+@register("connector_legs", _hits("walk"))
+def connector_legs(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The box query by ``format('stlake')``."""
+    connector.register(spark)
+    g, s = held(spark, sf_dir, "walk")
+    box = asked(spark, g, "walk")
+    return spark.read.format("stlake").options(path=s.path, **{c: repr(float(getattr(box, c))) for c in _BOUNDS}).load().select(*_LEGS)
+
+
 @register("range_legs_one_axis", _hits("walk"))
 def range_legs_one_axis(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Single-attribute pruning: time alone is pushed, the rest is left to refinement."""
@@ -751,6 +785,27 @@ def hits_grouping_sets(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _described(spark, sf_dir).groupingSets([[F.col("c_mktsegment")], [F.col("r_name")], []], "c_mktsegment", "r_name").agg(F.count(F.lit(1)).alias("n_legs"))
 
 
+@register("bounds_by_mover", f"with f as ({feeds.feed_sql('walk')}) select mover, min(x) as x_lo, max(x) as x_hi, min(y) as y_lo, max(y) as y_hi, min(t_us) as t_lo, max(t_us) as t_hi from f group by mover")
+def bounds_by_mover(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return feeds.fixes(spark, sf_dir, "walk").groupBy("mover").agg(*sqlapi.bounds_agg())
+
+
+@register("track_lengths", f"{with_legs('walk')} select mover, cast(round(sum(sqrt((x2 - x1) * (x2 - x1) + (y2 - y1) * (y2 - y1)))) as bigint) as length, true as alike from legs group by mover")
+def track_lengths(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """By the grouped Arrow aggregate and by the expression."""
+    legs = rangeq.legs_of(feeds.fixes(spark, sf_dir, "walk"))
+    both = legs.groupBy("mover").agg(sqlapi.track_length("x1", "y1", "x2", "y2").alias("a"))
+    both = both.join(legs.groupBy("mover").agg(sqlapi.leg_lengths().alias("b")), "mover")
+    return both.select("mover", F.round("a").cast("long").alias("length"), (F.abs(F.col("a") - F.col("b")) < 1e-6).alias("alike"))
+
+
+@register("boxes_by_layout", f"with dom as (select min(x) as x_lo, max(x) as x_hi, min(y) as y_lo, max(y) as y_hi, min(t_us) as t_lo, max(t_us) as t_hi from ({feeds.feed_sql('walk')})), b as ({workload.boxes_sql(1000, FRAC)}) select box_id, layout from b cross join (select unnest(['packed', 'wkb_bounds', 'nested']) as layout)")
+def boxes_by_layout(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The runs of the timed experiment: every box with each of three layouts, from a constant list."""
+    names = F.explode(F.array(*map(F.lit, COMPARED))).alias("layout")
+    return workload.boxes(spark, grid_of(spark, sf_dir, "walk")[1], 1000, FRAC).select("box_id", names)
+
+
 @register("semi_movers", f"{with_hits('walk')} select distinct mover from hits")
 def semi_movers(spark: SparkSession, sf_dir: str) -> DataFrame:
     movers = feeds.fixes(spark, sf_dir, "walk").select("mover").distinct()

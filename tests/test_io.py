@@ -2,12 +2,14 @@
 
 import json
 
+import pytest
 from pyspark.sql import functions as F
 
+from stlake import scratch
 from stlake.functions import sqlapi
 from stlake.model import FIX, Box, GridSpec
-from stlake.operators import layouts, rangeq, segment
-from stlake.sources import feeds
+from stlake.operators import layouts, rangeq, segment, store
+from stlake.sources import connector, feeds
 from stlake.streaming import cutter
 
 GRID = GridSpec(0.0, 4.0, 0.0, 4.0, 0, 4_000_000, 2)
@@ -37,6 +39,33 @@ def test_arrow_functions(spark):
     assert [r[0] for r in df.select(sqlapi.unpack_doubles(sqlapi.pack_doubles("xs"))).collect()] == [r["xs"] for r in df.collect()]
 
 
+def test_connector_reads_open_boxes_and_appended_files(spark, tmp_path):
+    pieces = segment.cut(spark.createDataFrame(ROWS, FIX), GRID)
+    s = store.save(store.keyed(pieces, GRID), str(tmp_path / "s"))
+    store.append(layouts.to_packed(pieces), s)
+    connector.register(spark)
+    read = lambda **limits: spark.read.format("stlake").options(path=s.path, **limits).load()
+    assert read().count() == 8 and read(x_lo="2.0").count() == 2 and read(t_hi="250000").count() == 6
+    assert read(x_lo="9").count() == 0
+
+
+def test_staging_is_refused_without_a_shared_folder():
+    class Conf:
+        def get(self, name, default=None):
+            return default
+
+    class Context:
+        applicationId, master = "app-unshared", "spark://host:7077"
+
+    class Session:
+        conf, sparkContext = Conf(), Context()
+
+    with pytest.raises(RuntimeError, match="checkpoint"):
+        scratch.shared_root(Session())
+    Context.master = "local[2]"
+    assert scratch.shared_root(Session()) == scratch.shared_root(Session())
+
+
 def test_late_fixes(spark):
     assert cutter.late_fixes(spark.createDataFrame(ROWS, FIX), 150_000).count() == 2
 
