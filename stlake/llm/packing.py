@@ -238,14 +238,14 @@ def pack(made: DataFrame, capacity: int = CAPACITY, group_rows: int = 3_000, isl
 
         return run
 
-    first = stage(lengths.repartition(groups, "grp").mapInPandas(begin, keep), "first")
+    first = stage(lengths.mapInPandas(begin, keep), "first")
     least = F.ceil(F.aggregate("lengths", F.lit(0).cast("long"), lambda total, n: total + n) / capacity)
     none = F.array().cast("array<int>")
     state = first.where(F.size("sizes") > least).drop("island", "fit").withColumns({"island": F.explode(F.sequence(F.lit(0), F.lit(islands - 1))), "guest_items": none, "guest_sizes": none})
-    done = first
-    if not state.isEmpty():
+    done, n_open = first, state.count()
+    if n_open:
         for k in range(epochs):
-            state = stage(state.repartition(max(1, groups * islands), "grp", "island").mapInPandas(epoch(k), keep), f"epoch{k}")
+            state = stage(state.repartition(-(-n_open // 2), "grp", "island").mapInPandas(epoch(k), keep), f"epoch{k}")
             if k + 1 < epochs:
                 elites = state.select("grp", F.pmod(F.col("island") + 1, F.lit(islands)).alias("island"), F.col("items").alias("guest_items"), F.col("sizes").alias("guest_sizes"))
                 state = state.drop("fit").join(elites, ["grp", "island"])

@@ -8,8 +8,10 @@ has no edge, the link is followed and its count added. No piece is ever built.
 from __future__ import annotations
 
 import json
+import unicodedata
 
 import pyarrow as pa
+import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -98,14 +100,27 @@ def byte_pieces(path: str) -> tuple[set[str], set[str]]:
     return pieces, pieces
 
 
+#: The words of the vocabulary file's pre-tokeniser.
+WORDS = regex.compile(r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+")
+CONTROLS = regex.compile(r"[\x1c-\x1f]")
+
+
+def normal(chunk: str) -> str:
+    """The file's normaliser: composed, lower case character by character."""
+    return unicodedata.normalize("NFC", chunk).replace("\u03a3", "\u03c3").lower()
+
+
 class Counter:
-    """Counts of whole texts, with the counts of seen words kept in a table of bounded size."""
+    """Counts of whole texts, with the counts of seen chunks kept in a table of bounded size."""
 
     def __init__(self, path: str, memory: int = 500_000):
         self.starts, self.inner = byte_pieces(path)
         self.automaton = Automaton(self.starts, self.inner)
         self.memory = memory
-        self.known: dict[str, int] = {}
+        self.known: dict[str, tuple[int, int]] = {}
+        with open(path, encoding="utf-8") as f:
+            self.special = [t["content"] for t in json.load(f)["added_tokens"]]
+        self.cut = regex.compile("|".join(map(regex.escape, self.special)) or r"(?!)")
         from stlake.llm.bpe import byte_symbols
 
         self.symbol = {b: s for s, b in byte_symbols().items()}
@@ -113,22 +128,30 @@ class Counter:
     def spell(self, word: str) -> str:
         return "".join([self.symbol[b] for b in word.encode("utf-8", "surrogatepass")]) + "\0"
 
+    def _chunk(self, chunk: str) -> tuple[int, int]:
+        """Pieces and words of a run of non-space."""
+        parts = WORDS.findall(normal(chunk))
+        got = sum(self.automaton.count(self.spell(w)) for w in parts), len(parts)
+        if len(chunk) <= 64:
+            if len(self.known) >= self.memory:
+                self.known.clear()
+            self.known[chunk] = got
+        return got
+
     def count(self, text: str | None) -> tuple[int, int]:
-        """Tokens and words of a text."""
-        words = (text or "").lower().split()
-        got = list(map(self.known.get, words))
+        """Pieces and words of a text; an added token's string counts as one of each."""
+        if not text:
+            return 0, 0
+        if any(s in text for s in self.special):
+            parts = self.cut.split(text)
+            got = [self.count(p) for p in parts]
+            return sum(a for a, _ in got) + len(parts) - 1, sum(b for _, b in got) + len(parts) - 1
+        # white space as Unicode has it; four control characters are no white space there
+        chunks = regex.split(r"\s+", text) if CONTROLS.search(text) else text.split()
+        got = list(map(self.known.get, chunks))
         if None in got:
-            if len(self.known) > self.memory:
-                self.known.clear()
-            for k, n in enumerate(got):
-                if n is None:
-                    n = self.known.get(words[k])
-                    if n is None:
-                        n = self.automaton.count(self.spell(words[k]))
-                        if len(words[k]) <= 64:
-                            self.known[words[k]] = n
-                    got[k] = n
-        return sum(got), len(words)
+            got = [n or self._chunk(c) for n, c in zip(got, chunks, strict=True)]
+        return sum([n[0] for n in got]), sum([n[1] for n in got])
 
 
 _COUNTERS: dict[str, Counter] = {}
@@ -143,8 +166,8 @@ def counter(path: str) -> Counter:
 def count(docs: DataFrame, path: str) -> DataFrame:
     """Tokens and words of every whole text; one row per input row.
 
-    Words are lower-cased runs of non-space; each is matched greedily over its bytes and
-    a word-end mark. Null and empty texts have 0 tokens; repeated rows give a row each;
+    Texts are composed and lower-cased, and cut into contractions, runs of letters, single digits and runs of other signs, as
+    the vocabulary file says; each word is matched greedily over its bytes and a word-end mark. Null and empty texts have 0 tokens; repeated rows give a row each;
     an empty table gives none; other columns are ignored.
     """
 

@@ -1,6 +1,7 @@
 """BPE, token counts, rules, URL filters: exact against definitions or SQL."""
 
 import hashlib
+import re
 import tracemalloc
 
 import duckdb
@@ -151,13 +152,38 @@ def test_longest_match_counts(starts, inner, word):
     assert a.count(word) == a.greedy(word, starts, inner)
 
 
-def test_op4_equals_greedy_matching(spark, sf_dir, odd):
+WORDS_OF = st.lists(st.sampled_from(["the ", "Don't", "we'll", " ", "\n", "x1", "42", "...", "\u00e9", "e\u0301", "\u03a3", "\u0130", "\x1c", "\u00a0", "\u4e2d", "\U0001f600", "<|endoftext|>", "'s"]), max_size=20).map("".join) | st.text(max_size=30)
+
+
+@pytest.fixture(scope="module")
+def words_of():
+    """Words by the library's own normaliser and pre-tokeniser, with the file's added tokens apart."""
+    t = Tokenizer.from_file(WORD_BPE)
+
+    def words(text):
+        out = []
+        for k, part in enumerate(re.split(r"(<\|startoftext\|>|<\|endoftext\|>)", text)):
+            out += [None] if k % 2 else [w for w, _ in t.pre_tokenizer.pre_tokenize_str(t.normalizer.normalize_str(part))]
+        return out
+
+    return words
+
+
+@given(text=WORDS_OF)
+@settings(max_examples=400, deadline=None)
+def test_words_are_those_of_the_library(words_of, text):
+    c = wordpiece.counter(WORD_BPE)
+    want = words_of(text)
+    assert c.count(text) == (sum(1 if w is None else c.automaton.greedy(w + "\0", c.starts, c.inner) for w in want), len(want))
+
+
+def test_op4_equals_greedy_matching(spark, sf_dir, odd, words_of):
     c = wordpiece.counter(WORD_BPE)
     docs = {r["doc_id"]: r["text"] for r in spark.read.parquet(f"{sf_dir}/documents.parquet").collect()}
     for r in queries.op4_token_counts(spark, sf_dir).collect():
-        words = docs[r["doc_id"]].lower().split()
+        words = words_of(docs[r["doc_id"]])
         assert r["n_words"] == len(words)
-        assert r["n_tokens"] == sum(c.automaton.greedy(c.spell(w), c.starts, c.inner) for w in words)
+        assert r["n_tokens"] == sum(c.automaton.greedy(w + "\0", c.starts, c.inner) for w in words)
     got = {r["doc_id"]: (r["n_tokens"], r["n_words"]) for r in wordpiece.count(odd, WORD_BPE).collect()}
     assert got[1] == got[2] == got[3] == (0, 0) and got[5][1] == 30_000 and len(got) == 8
 
