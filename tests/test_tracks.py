@@ -134,6 +134,22 @@ def test_compact_and_append(spark, tmp_path):
     assert store.open_for(spark, done, Box(9, 10, 0, 4, 0, 4e6)).count() == 0
 
 
+@pytest.mark.parametrize("codec_name", ["snappy", "zstd", "gzip"])
+def test_stores_in_other_codecs(spark, tmp_path, codec_name):
+    pieces = store.keyed(segment.cut(track(spark, *WORKED), GRID), GRID)
+    s = store.save(pieces, str(tmp_path / "s"), codec=codec_name)
+    assert store.open_for(spark, s, Box(0, 4, 0, 4, 0, 4e6)).count() == 3
+    assert any(codec_name in f.name.replace(".gz.", ".gzip.") for f in (tmp_path / "s").glob("*.parquet"))
+
+
+def test_file_counts_follow_the_fixes(spark, monkeypatch):
+    pieces = store.keyed(segment.cut(track(spark, *WORKED), GRID), GRID)
+    assert store.arrange(pieces).rdd.getNumPartitions() <= 4
+    monkeypatch.setattr(store, "FILE_BYTES", 24)
+    plan = store.arrange(pieces)._jdf.queryExecution().toString()
+    assert "rangepartitioning" in plan and ", 10)" in plan
+
+
 def test_appended_rows_are_found_at_once(spark, tmp_path):
     p = layouts.to_packed(segment.cut(track(spark, *WORKED), GRID))
     base = store.save(store.keyed(segment.cut(track(spark, *WORKED), GRID), GRID), str(tmp_path / "base"), files=1)
