@@ -206,7 +206,11 @@ def predict(docs: DataFrame, modulus: int = 4, remainder: int = 2, most_rows: in
 
 
 def accepted(docs: DataFrame, least: float = 0.4) -> DataFrame:
-    """Rows whose text has a language with at least ``least`` of the probability, as they came."""
+    """Rows whose text has a language with at least ``least`` of the probability, as they came.
+
+    Null texts and texts without a letter go; repeated rows stay repeated; an empty table gives none; where no labelled text exists, none is
+    known and all go.
+    """
     net = trained(docs)
     names = docs.columns
 

@@ -129,7 +129,7 @@ def assess(docs: DataFrame) -> DataFrame:
 
 
 def accepted(docs: DataFrame) -> DataFrame:
-    """The rows whose text passes, with all their columns as they came."""
+    """The rows whose text passes, with all their columns as they came. Null and empty texts go; repeated rows stay repeated; an empty table gives none."""
     packed = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("_row"), F.col("text"))
     return judged(packed, ["_row"]).where("kept").select("_row.*")
 

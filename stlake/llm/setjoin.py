@@ -389,7 +389,7 @@ def one_of_each(docs: DataFrame, sets_of: Callable[[list[str]], list[np.ndarray]
     """One row of each class (of its least id), as it came.
 
     Rows that share an id, or have none, are told apart by their sets: one row stays of the set that heads a class.
-    Texts without words are their own class; of equal ones under one id one stays.
+    Texts without words are their own class; of equal ones under one id one stays. An empty table gives none.
     """
     rows = stage(_classed(docs, sets_of, tau, recall, depth, most, block, least).select("doc_id", "set_id", "stays"), "classes")
     state = stage(rows.groupBy("doc_id").agg(F.count(F.lit(1)).alias("rows"), F.max("stays").alias("stays")).where("rows > 1 or not stays"), "ids")

@@ -222,7 +222,8 @@ def alike(docs: DataFrame, least: float = 0.5, most: int = 256) -> DataFrame:
     Sets are dealt by size into ranges whose ends are ``1 / least`` apart, so a set can only be alike to one of its own
     or the next range. In a range, sets meet under the least spots of each: as many as two alike sets must
     share one of. Buckets over ``most`` are compared by blocks. Texts without a word are
-    their own class. Equal fingerprints are compared once.
+    their own class. Equal fingerprints are compared once. One row per input row: repeated rows share a class, which has the least id in
+    it (null ids count last); an empty table gives none; other columns are ignored.
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

@@ -343,6 +343,19 @@ def test_pipeline(spark, sf_dir):
     assert {r["doc_id"] for r in corpus_pipeline.run(spark, sf_dir).collect()} == ids
 
 
+def test_pipeline_of_odd_and_empty_tables(spark, docs_of, odd, tmp_path):
+    """The whole run, with clashing columns, null and shared ids: good texts come through once each, the rest goes."""
+    rng = np.random.default_rng(9)
+    stem = [f"word{chr(97 + k % 26)}{chr(97 + k // 26)}" for k in range(200)]
+    good = [" ".join(["the", "and", "of", *rng.choice(stem, 60)]) + "." for _ in range(6)]
+    rows = [(20, good[0]), (21, good[0] + " more"), (None, good[1]), (30, good[2]), (30, good[3]), (31, good[4]), (31, good[4])]
+    odd.unionByName(docs_of(rows)).write.parquet(str(tmp_path / "documents.parquet"))
+    got = corpus_pipeline.run(spark, str(tmp_path)).toPandas()
+    assert Counter(-1 if np.isnan(i) else int(i) for i in got.doc_id) == Counter({20: 1, -1: 1, 30: 2, 31: 1})
+    odd.limit(0).write.parquet(str(tmp_path / "none" / "documents.parquet"))
+    assert corpus_pipeline.run(spark, str(tmp_path / "none")).count() == 0
+
+
 def test_one_row_of_each_class_stays_under_shared_and_null_ids(docs_of):
     long = " ".join(f"w{k}" for k in range(60))
     other = " ".join(f"v{k}" for k in range(60))
