@@ -14,6 +14,7 @@ from __future__ import annotations
 import bisect
 import random
 import zlib
+from collections.abc import Iterable
 
 import numpy as np
 import pandas as pd
@@ -66,6 +67,11 @@ def pieces(docs: DataFrame, path: str, capacity: int = CAPACITY) -> DataFrame:
     return map_batches(docs.select(F.col("doc_id").cast("long"), "text"), one, PIECES, rows=256)
 
 
+#: A sequence: how full it is, and its items.
+Bin = tuple[int, list[int]]
+Packing = list[Bin]
+
+
 class Bins:
     """Bins by free space; the tightest that takes an item is found by the lowest set bit above its length."""
 
@@ -97,69 +103,78 @@ class Bins:
         self.room[b] = room - length
         self._offer(b)
 
+    def packing(self) -> Packing:
+        return [(self.capacity - room, items) for room, items in zip(self.room, self.bins, strict=True)]
+
 
-def best_fit(order: list[int], lengths: list[int], capacity: int, bins: Bins | None = None) -> list[list[int]]:
-    bins = bins or Bins(capacity)
+def best_fit(order: Iterable[int], lengths: list[int], capacity: int) -> Packing:
+    bins = Bins(capacity)
     for i in order:
         bins.put(i, lengths[i])
-    return bins.bins
+    return bins.packing()
 
 
-def fitness(packing: list[list[int]], lengths: list[int], capacity: int) -> float:
+def fitness(packing: Packing, capacity: int) -> float:
     """Mean squared fill: of two packings with as many bins, the one with fuller full bins is better."""
-    return sum((sum(map(lengths.__getitem__, b)) / capacity) ** 2 for b in packing) / max(1, len(packing))
+    return sum([filled * filled for filled, _ in packing]) / (max(1, len(packing)) * capacity * capacity)
 
 
-def settle(kept: list[list[int]], displaced: list[int], lengths: list[int], capacity: int) -> list[list[int]]:
+def settle(kept: Packing, displaced: list[int], lengths: list[int], capacity: int) -> Packing:
     """A packing of the kept bins and the displaced items.
 
     First a bin with room gives an item for the longest displaced one that fits in its place, if that is longer: bins become
     fuller, and shorter items are left, which are easier to place. Then the rest is best-fitted, longest first.
     """
-    loose = sorted((lengths[i], i) for i in displaced)
+    loose = sorted([(lengths[i], i) for i in displaced])
     bins = Bins(capacity)
-    for x in kept:
-        room = capacity - sum(map(lengths.__getitem__, x))
-        x = list(x)
+    for filled, items in kept:
+        room = capacity - filled
         if room and loose:
-            for k, i in enumerate(x):
+            items = list(items)
+            for k, i in enumerate(items):
                 at = bisect.bisect_right(loose, (lengths[i] + room, len(lengths))) - 1
                 if at >= 0 and loose[at][0] > lengths[i]:
                     longer, j = loose.pop(at)
                     room -= longer - lengths[i]
-                    x[k] = j
+                    items[k] = j
                     bisect.insort(loose, (lengths[i], i))
                     if not room:
                         break
-        bins.open(x, capacity - room)
-    return best_fit([i for _, i in reversed(loose)], lengths, capacity, bins)
+        # a full bin takes no more, so it need not be a copy
+        bins.open(list(items) if room else items, capacity - room)
+    for length, i in reversed(loose):
+        bins.put(i, length)
+    return bins.packing()
 
 
-def cross(a: list[list[int]], b: list[list[int]], lengths: list[int], capacity: int, rng: random.Random) -> list[list[int]]:
+def cross(a: Packing, b: Packing, lengths: list[int], capacity: int, rng: random.Random) -> Packing:
     """Child of two packings: some of a's best-filled bins whole, b's bins free of their items, the rest displaced and placed anew."""
-    ranked = sorted(range(len(a)), key=lambda k: -sum(map(lengths.__getitem__, a[k])))
-    ranked = ranked[: max(1, len(ranked) // 2)]
-    chosen = [a[k] for k in ranked if rng.random() < 0.7] or [a[ranked[0]]]
-    taken = {i for x in chosen for i in x}
-    displaced, kept = [], list(chosen)
+    ranked = sorted(a, key=_fill, reverse=True)[: max(1, len(a) // 2)]
+    kept = [x for x in ranked if rng.random() < 0.7] or ranked[:1]
+    taken = {i for _, items in kept for i in items}
+    displaced = []
     for x in b:
-        if taken.isdisjoint(x):
+        if taken.isdisjoint(x[1]):
             kept.append(x)
         else:
-            displaced += [i for i in x if i not in taken]
+            displaced += [i for i in x[1] if i not in taken]
     return settle(kept, displaced, lengths, capacity)
 
 
-def mutate(a: list[list[int]], lengths: list[int], capacity: int, rng: random.Random) -> list[list[int]]:
+def _fill(x: Bin) -> int:
+    return x[0]
+
+
+def mutate(a: Packing, lengths: list[int], capacity: int, rng: random.Random) -> Packing:
     """Empties the worst-filled bins and some others, and places their items anew."""
-    ranked = sorted(range(len(a)), key=lambda k: sum(map(lengths.__getitem__, a[k])))
-    drop = set(ranked[: max(2, len(a) // 50)]) | set(rng.sample(range(len(a)), max(1, len(a) // 50)))
-    return settle([x for k, x in enumerate(a) if k not in drop], [i for k in sorted(drop) for i in a[k]], lengths, capacity)
+    ranked = sorted(a, key=_fill)
+    worst = max(2, len(a) // 50)
+    drop = set(rng.sample(range(len(a)), max(1, len(a) // 50)))
+    out = [k < worst or k in drop for k in range(len(a))]
+    return settle([x for x, gone in zip(ranked, out, strict=True) if not gone], [i for x, gone in zip(ranked, out, strict=True) if gone for i in x[1]], lengths, capacity)
 
 
-def evolve(
-    lengths: list[int], capacity: int, seed: int, guests: list[list[list[int]]], population: int = 6, generations: int = 30, patience: int = 6, crossing: bool = True
-) -> tuple[list[list[int]], int]:
+def evolve(lengths: list[int], capacity: int, seed: int, guests: list[Packing], population: int = 6, generations: int = 30, patience: int = 6, crossing: bool = True) -> tuple[Packing, int]:
     """The best packing that one island finds in one epoch, and the generations it took; ``guests`` begin its first population, else best-fit decreasing.
 
     It ends at the lower bound, after ``patience`` generations without a better packing, or after ``generations``.
@@ -168,33 +183,36 @@ def evolve(
         return [], 0
     rng = random.Random(seed)
     least = -(-sum(lengths) // capacity)
-    key = lambda p: (len(p), -fitness(p, lengths, capacity))
     order = sorted(range(len(lengths)), key=lambda i: -lengths[i])
-    people = sorted(guests or [best_fit(order, lengths, capacity)], key=key)
-    while len(people) < population and len(people[0]) > least:
+    ranked = lambda packings: sorted([(len(p), -fitness(p, capacity), k, p) for k, p in enumerate(packings)])
+    people = guests or [best_fit(order, lengths, capacity)]
+    while len(people) < population and min(map(len, people)) > least:
         shuffled = sorted(order, key=lambda i: -lengths[i] * rng.uniform(0.8, 1.25))
         people.append(best_fit(shuffled, lengths, capacity))
-    people.sort(key=key)
+    people = [p for *_, p in ranked(people)]
     ran, stale = 0, 0
     while ran < generations and stale < patience and len(people[0]) > least:
         children = []
         for k in range(len(people)):
             a, b = (people[0], people[k]) if k else (people[-1], people[0])
             children.append(mutate(cross(a, b, lengths, capacity, rng) if crossing else people[k], lengths, capacity, rng))
+            if len(children[-1]) <= least:
+                break
         before = len(people[0])
-        people = sorted([*people, *children], key=key)[:population]
+        people = [p for *_, p in ranked([*people, *children])][:population]
         ran, stale = ran + 1, 0 if len(people[0]) < before else stale + 1
     return people[0], ran
 
 
-def _coded(packing: list[list[int]]) -> tuple[list[int], list[int]]:
-    return [i for b in packing for i in b], [len(b) for b in packing]
+def _coded(packing: Packing) -> tuple[list[int], list[int]]:
+    return [i for _, items in packing for i in items], [len(items) for _, items in packing]
 
 
-def _decoded(items: list[int], sizes: list[int]) -> list[list[int]]:
+def _decoded(items: list[int], sizes: list[int], lengths: list[int]) -> Packing:
     out, at = [], 0
     for n in sizes:
-        out.append(list(map(int, items[at : at + n])))
+        own = list(map(int, items[at : at + n]))
+        out.append((sum([lengths[i] for i in own]), own))
         at += n
     return out
 
@@ -220,7 +238,7 @@ def pack(made: DataFrame, capacity: int = CAPACITY, group_rows: int = 3_000, isl
             for grp, own in zip(f["grp"], f["lengths"], strict=True):
                 own = list(map(int, own))
                 found = best_fit(range(len(own) - 1, -1, -1), own, capacity)
-                rows.append((grp, 0, own, *_coded(found), 0, fitness(found, own, capacity)))
+                rows.append((grp, 0, own, *_coded(found), 0, fitness(found, capacity)))
             yield pd.DataFrame(rows, columns=[c.split()[0] for c in keep.split(", ")])
         tidy()
 
@@ -230,9 +248,9 @@ def pack(made: DataFrame, capacity: int = CAPACITY, group_rows: int = 3_000, isl
                 rows = []
                 for r in f.itertuples(index=False):
                     own = list(map(int, r.lengths))
-                    guests = [_decoded(i, s) for i, s in ((r.items, r.sizes), (r.guest_items, r.guest_sizes)) if len(s)]
+                    guests = [_decoded(i, s, own) for i, s in ((r.items, r.sizes), (r.guest_items, r.guest_sizes)) if len(s)]
                     best, ran = evolve(own, capacity, 1_000_003 * k + 8_191 * r.grp + r.island, guests)
-                    rows.append((r.grp, r.island, own, *_coded(best), r.ran + ran, fitness(best, own, capacity)))
+                    rows.append((r.grp, r.island, own, *_coded(best), r.ran + ran, fitness(best, capacity)))
                 yield pd.DataFrame(rows, columns=[c.split()[0] for c in keep.split(", ")])
             tidy()
 

@@ -222,8 +222,8 @@ def test_crossover_keeps_every_item_once():
     lengths = [rng.randint(50, 1500) for _ in range(200)]
     a, b = (packing.best_fit(rng.sample(range(200), 200), lengths, 2048) for _ in range(2))
     child = packing.mutate(packing.cross(a, b, lengths, 2048, rng), lengths, 2048, rng)
-    assert sorted(i for x in child for i in x) == list(range(200))
-    assert all(sum(lengths[i] for i in x) <= 2048 for x in child)
+    assert sorted(i for _, x in child for i in x) == list(range(200))
+    assert all(sum(lengths[i] for i in x) == filled <= 2048 for filled, x in child)
 
 
 def brute_next(rows):
