@@ -564,7 +564,7 @@ def _compact_sql() -> str:
     dom = "(select " + ", ".join(f"{c} as {c}_" for c in _BOUNDS) + " from dom) q"
     cells = ", ".join(f"{index(c, c[0])} as {c}" for c in _BOUNDS)
     volume = " * ".join(f"(max({a}_hi) - min({a}_lo) + 1)" for a in ("x", "y", "t"))
-    keys = {"hilbert": "h.key", "rowmajor": "p.cx * 256 + p.cy * 16 + p.ct", "time": "p.t_lo"}
+    keys = {"hilbert": "h.key", "zorder": f"cast({_MORTON} as bigint)", "rowmajor": "p.cx * 256 + p.cy * 16 + p.ct", "time": "p.t_lo"}
     parts = [
         f"select '{name}' as sorted_by, count(*) as groups, cast(sum(v) as bigint) as cells from (select {volume} as v from (select {cells}, (row_number() over (order by {key}, p.mover, p.piece_no) - 1) // 50 as g from pieces p join h using (cx, cy, ct), {dom}) group by g)"
         for name, key in keys.items()
@@ -575,7 +575,7 @@ def _compact_sql() -> str:
 @register("page_compactness_by_order", _compact_sql())
 def page_compactness_by_order(spark: SparkSession, sf_dir: str) -> DataFrame:
     g, p = pieces_of(spark, sf_dir, "supply")
-    return measure.compactness(g, {o: stores.keyed(p, g, o) for o in ("hilbert", "rowmajor", "time")})
+    return measure.compactness(g, {o: stores.keyed(p, g, o) for o in ("hilbert", "zorder", "rowmajor", "time")})
 
 
 @register("hilbert_pages_more_compact_than_random", "select true as holds")
