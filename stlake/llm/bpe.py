@@ -22,12 +22,14 @@ import hashlib
 import json
 import os
 import sys
+import unicodedata
 from array import array
 from collections.abc import Iterable, Iterator, Sequence
 
 import numpy as np
 import pyarrow as pa
 import regex
+import tokenizers
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -47,6 +49,13 @@ def byte_symbols() -> dict[str, int]:
     return {chr(b): b for b in plain} | {chr(256 + k): b for k, b in enumerate(rest)}
 
 
+def strange(s: str) -> bool:
+    """Whether a text holds code points that are newer than this Python's tables; releases of Unicode disagree on their classes."""
+    if s.isascii() or s.isprintable() or "".join(s.split()).isprintable():
+        return False
+    return any(unicodedata.category(c) == "Cn" for c in s)
+
+
 class Merges:
     """Vocabulary and merge list of one tokenizer file."""
 
@@ -296,6 +305,8 @@ class Codec:
         self.old_known: dict[str, bytes] = {}
         self.old_pre: dict[str, bytes] = {}
         self.rx = regex.compile(PATTERN)
+        #: Asked for the pre-tokens of chunks with strange code points, so that they are classed as the library does.
+        self.library = tokenizers.pre_tokenizers.ByteLevel(add_prefix_space=False)
         names = sorted(self.m.special, key=len, reverse=True)
         self.cut = regex.compile("|".join(map(regex.escape, names))) if names else None
 
@@ -320,20 +331,26 @@ class Codec:
 
     def _pieces(self, text: str, a: int, b: int, least: int) -> Iterator[bytes]:
         """Ids of the pre-tokens from a on, up to b or the first that ends at ``least`` or behind it; gives the end last."""
-        for m in self.rx.finditer(text, a, b):
-            yield from self._piece(text, *m.span())
-            if m.end() >= least:
-                return m.end()
+        for start, end in self._spans(text, a, b):
+            yield from self._piece(text, start, end)
+            if end >= least:
+                return end
         return b
 
+    def _spans(self, text: str, a: int, b: int) -> Iterator[tuple[int, int]]:
+        if strange(text[a:b]):
+            return ((a + start, a + end) for _, (start, end) in self.library.pre_tokenize_str(text[a:b]))
+        return (m.span() for m in self.rx.finditer(text, a, b))
+
     def _chunk(self, chunk: str) -> bytes:
         """Ids of a space and a word, which encode by themselves; short ones are remembered."""
         if len(chunk) > 64:
             return b"".join(self._pieces(" " + chunk, 0, len(chunk) + 1, len(chunk) + 1))
         ids = self.old_known.get(chunk)
         if ids is None:
-            get = self.pre.get
-            ids = b"".join([get(piece) or self._short(piece) for piece in self.rx.findall(" " + chunk)])
+            get, whole = self.pre.get, " " + chunk
+            pieces = [whole[a:b] for a, b in self._spans(whole, 0, len(whole))] if strange(chunk) else self.rx.findall(whole)
+            ids = b"".join([get(piece) or self._short(piece) for piece in pieces])
         if len(self.known) >= self.memory:
             self.old_known, self.known = self.known, {}
         self.known[chunk] = ids

@@ -23,7 +23,7 @@ import tiktoken
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from stlake.llm.bpe import PATTERN, Merges
+from stlake.llm.bpe import PATTERN, Merges, codec, strange
 from stlake.llm.common import map_batches, stage, tidy
 
 CAPACITY = 2048
@@ -47,13 +47,20 @@ def encoder(path: str) -> tiktoken.Encoding:
     return _ENCODERS[path]
 
 
+def ids_of(enc: tiktoken.Encoding, path: str, text: str) -> np.ndarray:
+    """Ids of a text; with code points that releases of Unicode class differently, by the transducer, which asks the library for them."""
+    if strange(text):
+        return np.frombuffer(codec(path).encode(text), dtype="<u4")
+    return enc.encode_to_numpy(text, allowed_special="all")
+
+
 def pieces(docs: DataFrame, path: str, capacity: int = CAPACITY) -> DataFrame:
     """Token pieces of every whole text, each followed by the end id; only the first piece of a long one may be shorter."""
 
     def one(batch: pa.RecordBatch) -> pa.RecordBatch:
         enc, rows = encoder(path), []
         for doc, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-            ids = np.append(enc.encode_to_numpy(text or "", allowed_special="all"), END_ID).astype("<u4")
+            ids = np.append(ids_of(enc, path, text or ""), END_ID).astype("<u4")
             at, n = 0, len(ids)
             end = n if n <= capacity else n % capacity or capacity
             k = 0

@@ -12,9 +12,11 @@ import unicodedata
 
 import pyarrow as pa
 import regex
+import tokenizers
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from stlake.llm.bpe import byte_symbols, strange
 from stlake.llm.common import map_batches
 
 MARK = "</w>"
@@ -121,17 +123,20 @@ class Counter:
         with open(path, encoding="utf-8") as f:
             self.special = [t["content"] for t in json.load(f)["added_tokens"]]
         self.cut = regex.compile("|".join(map(regex.escape, self.special)) or r"(?!)")
-        from stlake.llm.bpe import byte_symbols
-
         self.symbol = {b: s for s, b in byte_symbols().items()}
+        self.library = tokenizers.Tokenizer.from_file(path)
 
     def spell(self, word: str) -> str:
         return "".join([self.symbol[b] for b in word.encode("utf-8", "surrogatepass")]) + "\0"
 
     def _chunk(self, chunk: str) -> tuple[int, int]:
         """Pieces and words of a run of non-space."""
-        parts = WORDS.findall(normal(chunk))
-        got = sum(self.automaton.count(self.spell(w)) for w in parts), len(parts)
+        if strange(chunk):
+            # classes and cases of new code points are the library's
+            parts = [w + "\0" for w, _ in self.library.pre_tokenizer.pre_tokenize_str(self.library.normalizer.normalize_str(chunk))]
+        else:
+            parts = [self.spell(w) for w in WORDS.findall(normal(chunk))]
+        got = sum(map(self.automaton.count, parts)), len(parts)
         if len(chunk) <= 64:
             if len(self.known) >= self.memory:
                 self.known.clear()

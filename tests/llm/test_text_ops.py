@@ -13,7 +13,7 @@ from hypothesis import given, settings
 from hypothesis import strategies as st
 from tokenizers import Tokenizer
 
-from stlake.llm import bpe, queries, rules, urls, wordpiece
+from stlake.llm import bpe, packing, queries, rules, urls, wordpiece
 
 BYTE_BPE = _tokenizer_assets.path("byte_bpe_50k.json")
 WORD_BPE = _tokenizer_assets.path("word_bpe_49k.json")
@@ -92,6 +92,19 @@ def test_emitted_ids_stay(pairs, data):
     assert out + t.finish() == m.define(data)
 
 
+NEW = "".join(map(chr, (0x1C89, 0x1C8A, 0xA7CB, 0x558, 0x88F, 0xC5C, 0x3D000, 0x3FC3F, 0x10D4A, 0x11DD9, 0x10FFFF, 0x378)))
+
+
+@given(text=st.lists(st.sampled_from([*NEW, "a", " ", "1", ".", "the ", "\n"]), max_size=20).map("".join))
+@settings(max_examples=300, deadline=None)
+def test_new_code_points_are_classed_as_by_the_library(reference, words_of, text):
+    ids = reference.encode(text, add_special_tokens=False).ids
+    assert np.frombuffer(bpe.codec(BYTE_BPE).encode(text), dtype="<u4").tolist() == ids
+    assert packing.ids_of(packing.encoder(BYTE_BPE), BYTE_BPE, text).tolist() == ids
+    c, want = wordpiece.counter(WORD_BPE), words_of(text)
+    assert c.count(text) == (sum(c.automaton.greedy(w + "\0", c.starts, c.inner) for w in want), len(want))
+
+
 def test_lookahead_of_the_given_list():
     m = bpe.codec(BYTE_BPE).m
     assert m.longest <= m.lookahead <= 2 * m.longest
