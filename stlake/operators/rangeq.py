@@ -157,25 +157,91 @@ def number_trails(legs: DataFrame, mode: str = "runs", chunk: int | None = None)
     return df.join(chunks, keys).withColumn("trail_no", F.col("trail_no") + F.col("_offset")).drop("_chunk", "_offset")
 
 
+_TRAIL = "mover string, trail_no long, n_legs long, t_first long, t_last long, pts array<struct<x:double,y:double,t:bigint>>"
+_FIELDS = ("mover", "piece_no", "leg_no", "n_legs", "x1", "y1", "t1", "x2", "y2", "t2")
+
+
 def stitch(legs: DataFrame, mode: str = "runs") -> DataFrame:
     """Trails: legs joined up.
 
     ``runs`` breaks wherever legs are not successive; ``chain`` joins the surviving
-    parts of consecutive pieces, whatever lies between. Shuffles the answer only. A trail is one row; where that may be too much,
-    take ``number_trails``, whose rows are legs.
+    parts of consecutive pieces, whatever lies between. Shuffles the answer only, sorts it, and walks it in column batches, of
+    which the open trail alone is held. A trail is one row; where that may be too much, take ``number_trails``, whose rows are legs.
     """
-    df = number_trails(legs, mode)
-    ordered = F.sort_array(F.collect_list(F.struct("piece_no", "leg_no", "x1", "y1", "t1", "x2", "y2", "t2")))
-    out = df.groupBy("mover", "trail_no").agg(F.count(F.lit(1)).alias("n_legs"), F.min("t1").alias("t_first"), F.max("t2").alias("t_last"), ordered.alias("_l"))
-    head = F.struct(F.col("_l")[0]["x1"].alias("x"), F.col("_l")[0]["y1"].alias("y"), F.col("_l")[0]["t1"].alias("t"))
-    ends = F.transform("_l", lambda q: F.struct(q["x2"].alias("x"), q["y2"].alias("y"), q["t2"].alias("t")))
-    # in chain mode a gap's far side begins anew, so its own start is put in
-    starts = F.transform("_l", lambda q: F.struct(q["x1"].alias("x"), q["y1"].alias("y"), q["t1"].alias("t")))
-    joined = F.concat(F.array(head), ends)
-    if mode == "chain":
-        joined = F.flatten(F.zip_with(starts, ends, lambda a, b: F.array(a, b)))
-        joined = F.filter(joined, lambda p, i: (i == 0) | (p != F.get(joined, i - 1)))
-    return out.select("mover", "trail_no", "n_legs", "t_first", "t_last", joined.alias("pts"))
+    if mode not in ("runs", "chain"):
+        raise ValueError(f"unknown mode: {mode}")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        pending: list[pa.RecordBatch] = []
+        known: tuple[str | None, int] = (None, 0)
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            # the last row before tells whether the first one goes on
+            seen = pa.Table.from_batches([pending[-1].slice(pending[-1].num_rows - 1), batch]) if pending else pa.Table.from_batches([batch])
+            begins = np.flatnonzero(_begins(seen.combine_chunks(), mode)[int(bool(pending)) :])
+            if pending and not len(begins):
+                pending.append(batch)
+                continue
+            if pending:
+                done = pa.Table.from_batches([*pending, batch.slice(0, begins[-1])])
+            else:
+                done = pa.Table.from_batches([batch.slice(0, begins[-1])])
+            if done.num_rows:
+                made, known = _trails(done.combine_chunks(), mode, known)
+                yield made
+            pending = [batch.slice(begins[-1])]
+        if pending:
+            yield _trails(pa.Table.from_batches(pending).combine_chunks(), mode, known)[0]
+
+    ordered = legs.select(*_FIELDS).repartition("mover").sortWithinPartitions("mover", "piece_no", "leg_no")
+    return ordered.mapInArrow(run, _TRAIL)
+
+
+def _begins(rows: pa.Table, mode: str) -> np.ndarray:
+    """Where trails begin in ordered legs; the first row always does."""
+    code = rows.column("mover").combine_chunks().dictionary_encode().indices.to_numpy(zero_copy_only=False)
+    piece, leg, n = (rows.column(c).to_numpy() for c in _NUMBERS)
+    step = piece[1:] - piece[:-1]
+    if mode == "runs":
+        on = ((step == 0) & (leg[1:] == leg[:-1] + 1)) | ((step == 1) & (leg[1:] == 1) & (leg[:-1] == n[:-1]))
+    else:
+        on = step <= 1
+    return np.concatenate([[True], (code[1:] != code[:-1]) | ~on])
+
+
+def _trails(rows: pa.Table, mode: str, known: tuple[str | None, int]) -> tuple[pa.RecordBatch, tuple[str | None, int]]:
+    """Whole trails of ordered legs; ``known`` is the mover before and its trails so far."""
+    starts = np.flatnonzero(_begins(rows, mode))
+    size = np.diff(np.append(starts, rows.num_rows))
+    mover = rows.column("mover").combine_chunks().take(pa.array(starts))
+    code = mover.dictionary_encode().indices.to_numpy(zero_copy_only=False)
+    place = np.arange(len(starts))
+    fresh = np.concatenate([[True], code[1:] != code[:-1]])
+    number = place - np.maximum.accumulate(np.where(fresh, place, 0)) + 1
+    if mover[0].as_py() == known[0]:
+        number[code == code[0]] += known[1]
+    a, b = ([rows.column(f"{c}{k}").to_numpy() for c in "xyt"] for k in (1, 2))
+    if mode == "runs":
+        offsets = np.concatenate([[0], np.cumsum(size + 1)])
+        to = np.arange(rows.num_rows) + np.repeat(place + 1, size)
+        values = []
+        for first, second in zip(a, b, strict=True):
+            v = np.empty(offsets[-1], dtype=first.dtype)
+            v[offsets[:-1]] = first[starts]
+            v[to] = second
+            values.append(v)
+    else:
+        # both ends of every leg, without what repeats the point before
+        values = [np.stack([first, second], 1).reshape(-1) for first, second in zip(a, b, strict=True)]
+        keep = np.concatenate([[True], np.any([v[1:] != v[:-1] for v in values], axis=0)])
+        keep[2 * starts] = True
+        offsets = np.concatenate([[0], np.cumsum(np.add.reduceat(keep.astype(np.int64), 2 * starts))])
+        values = [v[keep] for v in values]
+    points = pa.StructArray.from_arrays([pa.array(v) for v in values], ["x", "y", "t"])
+    cols = [mover, pa.array(number), pa.array(size), pa.array(np.minimum.reduceat(a[2], starts)), pa.array(np.maximum.reduceat(b[2], starts))]
+    made = pa.RecordBatch.from_arrays([*cols, pa.ListArray.from_arrays(pa.array(offsets.astype(np.int32)), points)], [c.split()[0] for c in _TRAIL.split(", ")])
+    return made, (mover[-1].as_py(), int(number[-1]))
 
 
 def range_trails(df: DataFrame, box: Box, layout: str = "packed", mode: str = "runs") -> DataFrame:

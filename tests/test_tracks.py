@@ -200,6 +200,28 @@ def test_column_batches_cut_alike(spark, carry, most):
     assert sorted(map(tuple, a)) == sorted(map(tuple, b))
 
 
+@pytest.mark.parametrize("mode", ["runs", "chain"])
+def test_trails_over_small_batches(spark, mode):
+    """Trails that span batches, and movers with several: numbers as by windows, every leg once, points in order."""
+    rows = spark.createDataFrame([(f"m{m}", k, 2 + 2 * math.sin(k / (2 + m)), 2 + 2 * math.cos(k / 9), 1000 * k) for m in range(6) for k in range(m * 60 + 1)], FIX)
+    legs = rangeq.range_legs(layouts.to_packed(segment.cut(rows, GRID)), Box(1, 3.2, 0.5, 3.9, 0, math.inf))
+    before = spark.conf.get("spark.sql.execution.arrow.maxRecordsPerBatch")
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "5")
+    try:
+        got = {(r["mover"], r["trail_no"]): r for r in rangeq.stitch(legs, mode).collect()}
+    finally:
+        spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", before)
+    want = {}
+    for r in rangeq.number_trails(legs, mode).orderBy("mover", "piece_no", "leg_no").collect():
+        want.setdefault((r["mover"], r["trail_no"]), []).append(r)
+    assert got.keys() == want.keys() and len(got) > 10
+    for k, own in want.items():
+        ends = [p for r in own for p in ((r["x1"], r["y1"], r["t1"]), (r["x2"], r["y2"], r["t2"]))]
+        points = [p for i, p in enumerate(ends) if not i or p != ends[i - 1]] if mode == "chain" else [ends[0], *ends[1::2]]
+        assert [tuple(p) for p in got[k]["pts"]] == points
+        assert (got[k]["n_legs"], got[k]["t_first"], got[k]["t_last"]) == (len(own), own[0]["t1"], own[-1]["t2"])
+
+
 def test_fine_slabs_lose_no_leg(spark):
     """More slabs than cells: one mover holds most fixes, and pieces end at slab ends."""
     rows = spark.createDataFrame([("a", k, 2 + math.sin(k), 2 + math.cos(k / 3), 4000 * k) for k in range(1000)] + [("b", k, 0.5, 0.5, 40_000 * k) for k in range(100)], FIX)
