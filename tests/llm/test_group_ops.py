@@ -91,6 +91,14 @@ def test_large_components_meet_by_size_only(docs_of):
     assert Counter(map(tuple, setjoin.near_classes(docs_of(rows), block=10).collect())) == brute(rows)
 
 
+def test_near_copies_in_great_number_are_not_split(docs_of, monkeypatch):
+    split, deeper = [], setjoin._deeper
+    monkeypatch.setattr(setjoin, "_deeper", lambda hot, *rest: split.append(hot.count()) or deeper(hot, *rest))
+    rows = list(enumerate(family(3, 90, changes=1) + family(4, 5)))
+    assert Counter(map(tuple, setjoin.near_classes(docs_of(rows), most=16, block=9).collect())) == brute(rows)
+    assert sum(split) == 0
+
+
 def test_one_of_each_of_odd_tables(docs_of):
     assert setjoin.one_of_each(docs_of([]).limit(0)).count() == 0
     rows = [(None, "a few words of one text"), (None, "a few words of one text"), (None, None), (3, None), (3, "a few words of one text")]
