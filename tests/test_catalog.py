@@ -81,3 +81,10 @@ def test_dropped_fixes_are_counted_in_the_feed(spark, tmp_path):
 def test_flagship(spark, sf_dir):
     rows = catalog.flagship(spark, sf_dir).collect()
     assert len(rows) == 11 and sum(r["n_legs"] for r in rows) == 49
+
+
+def test_whole_grid_comes_from_a_feed(spark, sf_dir, monkeypatch):
+    read, raw = [], catalog.feeds.fixes
+    monkeypatch.setattr(catalog.feeds, "fixes", lambda s, d, f: read.append(f) or raw(s, d, f))
+    assert catalog.queries()["hilbert_full_grid_b3"](spark, sf_dir).collect() == [(512, 511, 0, 511)]
+    assert read == ["supply"]
