@@ -88,3 +88,7 @@ def test_whole_grid_comes_from_a_feed(spark, sf_dir, monkeypatch):
     monkeypatch.setattr(catalog.feeds, "fixes", lambda s, d, f: read.append(f) or raw(s, d, f))
     assert catalog.queries()["hilbert_full_grid_b3"](spark, sf_dir).collect() == [(512, 511, 0, 511)]
     assert read == ["supply"]
+
+
+def test_settings_are_no_query():
+    assert "session_settings" not in catalog.queries()
