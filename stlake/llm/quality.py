@@ -2,23 +2,24 @@
 
 A document of label 1 is preferred to one of label 0. Weights minimise the
 logistic loss of the features' difference over such pairs, so a document's
-strength is linear in its features. The strength at a given quantile of the
-training documents (the share of label 0 among them) becomes the threshold.
+strength is linear in its features. All labelled documents are learned from: they are
+dealt into blocks, and in each block every one meets all of the other label. The strength at a given quantile of
+all of them (the share of label 0 among them) becomes the threshold.
 """
 
 from __future__ import annotations
 
 import re
 from collections import Counter
+from collections.abc import Callable, Iterator
 from operator import eq
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from stlake.llm.common import fold, labelled_sample, map_batches
+from stlake.llm.common import fold, map_batches, stage, tidy
 
 SYMBOLS = "#*$%&|<>@^~=_{}[]\\"
 _PIPE = re.compile(r"[|#*$%&<>]")
@@ -85,65 +86,132 @@ class Ranker:
         return 1 / (1 + np.exp(-np.clip(z, -40, 40)))
 
 
-def learn(x: np.ndarray, y: np.ndarray, cut: float = 0.3, pairs: int = 40_000, l2: float = 1e-3, steps: int = 25, seed: int = 5) -> Ranker:
-    """Newton's method on the pairwise logistic loss.
+#: Sums a function of (features, labels, weights) over all blocks.
+Total = Callable[[Callable[[np.ndarray, np.ndarray, np.ndarray], np.ndarray]], np.ndarray]
+#: Rows of a block.
+BLOCK = 1024
+
+
+def _newton_sums(z: np.ndarray, y: np.ndarray, n: np.ndarray, w: np.ndarray) -> np.ndarray:
+    """Gradient, Hessian and number of a block's pairs, all of label 1 with all of label 0, without listing their differences."""
+    g, b = z[y == 1], z[y == 0]
+    both = n[y == 1][:, None] * n[y == 0][None, :]
+    p = 1 / (1 + np.exp(np.clip((g @ w)[:, None] - (b @ w)[None, :], -40, 40)))  # chance of the wrong order
+    q, h = both * p, both * p * (1 - p)
+    cross = g.T @ h @ b
+    hessian = (g * h.sum(1)[:, None]).T @ g + (b * h.sum(0)[:, None]).T @ b - cross - cross.T
+    return np.concatenate([q.sum(0) @ b - q.sum(1) @ g, hessian.ravel(), [both.sum()]])
+
+
+def fit(total: Total, cut: float = 0.3, l2: float = 1e-3, steps: int = 25) -> Ranker:
+    """Newton's method on the pairwise logistic loss, by sums over blocks.
 
     With one label only, or no rows, all strengths are 0 and every score is 0.5.
     """
     d = len(FEATURES)
-    good, bad = np.flatnonzero(y == 1), np.flatnonzero(y == 0)
-    if not len(good) or not len(bad):
+    sums = total(lambda x, y, n: np.concatenate([[n.sum(), n @ y], n @ x, n @ (x * x)]))
+    rows, good = sums[:2]
+    if not 0 < good < rows:
         return Ranker(np.zeros(d), np.ones(d), np.zeros(d), 0.0, 1.0, 0.5)
-    mean, spread = x.mean(0), x.std(0)
-    spread = np.where(spread > 1e-9, spread, 1.0)
-    z = (x - mean) / spread
-    rng = np.random.default_rng(seed)
-    diff = z[rng.choice(good, pairs)] - z[rng.choice(bad, pairs)]
+    mean = sums[2 : 2 + d] / rows
+    spread = np.sqrt(np.maximum(sums[2 + d :] / rows - mean**2, 0))
+    spread = np.where(spread > 1e-7, spread, 1.0)
     w = np.zeros(d)
     for _ in range(steps):
-        p = 1 / (1 + np.exp(np.clip(diff @ w, -40, 40)))  # chance of the wrong order
-        gradient = -(diff * p[:, None]).mean(0) + l2 * w
-        hessian = (diff * (p * (1 - p))[:, None]).T @ diff / pairs + l2 * np.eye(d)
-        move = np.linalg.solve(hessian, gradient)
-        w -= move * min(1.0, 3.0 / (1e-12 + np.abs(move).max()))
+        found = total(lambda x, y, n: _newton_sums((x - mean) / spread, y, n, w))  # noqa: B023
+        pairs = max(1.0, found[-1])
+        move = np.linalg.solve(found[d:-1].reshape(d, d) / pairs + l2 * np.eye(d), found[:d] / pairs + l2 * w)
+        w = w - move * min(1.0, 3.0 / (1e-12 + np.abs(move).max()))
         if np.abs(move).max() < 1e-6:
             break
-    s = z @ w
-    threshold = float(np.quantile(s, len(bad) / len(y)))
-    offset, a = np.log(cut / (1 - cut)), 1.0
-    t = s - threshold
-    for _ in range(50):  # the scale alone is fitted to the labels; the threshold stays at the quantile
+    strength = Ranker(mean, spread, w, 0.0, 1.0, cut).strength
+    # the least strength with the share of label 0 at or under it, narrowed down from the span of possible ones
+    reach = total(lambda x, y, n: np.array([n @ strength(x) ** 2]))[0] ** 0.5 + 1e-9
+    lo, hi, want = -reach, reach, rows - good
+    below = 0.0
+    for _ in range(5):
+        edges = np.linspace(lo, hi, 1025)
+        counts = total(lambda x, y, n: np.histogram(strength(x), edges, weights=n)[0])  # noqa: B023
+        k = min(1023, int(np.searchsorted(below + np.cumsum(counts), want)))
+        below += counts[:k].sum()
+        lo, hi = edges[k], edges[k + 1]
+        if not lo < hi or hi - lo < 1e-12:
+            break
+    threshold, a = float(hi), 1.0
+    offset = np.log(cut / (1 - cut))
+
+    def slope(x: np.ndarray, y: np.ndarray, n: np.ndarray) -> np.ndarray:
+        t = strength(x) - threshold
         p = 1 / (1 + np.exp(-np.clip(a * t + offset, -40, 40)))
-        g = ((p - y) * t).mean() + 1e-3 * a
-        h = (p * (1 - p) * t * t).mean() + 1e-3
-        a = float(np.clip(a - g / h, 0.05, 50.0))
+        return np.array([n @ ((p - y) * t), n @ (p * (1 - p) * t * t)])
+
+    for _ in range(50):  # the scale alone is fitted to the labels; the threshold stays at the quantile
+        g, h = total(slope) / rows
+        old, a = a, float(np.clip(a - (g + 1e-3 * a) / (h + 1e-3), 0.05, 50.0))
+        if abs(a - old) < 1e-6:
+            break
     return Ranker(mean, spread, w, threshold, a, cut)
 
 
-def _featured(docs: DataFrame) -> DataFrame:
-    def run(frames):
-        for f in frames:
-            yield pd.DataFrame({"label": f["label"], "x": [features(t) for t in f["text"]]})
+def learn(x: np.ndarray, y: np.ndarray, cut: float = 0.3) -> Ranker:
+    """``fit`` on rows in memory."""
+    parts = [(x[k : k + BLOCK], y[k : k + BLOCK], np.ones(len(y[k : k + BLOCK]))) for k in range(0, len(y), BLOCK)] or [(x, y, np.ones(0))]
+    return fit(lambda f: sum(f(*p) for p in parts), cut)
+
+
+def _matrix(column: pa.Array) -> np.ndarray:
+    return np.asarray(column.flatten()).reshape(-1, len(FEATURES))
+
+
+def _total(blocks: DataFrame) -> Total:
+    """Sums by Spark: a row from each task that has blocks comes to the driver."""
 
-    return docs.select("label", "text").mapInPandas(run, "label int, x array<double>")
+    def total(f: Callable[[np.ndarray, np.ndarray, np.ndarray], np.ndarray]) -> np.ndarray:
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            found = None
+            for batch in batches:
+                for rows in batch.column(0):
+                    r = rows.values
+                    for at in range(0, len(r), BLOCK):
+                        part = r.slice(at, BLOCK)
+                        own = f(_matrix(part.field("x")), part.field("label").to_numpy(), part.field("w").to_numpy().astype(float))
+                        found = own if found is None else found + own
+            if found is not None:
+                yield pa.RecordBatch.from_arrays([pa.array([found.astype(float)], pa.list_(pa.float64()))], ["v"])
+            tidy()
 
+        got = [np.array(r["v"]) for r in blocks.mapInArrow(run, "v array<double>").collect()]
+        d = len(FEATURES)
+        return sum(got) if got else f(np.zeros((0, d)), np.zeros(0, dtype=int), np.zeros(0))
 
-def score(docs: DataFrame, labels: DataFrame, most_rows: int = 8000, modulus: int = 5, remainder: int = 0, cut: float = 0.3) -> DataFrame:
+    return total
+
+
+def score(docs: DataFrame, labels: DataFrame, modulus: int = 5, remainder: int = 0, cut: float = 0.3) -> DataFrame:
     """Score every whole text; one row per input row.
 
-    Learns from at most ``most_rows`` labelled documents outside the held-out
-    fold. Null and empty texts have all-zero features and are scored like any
+    Features of every text are computed once and staged. Learns from all labelled documents outside the held-out
+    fold; rows of one id and equal features are weighed by their number. Null and empty texts have all-zero features and are scored like any
     other; repeated rows give a row each; an empty table gives none; without usable
     labels every score is 0.5. Only ``doc_id`` and ``text`` are read.
     """
+
+    def featured(batch: pa.RecordBatch) -> pa.RecordBatch:
+        made = pa.array([features(t) for t in batch.column(1).to_pylist()], pa.list_(pa.float64()))
+        return pa.RecordBatch.from_arrays([batch.column(0), batch.column(1).is_valid(), made], ["doc_id", "has_text", "x"])
+
     docs = docs.select(F.col("doc_id").cast("long"), "text")
-    rows = _featured(labelled_sample(docs, labels, "quality", ~fold(F.col("doc_id"), modulus, remainder), most_rows)).toPandas()
-    x = np.array(rows["x"].tolist(), dtype=float).reshape(-1, len(FEATURES))
-    ranker = learn(x, rows["label"].to_numpy(dtype=int), cut)
+    docs = stage(map_batches(docs, featured, "doc_id long, has_text boolean, x array<double>", rows=512), "features")
+    usable = F.col("doc_id").isNotNull() & F.col("quality").isNotNull() & ~fold(F.col("doc_id"), modulus, remainder)
+    marked = labels.where(usable).groupBy(F.col("doc_id").cast("long").alias("doc_id")).agg(F.max(F.col("quality").cast("int")).alias("label"))
+    train = stage(docs.where("has_text").join(marked, "doc_id").groupBy("doc_id", "label", "x").agg(F.count(F.lit(1)).alias("w")), "labelled")
+    block = F.pmod(F.xxhash64("doc_id", "x"), F.lit(max(1, -(-train.count() // BLOCK))))
+    blocks = train.groupBy(block.alias("block")).agg(F.sort_array(F.collect_list(F.struct("doc_id", "label", "x", "w"))).alias("rows")).select("rows")
+    ranker = fit(_total(stage(blocks, "blocks")), cut)
 
     def one(batch: pa.RecordBatch) -> pa.RecordBatch:
-        made = np.array([features(t) for t in batch.column(1).to_pylist()]).reshape(-1, len(FEATURES))
+        made = _matrix(batch.column(1))
         return pa.RecordBatch.from_arrays([batch.column(0), pa.array(ranker.score(made), pa.float64()), pa.array(ranker.strength(made), pa.float64())], ["doc_id", "score", "strength"])
 
-    scored = map_batches(docs, one, "doc_id long, score double, strength double", rows=512)
+    scored = map_batches(docs.select("doc_id", "x"), one, "doc_id long, score double, strength double", rows=8192)
     return scored.select("doc_id", fold(F.col("doc_id"), modulus, remainder).alias("held_out"), "score", (F.col("score") >= cut).cast("int").alias("predicted"), "strength")

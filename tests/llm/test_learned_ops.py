@@ -1,5 +1,7 @@
 """Learned operators: held-out accuracy, defined results of odd rows, and their parts."""
 
+import zlib
+
 import numpy as np
 import pytest
 
@@ -29,6 +31,16 @@ def test_ranker_learns_an_order():
     assert ((r.score(x) >= 0.3) == y).mean() > 0.95
 
 
+def test_ranker_learns_from_every_labelled_row(spark, docs_of, labels_of, monkeypatch):
+    seen, raw = [], quality.fit
+    monkeypatch.setattr(quality, "fit", lambda total, cut: seen.append(total(lambda x, y, n: np.array([n.sum(), n @ y]))) or raw(total, cut))
+    n = 11_000  # more than the 8,000 that were learned from before
+    rows = quality.score(docs_of([(i, f"some words {i} " + "# | " * (i % 3)) for i in range(n)]), labels_of([(i, int(i % 3 == 0), 0) for i in range(n)]))
+    held = [zlib.crc32(str(i).encode()) % 5 == 0 for i in range(n)]
+    assert seen[0].tolist() == [held.count(False), sum(i % 3 == 0 and not held[i] for i in range(n))]
+    assert all(r["predicted"] == (r["doc_id"] % 3 == 0) for r in rows.collect())
+
+
 def test_quality_of_odd_rows(odd, labels_of):
     rows = quality.score(odd, labels_of([])).collect()
     assert len(rows) == 9 and all(r["score"] == 0.5 for r in rows)
