@@ -99,6 +99,36 @@ def test_near_copies_in_great_number_are_not_split(docs_of, monkeypatch):
     assert sum(split) == 0
 
 
+def joined_by_key(spark, run):
+    """Result of ``run``, and the rows that its equi joins by a bucket's ``key`` made, by Spark's own figures."""
+    store = spark._jsparkSession.sharedState().statusStore()
+    before = store.executionsCount()
+    out = run()
+    spark.sparkContext._jsc.sc().listenerBus().waitUntilEmpty()
+    made, ids = 0, store.executionsList()
+    for k in range(before, ids.size()):
+        at = ids.apply(k).executionId()
+        values, nodes = store.executionMetrics(at), store.planGraph(at).allNodes()
+        for node in (nodes.apply(i) for i in range(nodes.size())):
+            if re.search(r"Join \[key#\d+L?\], \[key#\d+L?\]", node.desc()):
+                for m in (node.metrics().apply(i) for i in range(node.metrics().size())):
+                    if m.name() == "number of output rows" and values.contains(m.accumulatorId()):
+                        made += int(values.apply(m.accumulatorId()).replace(",", ""))
+    return out, made
+
+
+def test_pivots_do_not_multiply_a_buckets_rows(spark, docs_of):
+    """A hot bucket's rows are joined once to its pivots and once to the best of them, whatever the number of pivots."""
+    rows = list(enumerate(family(3, 90, changes=1)))
+    docs = setjoin._keyed(docs_of(rows))
+    sig = setjoin._signatures(docs, setjoin.word_sets, 21, 0.8)
+    reps = setjoin.stage(sig.select("set_id", "doc_id", "k1", "k2", "n", "picks"), "sets")
+    hot = setjoin._counted(reps.selectExpr("explode(array_distinct(picks)) as key", "set_id")).where("m > 16")
+    hot = setjoin.stage(hot, "hot")
+    (_, ended, _), made = joined_by_key(spark, lambda: setjoin._settled(hot, reps, 16, 0.42))
+    assert 0 < made <= 2 * hot.count() and ended.where("p < 0").count() == ended.count()
+
+
 def test_one_of_each_of_odd_tables(docs_of):
     assert setjoin.one_of_each(docs_of([]).limit(0)).count() == 0
     rows = [(None, "a few words of one text"), (None, "a few words of one text"), (None, None), (3, None), (3, "a few words of one text")]
