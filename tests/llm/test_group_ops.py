@@ -363,6 +363,16 @@ def test_alike_equals_brute_force(docs_of, most):
     assert got == {k: find(k) for k in range(len(rows))}
 
 
+def test_sets_meet_under_rare_spots(spark, docs_of):
+    """Texts that share most spots with all others, but few beyond that: only those alike to another one meet it."""
+    common = " ".join(f"the c{k}x c{k}y c{k}z" for k in range(30))
+    rows = [(d, f"{common} " + " ".join(f"the own{d}x{k} y{k} z{k}" for k in range(20))) for d in range(60)]
+    rows += [(100 + d, rows[d][1] + " the last one here") for d in range(5)]
+    got, made = joined_by_key(spark, lambda: dict(map(tuple, spotsigs.alike(docs_of(rows), 0.8).collect())))
+    assert got == {**{d: d for d in range(60)}, **{100 + d: d for d in range(5)}}
+    assert 0 < made <= 10 * 2 * 12
+
+
 def test_pruned_likeness():
     a, b = np.arange(100, dtype="<u4"), np.arange(10, 110, dtype="<u4")
     assert spotsigs.likeness(a, b) == pytest.approx(90 / 110) == spotsigs.likeness(a, b, 0.7)
