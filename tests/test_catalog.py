@@ -39,6 +39,18 @@ def test_experiments_take_every_class(spark, sf_dir, monkeypatch):
     assert all(r["packed_gain"] == pytest.approx(200 / 3) for r in rows) and {r["error"] for r in rows} == {0.0, 1.0}
 
 
+def test_precision_sweep_classes_its_boxes_once(spark, sf_dir, monkeypatch):
+    asked, counts, seen = [], catalog.rangeq.batch_counts, []
+    monkeypatch.setattr(catalog.rangeq, "batch_counts", lambda *a: asked.append(1) or counts(*a))
+    monkeypatch.setattr(catalog.measure, "time_boxes", lambda spark, held, boxes, **k: seen.append((held["packed"], boxes)) or [Timing("packed", c, "trails", (1.0,)) for c in boxes])
+    rows = catalog.queries()["experiment_precision"](spark, sf_dir).collect()
+    assert [r["bits"] for r in rows] == [2, 3, 4, 5, 8] and len(asked) == 1
+    g = catalog.grid_of(spark, sf_dir, "supply")[1]
+    for bits, (s, boxes) in zip((2, 8), (seen[0], seen[4]), strict=True):
+        own = catalog.classed_boxes(spark, s, g.with_bits(bits), each=5)
+        assert boxes == {k: own[k] for k in "BC"}
+
+
 def test_layouts_take_turns(spark, sf_dir, monkeypatch):
     g, s = catalog.held(spark, sf_dir, "walk")
     asked = []
