@@ -104,3 +104,21 @@ def test_whole_grid_comes_from_a_feed(spark, sf_dir, monkeypatch):
 
 def test_settings_are_no_query():
     assert "session_settings" not in catalog.queries()
+
+
+def test_experiment_arranges_once_and_makes_each_query_once(spark, sf_dir, monkeypatch):
+    arranged, made, arrange, trails = [], [], catalog.stores.arrange, catalog.measure.STEPS["trails"]
+    monkeypatch.setattr(catalog.stores, "arrange", lambda *a: arranged.append(1) or arrange(*a))
+    monkeypatch.setitem(catalog.measure.STEPS, "trails", lambda df, box, layout: made.append((layout, box)) or trails(df, box, layout))
+    rows = catalog.experiment(spark, sf_dir, "jumps", each=1, repeats=2).collect()
+    assert len(arranged) == 1 and len(made) == len(set(made)) == 9
+    assert len(rows) == 9 and {r["timings"] for r in rows} == {2}
+
+
+def test_a_store_with_enough_fixes_has_a_file_for_every_core(spark, monkeypatch):
+    points = spark.sql("select 'm' as mover, id as piece_no, id as key, array_repeat(named_struct('x', 0d, 'y', 0d, 't', id), 10) as pts from range(240)")
+    files = lambda: catalog.stores.arrange(points).rdd.getNumPartitions()
+    assert files() == 4
+    monkeypatch.setattr(catalog.stores, "SHARE_BYTES", 24 * 10)
+    monkeypatch.setattr(type(spark.sparkContext), "defaultParallelism", 7)
+    assert files() == 7

@@ -305,3 +305,29 @@ def test_sql_doubles_are_exact(spark):
     values = [0.0, -0.0, 1.5, -2.25, 1e-310, 5e-324, 1.7976931348623157e308, math.pi, -math.e]
     row = spark.createDataFrame([(bytearray(b"".join(struct.pack(">d", v) for v in values)),)], "b binary")
     assert row.select(codec.sql_doubles(F.col("b"))).collect()[0][0] == values
+
+
+@pytest.mark.parametrize("layout", ["packed", "wkb_bounds", "nested"])
+@pytest.mark.parametrize("mode", ["runs", "chain"])
+def test_box_trails_shuffle_runs_of_legs(spark, layout, mode):
+    """The trails of ``stitch``, repeated fixes and movers with several trails included; a row of the shuffle is a run of legs."""
+    rows = spark.createDataFrame([(f"m{m}", k, 2 + 2 * math.sin(k // 2 / (2 + m)), 2 + 2 * math.cos(k // 2 / 9), 1000 * (k // 2)) for m in range(6) for k in range(m * 60 + 1)], FIX)
+    pieces, box = layouts.ENCODERS[layout](segment.cut(rows, GRID)), Box(1, 3.2, 0.5, 3.9, 0, math.inf)
+    got, want = rangeq.range_trails(pieces, box, layout, mode), rangeq.stitch(rangeq.range_legs(pieces, box, layout), mode)
+    assert got.schema.simpleString() == want.schema.simpleString()
+    assert sorted(map(tuple, got.collect())) == sorted(map(tuple, want.collect())) and got.count() > 5
+    assert "last_no" in got._jdf.queryExecution().optimizedPlan().toString()
+    assert rangeq.range_trails(pieces, Box(8, 9, 8, 9, 0, 1), layout, mode).count() == 0
+    with pytest.raises(ValueError):
+        rangeq.range_trails(pieces, box, layout, "other")
+
+
+def test_boxes_are_counted_without_pairs_of_pieces_and_boxes(spark):
+    rows = spark.createDataFrame([(f"m{m}", k, 2 + 2 * math.sin(k / (2 + m)), 2 + 2 * math.cos(k / 9), 1000 * k) for m in range(6) for k in range(m * 60 + 1)], FIX)
+    pieces = layouts.to_packed(segment.cut(rows, GRID))
+    limits = [(1, 3.2, 0.5, 3.9, 0, math.inf), (-math.inf, math.inf) * 3, (8, 9, 8, 9, 0, 1), (2, 2, 0, 4, 0, 1e6), (1.5, 1.8, 1.5, 1.8, 1e4, 9e4)]
+    boxes = spark.createDataFrame([(k, *map(float, b)) for k, b in enumerate(limits)], "box_id long, x_lo double, x_hi double, y_lo double, y_hi double, t_lo double, t_hi double")
+    got = rangeq.batch_counts(pieces, boxes)
+    want = [(k, rangeq.brute_legs(rows.withColumn("fix_no", F.col("fix_no").cast("long")), Box(*b)).count()) for k, b in enumerate(limits)]
+    assert sorted(map(tuple, got.collect())) == want and want[1][1] > want[0][1] > 0 and want[2][1] == 0
+    assert "NestedLoop" not in got._jdf.queryExecution().executedPlan().toString()
