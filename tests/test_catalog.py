@@ -1,5 +1,6 @@
 import pytest
 from compare import assert_same, tables
+from pyspark.sql import functions as F
 
 from stlake.plans import catalog
 from stlake.plans.measure import Timing
@@ -122,3 +123,15 @@ def test_a_store_with_enough_fixes_has_a_file_for_every_core(spark, monkeypatch)
     monkeypatch.setattr(catalog.stores, "SHARE_BYTES", 24 * 10)
     monkeypatch.setattr(type(spark.sparkContext), "defaultParallelism", 7)
     assert files() == 7
+
+
+def test_stores_of_the_experiment_have_several_files_a_core(spark, sf_dir, monkeypatch):
+    monkeypatch.setattr(catalog.stores, "SHARE_BYTES", 24 * 10)
+    monkeypatch.setattr(catalog, "_STORES", {})
+    _, found = catalog.held_in(spark, sf_dir, "walk", catalog.COMPARED)
+    pieces = catalog.pieces_of(spark, sf_dir, "walk")[1]
+    want, n = sorted(map(tuple, pieces.select("mover", "piece_no").collect())), 8 * spark.sparkContext.defaultParallelism
+    for s in found.values():
+        df = catalog.stores.open_store(spark, s)
+        assert n <= df.select("_metadata.file_path").distinct().count() <= n + spark.sparkContext.defaultParallelism
+        assert sorted(map(tuple, df.select("mover", "piece_no").collect())) == want

@@ -322,6 +322,34 @@ def test_box_trails_shuffle_runs_of_legs(spark, layout, mode):
         rangeq.range_trails(pieces, box, layout, "other")
 
 
+@pytest.mark.parametrize("box", [Box(1.1, 1.4, 2, 3, 0, 9e4), Box(1, 3, 1, 3, 20_000, 50_000), Box(-math.inf, math.inf, 1.9, 2, 0, math.inf), Box(*(s * math.inf for s in (-1, 1) * 3)), Box(8, 9, 8, 9, 0, 1), Box(-9, 9, -9, 9, -1e30, 1e30)])
+def test_pieces_without_stored_bounds_are_dropped_before_python(spark, box):
+    """Also of lines in several parts and without points; the exact test of legs comes after."""
+    rows = spark.createDataFrame([(f"m{m}", k, 2 + 2 * math.sin(k / (2 + m)), 2 + 2 * math.cos(k / 9), 1000 * k) for m in range(6) for k in range(m * 60 + 1)], FIX)
+    made = segment.cut(rows, GRID, plan="arrow")
+    nested, tests = layouts.to_nested(made), {"x": (box.x_lo, box.x_hi), "y": (box.y_lo, box.y_hi), "t": (box.t_lo, box.t_hi)}
+    meets = sum(all(r[f"{a}_lo"] <= hi and r[f"{a}_hi"] >= lo for a, (lo, hi) in tests.items()) for r in made.collect())
+    want = sorted(map(tuple, rangeq.refine(nested, box, "nested").collect()))
+    empty = "named_struct('coords', slice(parts[0].coords, 1, 0))"
+    split = f"array(named_struct('coords', slice(parts[0].coords, 1, 1)), {empty}, named_struct('coords', slice(parts[0].coords, 2, size(parts[0].coords))))"
+    for df in (nested, nested.withColumn("parts", F.expr(split))):
+        assert rangeq._near(df, box, "nested").count() == meets
+        assert sorted(map(tuple, rangeq.range_legs(df, box, "nested").collect())) == want
+    none = nested.withColumn("parts", F.expr(f"array({empty})"))
+    assert rangeq.range_legs(none, box, "nested").count() == rangeq.range_trails(none, box, "nested").count() == 0
+
+
+def test_boxes_share_the_code_that_drops_pieces_without_stored_bounds(spark, tmp_path):
+    """A limit isn't written into generated code, which would be compiled again for each box."""
+    rows = spark.createDataFrame([("m", k, 2 + 2 * math.sin(k / 5), 2 + 2 * math.cos(k / 9), 1000 * k) for k in range(90)], FIX)
+    layouts.to_nested(segment.cut(rows, GRID)).write.parquet(f"{tmp_path}/nested")
+    stored, codes = spark.read.parquet(f"{tmp_path}/nested"), []
+    for box in (Box(1.1, 1.4, 2, 3, 0, 9e4), Box(1.5, 3.5, 1, 3, 20_000, 50_000)):
+        made = rangeq._near(stored, box, "nested")._jdf.queryExecution().debug().codegenToSeq()
+        codes.append(sorted(made.apply(k)._2() for k in range(made.size())))
+    assert codes[0] == codes[1] and codes[0]
+
+
 def test_boxes_are_counted_without_pairs_of_pieces_and_boxes(spark):
     rows = spark.createDataFrame([(f"m{m}", k, 2 + 2 * math.sin(k / (2 + m)), 2 + 2 * math.cos(k / 9), 1000 * k) for m in range(6) for k in range(m * 60 + 1)], FIX)
     pieces = layouts.to_packed(segment.cut(rows, GRID))
